@@ -6,14 +6,16 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from toptree.queries import workloads
+
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return queries()["w4_hotkey"](spark, sf_dir)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+    return dict(workloads.QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(workloads.ORACLE_SQL)
