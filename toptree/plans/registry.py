@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from toptree.queries import workloads
+from toptree.queries import relational, streams, workloads
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -14,8 +14,8 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return dict(workloads.QUERIES)
+    return workloads.QUERIES | relational.QUERIES | streams.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return dict(workloads.ORACLE_SQL)
+    return workloads.ORACLE_SQL | relational.ORACLE_SQL | streams.ORACLE_SQL
