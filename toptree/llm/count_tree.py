@@ -11,7 +11,8 @@ from __future__ import annotations
 import numpy as np
 
 FANOUT = 16
-_PAIRS_AT_ONCE = 1 << 15
+#: Coordinates compared at once.
+_CELLS_AT_ONCE = 1 << 21
 
 
 class CountTree:
@@ -35,8 +36,9 @@ class CountTree:
         top, least, most = self.levels[level]
         ok = (den * most[i] >= num * least[j]) & (den * most[j] >= num * least[i])
         at = np.flatnonzero(ok)
-        for s in range(0, len(at), _PAIRS_AT_ONCE):
-            part = at[s : s + _PAIRS_AT_ONCE]
+        step = max(1, _CELLS_AT_ONCE // top.shape[1])
+        for s in range(0, len(at), step):
+            part = at[s : s + step]
             shared = np.minimum(top[i[part]], top[j[part]]).sum(1, dtype=np.int64)
             ok[part] = (num + den) * shared >= num * (least[i[part]] + least[j[part]])
         return ok

@@ -12,12 +12,15 @@ den * |intersection| >= num * |union|; ``components`` are what links reach.
 3. In each block one member is the anchor; the others are tried against it. Bounds on count
    vectors (see count_tree) drop most pairs, the rest is verified on the whole sets. Large
    groups of copies collapse here in as many trials as they have members.
-4. Blocks that still hold several components are searched by the R-tree of their members'
-   count vectors: pairs of different components whose bound reaches the threshold are
-   verified. So every pair that could join two components has been ruled out or verified.
+4. Blocks that still hold several components make families (by the smallest component in
+   them), so that the many blocks of one group of copies are searched once. The count vectors
+   of a family's members go in tiles of bounded size through the R-tree; members of pairs of
+   different components whose bound reaches the threshold then meet in the same tiles as whole
+   sets, where these pairs are verified. So every pair that could join two components has been
+   ruled out or verified.
 
-Texts travel only for verification, keyed by anchor, with busy anchors dealt to several tasks;
-a task holds one anchor's set at a time.
+Texts travel only for verification: keyed by anchor, with busy anchors dealt to several tasks
+and one anchor's set held at a time; or keyed by tile.
 
 Null, empty and wordless texts have empty sets and link with nothing; texts of fewer than k
 words have one run. Rows of one doc_id are one document, with the smallest of its sets; a null
@@ -41,12 +44,16 @@ from toptree.llm import storage, textnp
 from toptree.llm.components import components
 from toptree.llm.count_tree import CountTree
 
-#: Groups of a count vector, counters of the table of common tokens, counters per row of it.
-GROUPS, COUNTERS, STRIP = 64, 1 << 20, 1 << 14
+#: Tokens per group of a count vector (the number of groups is a power of two, 16 at least).
+PER_GROUP = 4
+#: A count of so many or more is stored as this and taken for any number.
+FULL = 255
+#: Counters of the table of common tokens, counters per row of it.
+COUNTERS, STRIP = 1 << 20, 1 << 14
 #: A token is common when its counter is over so many times the mean counter (and 32).
 COMMON = 4
-#: Members tried against one anchor in one task.
-PER_ANCHOR = 512
+#: Members tried against one anchor in one task, and members of a family on each side of a tile.
+PER_ANCHOR, PER_TILE = 512, 1024
 
 _U = np.uint64
 
@@ -62,7 +69,22 @@ class Threshold:
 
 
 def _vector(h: np.ndarray) -> bytes:
-    return np.minimum(np.bincount((h >> _U(58)).astype(np.int64), minlength=GROUPS), 65535).astype(np.uint16).tobytes()
+    """Counts of the tokens by their leading bits; a larger set has more groups, so that bounds stay tight."""
+    bits = max(4, int(np.ceil(np.log2(max(len(h), 1) / PER_GROUP))))
+    return np.minimum(np.bincount((h >> _U(64 - bits)).astype(np.int64), minlength=1 << bits), FULL).astype(np.uint8).tobytes()
+
+
+def _folded(vector: bytes, groups: int) -> np.ndarray:
+    """The count vector over fewer groups."""
+    x = np.frombuffer(vector, np.uint8)
+    if x.max(initial=0) == FULL:
+        x = np.where(x == FULL, 1 << 40, x)
+    return x.reshape(groups, -1).sum(1, dtype=np.int64)
+
+
+def _shared_at_most(x: bytes, y: bytes) -> int:
+    groups = min(len(x), len(y))
+    return int(np.minimum(_folded(x, groups), _folded(y, groups)).sum(dtype=np.int64))
 
 
 def _digest(h: np.ndarray) -> tuple[int, int]:
@@ -166,9 +188,9 @@ def _bounded(pairs: DataFrame, sets: DataFrame, by: Threshold) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint16).reshape(-1, GROUPS) for c in ("vec_a", "vec_b"))
+            most = np.array([_shared_at_most(x, y) for x, y in zip(batch.column("vec_a").to_pylist(), batch.column("vec_b").to_pylist(), strict=True)], np.int64)
             n = np.asarray(batch.column("n_a")) + np.asarray(batch.column("n_b"))
-            ok = (by.num + by.den) * np.minimum(x, y).sum(1, dtype=np.int64) >= by.num * n
+            ok = (by.num + by.den) * most >= by.num * n
             yield batch.filter(pa.array(ok)).select(["a", "b", "sig_a", "sig_b"])
 
     return rows.mapInArrow(run, "a long, b long, sig_a long, sig_b long")
@@ -177,13 +199,11 @@ def _bounded(pairs: DataFrame, sets: DataFrame, by: Threshold) -> DataFrame:
 def _verified(docs: DataFrame, pairs: DataFrame, by: Threshold) -> DataFrame:
     """The pairs (a, b, sig_a, sig_b) that link; sets are made from whole texts, one anchor (b) at a time."""
     pairs = storage.written(pairs)
-    need = pairs.select(F.col("a").alias("doc_id")).unionAll(pairs.select(F.col("b").alias("doc_id"))).distinct()
-    texts = storage.only_ids(docs.select("doc_id", "text"), storage.written(need), "doc_id")
     shares = pairs.groupBy("b").agg(F.ceil(F.count("*") / PER_ANCHOR).cast("int").alias("shares"))
     dealt = pairs.join(shares, "b").withColumn("share", F.pmod(F.xxhash64("a"), F.col("shares")).cast("int"))
     asked = dealt.select(F.col("a").alias("doc_id"), "b", "share", F.col("sig_a").alias("sig"), F.lit(1).alias("kind"))
     anchors = pairs.select("b", "sig_b").distinct().join(shares, "b").select(F.col("b").alias("doc_id"), "b", F.explode(F.sequence(F.lit(0), F.col("shares") - 1)).alias("share"), F.col("sig_b").alias("sig"), F.lit(0).alias("kind"))
-    rows = texts.join(asked.unionAll(anchors), "doc_id")
+    rows = storage.attached(docs, storage.written(asked.unionAll(anchors)), "doc_id")
     rows = rows.repartition("b", "share").sortWithinPartitions("b", "share", "kind", "doc_id")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -196,54 +216,137 @@ def _verified(docs: DataFrame, pairs: DataFrame, by: Threshold) -> DataFrame:
                     continue
                 if kind == 0:
                     place, anchor = (b, share), h
-                elif place == (b, share) and len(anchor):
-                    at = np.minimum(np.searchsorted(anchor, h), len(anchor) - 1)
-                    inter = int((anchor[at] == h).sum())
-                    if by.den * inter >= by.num * (len(h) + len(anchor) - inter):
-                        found_a.append(doc)
-                        found_b.append(b)
+                elif place == (b, share) and len(anchor) and _links(h, anchor, by):
+                    found_a.append(doc)
+                    found_b.append(b)
             yield pa.RecordBatch.from_arrays([pa.array(found_a, pa.int64()), pa.array(found_b, pa.int64())], ["a", "b"])
 
     return storage.written(rows.select("doc_id", "b", "share", "sig", "kind", "text").mapInArrow(run, "a long, b long"))
 
 
-def _tree_pairs(members: DataFrame, by: Threshold) -> DataFrame:
-    """(a, b) of different components that share a block and whose count vectors allow a link.
-
-    members: token, doc_id, component, n, vec. A block is dealt by classes of size, which are as
-    wide as sizes of linking sets can differ: a set joins its own class and the next.
-    """
-    width = float(np.log(by.den / by.num)) * 1.000001 or 1.0  # a little wider, for rounding
-    klass = F.floor(F.log(F.col("n").cast("double")) / width).cast("int")
-    rows = members.withColumn("klass", F.explode(F.array(klass, klass + 1))).repartition("token", "klass").sortWithinPartitions("token", "klass")
-
-    def pairs_of(block: list[tuple]) -> tuple[np.ndarray, np.ndarray]:
-        ids, same, n = (np.array([r[i] for r in block], np.int64) for i in (2, 3, 4))
-        points = np.frombuffer(b"".join(r[5] for r in block), np.uint16).reshape(-1, GROUPS)
-        hits = list(CountTree(points, n).join(by.num, by.den, same))
-        if not hits:
-            return np.zeros(0, np.int64), np.zeros(0, np.int64)
-        i, j = (np.concatenate([h[s] for h in hits]) for s in (0, 1))
-        return np.maximum(ids[i], ids[j]), np.minimum(ids[i], ids[j])
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        block: list[tuple] = []
+def _links(x: np.ndarray, y: np.ndarray, by: Threshold) -> bool:
+    at = np.minimum(np.searchsorted(y, x), len(y) - 1)
+    inter = int((y[at] == x).sum())
+    return by.den * inter >= by.num * (len(x) + len(y) - inter)
 
-        def out() -> Iterator[pa.RecordBatch]:
-            if len({r[3] for r in block}) > 1:
-                a, b = pairs_of(block)
-                for s in range(0, len(a), 100_000):
-                    yield pa.RecordBatch.from_arrays([pa.array(a[s : s + 100_000]), pa.array(b[s : s + 100_000])], ["a", "b"])
 
-        for batch in batches:
-            for row in zip(*(batch.column(c).to_pylist() for c in ("token", "klass", "doc_id", "component", "n", "vec")), strict=True):
-                if block and block[0][:2] != row[:2]:
-                    yield from out()
-                    block = []
-                block.append(row)
-        yield from out()
+def _tiles(members: DataFrame) -> DataFrame:
+    """doc_id, component, family, i, j, main: the tiles of each member of a family.
 
-    return rows.select("token", "klass", "doc_id", "component", "n", "vec").mapInArrow(run, "a long, b long")
+    The family's own component is its main part, of which no pair need be compared. With cm
+    chunks of main members and cr of others, tile (i, j) holds main chunk i and other chunk j
+    (i >= 0), tile (-1 - k, j) the other chunks k < j.
+    """
+    chunks = lambda c: F.greatest(F.lit(1), F.ceil(c / PER_TILE)).cast("int")
+    counts = members.groupBy("family").agg(chunks(F.count_if(F.col("component") == F.col("family"))).alias("cm"), chunks(F.count_if(F.col("component") != F.col("family"))).alias("cr"))
+    rows = members.join(counts, "family").withColumn("main", F.col("component") == F.col("family"))
+    chunk = F.pmod(F.xxhash64("doc_id"), F.when(F.col("main"), F.col("cm")).otherwise(F.col("cr"))).cast("int")
+    rows = rows.withColumn("chunk", chunk)
+    tile = lambda i, j: F.struct(i.cast("int").alias("i"), j.cast("int").alias("j"))
+    of_main = F.transform(F.sequence(F.lit(0), F.col("cr") - 1), lambda j: tile(F.col("chunk"), j))
+    with_main = F.transform(F.sequence(F.lit(0), F.col("cm") - 1), lambda i: tile(i, F.col("chunk")))
+    others = F.filter(F.sequence(F.lit(0), F.col("cr") - 1), lambda k: k != F.col("chunk"))
+    with_others = F.transform(others, lambda k: tile(-1 - F.least(k, F.col("chunk")), F.greatest(k, F.col("chunk"))))
+    rows = rows.withColumn("tile", F.explode(F.when(F.col("main"), of_main).otherwise(F.concat(with_main, with_others))))
+    return rows.select("doc_id", "component", "family", "tile.i", "tile.j", "main")
+
+
+#: Columns of a tile's rows.
+_TILE = ["family", "i", "j", "doc_id", "component", "main", "sig"]
+_TILE_SCHEMA = "family long, i int, j int, doc_id long, component long, main boolean, sig long"
+
+
+def _by_tile(batches: Iterator[pa.RecordBatch], last: str, value_of) -> Iterator[tuple[list[tuple], list]]:
+    """(rows, values) of one tile after another, from batches sorted by tile."""
+    tile: list[tuple] = []
+    values: list = []
+    for batch in batches:
+        for row, value in zip(zip(*(batch.column(c).to_pylist() for c in _TILE), strict=True), value_of(batch.column(last)), strict=True):
+            if tile and tile[0][:3] != row[:3]:
+                yield tile, values
+                tile, values = [], []
+            tile.append(row)
+            values.append(value)
+    if tile:
+        yield tile, values
+
+
+def _candidates(tile: list[tuple], sizes: list[int], vectors: list[bytes], by: Threshold) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Pairs of a tile's rows of different components that the R-tree does not rule out.
+
+    Tiles of later main chunks leave pairs without a main member to the first.
+    """
+    same, main = np.array([t[4] for t in tile], np.int64), np.array([t[5] for t in tile], bool)
+    if len(set(same.tolist())) < 2:
+        return
+    for part in _by_size(sizes, by):
+        groups = min(len(vectors[k]) for k in part)
+        points = np.stack([_folded(vectors[k], groups) for k in part])
+        at = np.array(part)
+        for x, y in CountTree(points, np.array(sizes, np.int64)[at]).join(by.num, by.den, same[at]):
+            x, y = at[x], at[y]
+            if tile[0][1] > 0:
+                one = main[x] | main[y]
+                x, y = x[one], y[one]
+            yield x, y
+
+
+def _tile_links(docs: DataFrame, members: DataFrame, reps: DataFrame, by: Threshold) -> DataFrame:
+    """Links between different components of the same family, enough to connect all that link.
+
+    members: doc_id, component, family. First the count vectors go through the tiles; only
+    members of pairs that they leave open come back as texts.
+    """
+    rows = _tiles(members).join(reps.select("doc_id", "n", "vec", F.col("sig_a").alias("sig")), "doc_id")
+    rows = rows.repartition("family", "i", "j").sortWithinPartitions("family", "i", "j", "doc_id")
+
+    def still_open(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        # n is packed before the vector, so that a row has one value
+        for tile, values in _by_tile(batches, "packed", lambda c: c.to_pylist()):
+            sizes = [int.from_bytes(v[:8], "big") for v in values]
+            marked = np.zeros(len(tile), bool)
+            for x, y in _candidates(tile, sizes, [v[8:] for v in values], by):
+                marked[x] = True
+                marked[y] = True
+            yield pa.RecordBatch.from_pylist([dict(zip(_TILE, tile[k], strict=True)) for k in np.flatnonzero(marked)], pa.schema([("family", pa.int64()), ("i", pa.int32()), ("j", pa.int32()), ("doc_id", pa.int64()), ("component", pa.int64()), ("main", pa.bool_()), ("sig", pa.int64())]))
+
+    packed = F.concat(F.unhex(F.lpad(F.hex("n"), 16, "0")), F.col("vec")).alias("packed")
+    open_ = storage.written(rows.select(*_TILE, packed).mapInArrow(still_open, _TILE_SCHEMA))
+
+    def verified(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows_, sets_ in _by_tile(batches, "text", lambda c: _sets(c, by.words)):
+            own = [k for k, h in enumerate(sets_) if _digest(h)[0] == rows_[k][6]]  # not another text under the same id
+            tile, sets = [rows_[k] for k in own], [sets_[k] for k in own]
+            vectors = [_vector(h) for h in sets]
+            head: dict[int, int] = {}
+
+            def find(x: int, head: dict[int, int] = head) -> int:
+                while head.setdefault(x, x) != x:
+                    head[x] = x = head[head[x]]
+                return x
+
+            a, b = [], []
+            for i, j in _candidates(tile, [len(h) for h in sets], vectors, by):
+                for x, y in zip(i.tolist(), j.tolist(), strict=True):
+                    p, q = find(tile[x][4]), find(tile[y][4])
+                    if p != q and _shared_at_most(vectors[x], vectors[y]) * (by.num + by.den) >= by.num * (len(sets[x]) + len(sets[y])) and _links(sets[x], sets[y], by):
+                        head[max(p, q)] = min(p, q)
+                        a.append(max(tile[x][3], tile[y][3]))
+                        b.append(min(tile[x][3], tile[y][3]))
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+    texts = storage.attached(docs, open_, "doc_id")
+    texts = texts.repartition("family", "i", "j").sortWithinPartitions("family", "i", "j", "doc_id")
+    return storage.written(texts.select(*_TILE, "text").mapInArrow(verified, "a long, b long"))
+
+
+def _by_size(sizes: list[int], by: Threshold) -> list[list[int]]:
+    """Members by classes of size as wide as sizes of linking sets can differ, each with the next class."""
+    width = float(np.log(by.den / by.num)) * 1.000001 or 1.0  # a little wider, for rounding
+    classes: dict[int, list[int]] = {}
+    for k, n in enumerate(sizes):
+        classes.setdefault(int(np.log(n) // width), []).append(k)
+    return [members + classes.get(c + 1, []) for c, members in sorted(classes.items()) if len(members) + len(classes.get(c + 1, [])) > 1]
 
 
 def join(docs: DataFrame, by: Threshold = Threshold()) -> DataFrame:
@@ -268,10 +371,9 @@ def join(docs: DataFrame, by: Threshold = Threshold()) -> DataFrame:
 
     placed = shared.select("token", "doc_id").join(found, F.col("doc_id") == F.col("id"), "left").select("token", "doc_id", F.coalesce("component", "doc_id").alias("component"))
     placed = storage.written(placed)
-    mixed = placed.groupBy("token").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("token")
-    members = placed.join(mixed, "token").join(reps.select("doc_id", "n", "vec"), "doc_id")
-    more = _tree_pairs(members, by).distinct().join(tried, ["a", "b"], "left_anti")
-    late = _verified(docs, more.join(reps.select(F.col("doc_id").alias("a"), "sig_a"), "a").join(reps.select(F.col("doc_id").alias("b"), F.col("sig_a").alias("sig_b")), "b").select("a", "b", "sig_a", "sig_b"), by)
+    mixed = placed.groupBy("token").agg(F.min("component").alias("family"), F.max("component").alias("high")).where("family < high").drop("high")
+    members = placed.join(mixed, "token").select("doc_id", "component", "family").distinct()
+    late = _tile_links(docs, storage.written(members), reps, by)
     if not late.isEmpty():
         found = components(found.select(F.col("id").alias("a"), F.col("component").alias("b")).unionAll(late))
 

@@ -15,6 +15,8 @@ from pyspark.sql import functions as F
 
 #: Rows of 8-byte ids up to which a table of ids may be broadcast (about 64 MB as a hash table).
 BROADCAST_IDS = 2_000_000
+#: The same for tables of a few numbers a row (about 60 MB).
+BROADCAST_ROWS = 500_000
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -35,6 +37,12 @@ def written(df: DataFrame, *partition_by: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def attached(rows: DataFrame, table: DataFrame, key: str) -> DataFrame:
+    """``rows`` joined with ``table`` (an inner join); the table is broadcast while it is small."""
+    few = table.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+    return rows.join(F.broadcast(table) if few else table, key)
+
+
 def only_ids(rows: DataFrame, ids: DataFrame, key: str) -> DataFrame:
     """Rows whose ``key`` is among ``ids`` (a table of distinct keys in a column of that name).
 
