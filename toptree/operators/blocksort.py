@@ -67,10 +67,10 @@ def spray(r: PlacedFrame, plan: BlockPlan) -> DataFrame:
     return rows.withColumn(NODE, out)
 
 
-def cut_points(rows: DataFrame, on: Sequence[str], plan: BlockPlan) -> list[list[tuple]]:
+def cut_points(rows: DataFrame, on: Sequence[str], plan: BlockPlan, total: int | None = None) -> list[list[tuple]]:
     """Per block, the (key, hash) where each node's share of the sorted rows ends."""
     by = [*on, "_tie"]
-    n = rows.count()
+    n = rows.count() if total is None else total
     p = sum(map(len, plan.nodes))
     step = max(1, n // (PER_NODE * p))
     drawn = rows.select("_block", *by)
@@ -156,12 +156,12 @@ class Sorted:
     s: DataFrame
 
 
-def block_sort_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], plan: BlockPlan, meter: CostMeter | None = None, mode: str = "spanning") -> Sorted:
+def block_sort_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], plan: BlockPlan, meter: CostMeter | None = None, mode: str = "spanning", total: int | None = None) -> Sorted:
     """Everything but boundary keys joined; and those keys, at most one per cut point."""
     left = spray(r, plan)
     right = s.df.withColumnRenamed(NODE, "_from").withColumn("_tie", tie(s.df)).withColumn("_block", _lookup(F.col("_from"), plan.block_of))
     same = [c for c in left.columns if c in ("_block", "_tie", *on)]
-    cuts = cut_points(left.select(*same).unionAll(right.select(*same)), on, plan)
+    cuts = cut_points(left.select(*same).unionAll(right.select(*same)), on, plan, total)
     left, right = weighted_range_sort(left, on, plan, cuts), weighted_range_sort(right, on, plan, cuts)
     both = left.select("_block", NODE, *on).unionAll(right.select("_block", NODE, *on))
     spread = boundary_keys(both, on, mode, cuts)

@@ -30,11 +30,11 @@ def collected_sizes(rows: DataFrame, on: Sequence[str]) -> dict[tuple, dict[str,
     return {k: v for k, v in out.items() if min(fractions.totals(v)) > 0}
 
 
-def plan_boundary(anatomy: TreeAnatomy, sizes: dict, mode: str = "descent", slack: float = 8) -> list[Box]:
+def plan_boundary(anatomy: TreeAnatomy, sizes: dict, mode: str = "descent", slack: float = 2) -> list[Box]:
     return fractions.plan_boxes(anatomy, sizes, fractions.search_fractions(anatomy, sizes, mode), slack)
 
 
-def resolve_boundary(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], keys: DataFrame, anatomy: TreeAnatomy, mode: str = "descent", slack: float = 8, routing: str = "fused", meter: CostMeter | None = None) -> DataFrame:
+def resolve_boundary(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], keys: DataFrame, anatomy: TreeAnatomy, mode: str = "descent", slack: float = 2, routing: str = "fused", meter: CostMeter | None = None) -> DataFrame:
     """The join of ``keys`` from the initial data, each pair once.
 
     ``fused``: rows go straight to their boxes. ``staged`` is metered as two hops, first to the

@@ -26,10 +26,12 @@ def tiled(boxes: Sequence[Box], tile: int = TILE) -> list[Box]:
     return out
 
 
-def _sent(p: PlacedFrame, on: Sequence[str], table: DataFrame, lo: str, hi: str) -> DataFrame:
+def _sent(p: PlacedFrame, on: Sequence[str], table: DataFrame, lo: str, hi: str, total: int) -> DataFrame:
     """Rows of one relation, one copy per box; _from is the holder, NODE and _box where it goes."""
     rows = p.df.withColumnRenamed(NODE, "_from").withColumn("_tie", tie(p.df))
-    rows = primitives.multi_number(rows, list(on), ["_tie"]).drop("_tie") if on else primitives.multi_number(rows.withColumn("_one", F.lit(0)), ["_one"], ["_tie"]).drop("_one", "_tie")
+    key = list(on) or ["_one"]
+    rows = rows if on else rows.withColumn("_one", F.lit(0))
+    rows = primitives.multi_number(rows, key, ["_tie"], total=total).drop("_tie", "_one")
     rows = rows.join(F.broadcast(table), list(on)) if on else rows.crossJoin(F.broadcast(table))  # one row of boxes per key
     mine = F.filter("_boxes", lambda b: (F.col("_rn") > b[lo]) & (F.col("_rn") <= b[hi]))
     return rows.withColumn("_mine", mine).drop("_boxes", "_rn")
@@ -53,7 +55,8 @@ def ship_boxes(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], boxes: Sequenc
 
     schema = T.StructType([*keys.fields, T.StructField("_boxes", T._parse_datatype_string(boxes_type))]) if on else T._parse_datatype_string(f"_boxes {boxes_type}")
     table = spark.createDataFrame(rows, schema)
-    left, right = _sent(r, on, table, "r_lo", "r_hi"), _sent(s, on, table, "s_lo", "s_hi")
+    tall, wide = (sum(max(x[i] for x in found) for found in by_key.values()) for i in (2, 4))  # rows of either side
+    left, right = _sent(r, on, table, "r_lo", "r_hi", tall), _sent(s, on, table, "s_lo", "s_hi", wide)
     if meter is not None:
         to = F.transform("_mine", lambda b: b["node"])
         sends = as_sends(left.withColumn("_to", to).drop("_mine")).unionAll(as_sends(right.withColumn("_to", to).drop("_mine")))

@@ -37,12 +37,13 @@ def _ordered(df: DataFrame, on: Sequence[str], r: PlacedFrame, s: PlacedFrame) -
     return df.select(*on, *(c for c in r.columns if c not in on), *(c for c in s.columns if c not in on), NODE)
 
 
-def topo_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], how: str = "inner", strategy: str = "auto", meter: CostMeter | None = None, boundary_mode: str = "spanning", fractions: str = "descent", slack: float = 8, routing: str = "fused", grouping: str = "early_flush") -> DataFrame:
+def topo_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], how: str = "inner", strategy: str = "auto", meter: CostMeter | None = None, boundary_mode: str = "spanning", fractions: str = "descent", slack: float = 2, routing: str = "fused", grouping: str = "early_flush") -> DataFrame:
     """Equi-join of placed frames; the result keeps ``_node``, the node where each row was made.
 
     ``auto`` replicates the smaller side when every link is cheap to cross with it (no alpha
-    link), else sorts in blocks and packs boundary keys. Outer joins are the inner join and the
-    rows without a partner, padded where they lie.
+    link), else sorts in blocks and packs boundary keys. ``slack`` is the area that boxes get at
+    first; where they do not cover a key's grid it is doubled until they do. Outer joins are the
+    inner join and the rows without a partner, padded where they lie.
     """
     if strategy not in STRATEGIES:
         raise ValueError(f"strategy must be one of {STRATEGIES}")
@@ -63,7 +64,8 @@ def topo_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], how: str = "inn
         if strategy == "single_tree" and shape.shape != "alpha":
             raise ValueError("some link is no alpha link: the network is not a single tree")
         plan = blocksort.plan_blocks(shape, sum(x[0] for x in phi.values()), grouping)
-        done = blocksort.block_sort_join(small, large, on, plan, meter, boundary_mode)
+        rows = sum(x[0] for x in phi.values()) * len(plan.nodes) + sum(x[1] for x in phi.values())
+        done = blocksort.block_sort_join(small, large, on, plan, meter, boundary_mode, rows)
         rest = boundary.resolve_boundary(small, large, on, done.keys, shape, fractions, slack, routing, meter)
         inner = _ordered(done.joined, on, r, s).unionAll(_ordered(rest, on, r, s))
     inner = _ordered(inner, on, r, s)
@@ -93,7 +95,7 @@ def single_tree_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], meter: C
     return topo_join(r, s, on, strategy="single_tree", meter=meter)
 
 
-def star_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], shape: TreeAnatomy | None = None, meter: CostMeter | None = None, slack: float = 8) -> DataFrame:
+def star_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], shape: TreeAnatomy | None = None, meter: CostMeter | None = None, slack: float = 2) -> DataFrame:
     """One router: nodes behind beta links get all of R and join their own S; the others sort R with
     their own S, and their boundary keys go out again as boxes over their part of the star."""
     small, large, phi, _ = orient_sides(r, s)
@@ -151,7 +153,7 @@ def gather_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], node: str | N
     return r.rows.join(s.rows, list(on)).withColumn(NODE, F.lit(node))
 
 
-def topo_cross(r: PlacedFrame, s: PlacedFrame, meter: CostMeter | None = None, slack: float = 8) -> DataFrame:
+def topo_cross(r: PlacedFrame, s: PlacedFrame, meter: CostMeter | None = None, slack: float = 2) -> DataFrame:
     """The product of all rows: one key, no sort; boxes over the tree by bandwidth."""
     phi = sizes_of(r, s)
     x, y = sum(n[0] for n in phi.values()), sum(n[1] for n in phi.values())

@@ -25,22 +25,20 @@ OPS = {
 }
 
 
-def splitters(df: DataFrame, order: Sequence[str], ranges: int) -> list[tuple]:
+def splitters(df: DataFrame, order: Sequence[str], ranges: int, total: int | None = None) -> list[tuple]:
     """Up to ranges - 1 rows of the order that cut it into about equal ranges.
 
     The sample is drawn by a hash of the order columns, so every run and retry cuts alike; it
-    holds about PER_RANGE * ranges rows, whatever the table.
+    holds about PER_RANGE * ranges rows, whatever the table. ``total`` saves counting the rows.
     """
-    keys = df.select(*order)
-    step = max(1, keys.count() // (PER_RANGE * ranges))
-    drawn = keys.where(F.pmod(F.xxhash64(*order), F.lit(step)) == 0) if step > 1 else keys
-    n = drawn.count()
-    if n < 2 or ranges < 2:
+    if ranges < 2:
         return []
-    most = PER_RANGE * ranges * 4
-    thin = max(1, n // most)
-    sample = sorted((tuple(r) for r in (drawn.where(F.pmod(F.xxhash64(*order, F.lit(1)), F.lit(thin)) == 0) if thin > 1 else drawn).collect()), key=_nulls_first)
-    if not sample:
+    keys = df.select(*order)
+    step = max(1, (keys.count() if total is None else total) // (PER_RANGE * ranges))
+    # equal rows hash alike: drawn as one, they count once, so repeats cannot swell the sample
+    drawn = keys.where(F.pmod(F.xxhash64(*order), F.lit(step)) == 0).distinct() if step > 1 else keys.distinct()
+    sample = sorted((tuple(r) for r in drawn.collect()), key=_nulls_first)
+    if len(sample) < 2:
         return []
     cuts = [sample[len(sample) * i // ranges] for i in range(1, ranges)]
     return [c for i, c in enumerate(cuts) if i == 0 or c != cuts[i - 1]]
@@ -80,13 +78,13 @@ def prefix_scan(df: DataFrame, order: Sequence[str], value: str, op: str = "sum"
     return scanned.withColumn(out, join(F.col("_part"), F.col("_carry"))).drop("_range", "_part", "_carry")
 
 
-def multi_number(df: DataFrame, key: Sequence[str], order: Sequence[str], out: str = "_rn", ranges: int | None = None) -> DataFrame:
+def multi_number(df: DataFrame, key: Sequence[str], order: Sequence[str], out: str = "_rn", ranges: int | None = None, total: int | None = None) -> DataFrame:
     """Rows of each key numbered 1..n in ``order``; the number of a key's last row is its count.
 
     Only a key that holds a splitter can spread over ranges, so offsets are a few rows per range.
     """
     by = [*key, *order]
-    cuts = splitters(df, by, _ranges(df, ranges))
+    cuts = splitters(df, by, _ranges(df, ranges), total)
     rows = df.withColumn("_range", range_of(by, cuts, df.schema))
     inside = Window.partitionBy(*key, "_range").orderBy(*order)
     numbered = rows.withColumn(out, F.row_number().over(inside).cast("long"))

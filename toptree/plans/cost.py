@@ -29,6 +29,7 @@ def link_loads(sends: DataFrame, topo: Topology, charging: str = "multicast") ->
     """(link_src, link_dst, rows, bytes). Multicast: a row crosses a link once, however many of its
     destinations lie behind it; unicast: once per destination."""
     paths = topo.path_frame(sends.sparkSession).select(F.col("src").alias("_s"), F.col("dst").alias("_d"), "link_src", "link_dst")
+    sends = sends.groupBy("src", "dsts").agg(F.sum("rows").alias("rows"), F.sum("bytes").alias("bytes"))
     ways = sends.withColumn("_group", F.struct("src", "dsts")).withColumn("_dst", F.explode("dsts"))
     ways = ways.join(F.broadcast(paths), (F.col("src") == F.col("_s")) & (F.col("_dst") == F.col("_d")))
     if charging == "multicast":
