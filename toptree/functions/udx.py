@@ -24,13 +24,13 @@ def cell(rank: Column, level: int) -> Column:
     return F.shiftright(rank, level)
 
 
-@F.pandas_udf("map<int,long>")
+@F.pandas_udf(T.MapType(T.IntegerType(), T.LongType()))
 def square_type_map(area: pd.Series, cap: pd.Series) -> pd.Series:
     """Digits of 8 * area in base 4, unlimited at the cap (an audit of plans, not a row path)."""
     return pd.Series([{int(k): int(v) for k, v in packing.square_types(a, int(c)).items()} for a, c in zip(area, cap, strict=True)])
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def fold_product(value: pd.Series) -> float:
     """A grouped aggregate with an operator that Spark lacks as a built-in sum: the product."""
     return float(value.prod())
