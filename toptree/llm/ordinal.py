@@ -133,14 +133,15 @@ def score(docs: DataFrame, model: tuple[np.ndarray, np.ndarray]) -> DataFrame:
 
 
 def keep(docs: DataFrame, model: tuple[np.ndarray, np.ndarray], grade: int = 1, least: float = 0.5) -> DataFrame:
-    """The rows with P(grade >= ``grade``) of ``least`` or more, with all their columns, in one pass."""
+    """The rows with P(grade >= ``grade``) of ``least`` or more, with all their columns.
+
+    Only texts go to Python and only verdicts come back: one pass, no join, no shuffle.
+    """
     sent = docs.sparkSession.sparkContext.broadcast((model[0].copy(), model[1].copy()))
-    at = docs.columns.index("text")
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            good = [_tails(data, offsets, *sent.value)[:, grade - 1] >= least for _, data, offsets in textnp.blocks(batch.column(at))]
-            if good:
-                yield batch.filter(pa.array(np.concatenate(good)))
+    @F.arrow_udf("boolean")
+    def good(text: pa.Array) -> pa.Array:
+        found = [_tails(data, offsets, *sent.value)[:, grade - 1] >= least for _, data, offsets in textnp.blocks(text)]
+        return pa.array(np.concatenate([np.zeros(0, bool), *found]))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.where(good(docs["text"]))

@@ -130,22 +130,43 @@ def judge(docs: DataFrame, limits: dict[int, int] | None = None, line_limit: int
 def keep(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` that the rules keep, with all their columns.
 
-    The verdict is computed beside each row in one pass, without a join or a shuffle.
+    Only texts go to Python and only verdicts come back: one pass, no join, no shuffle.
     """
-    names, limits = docs.columns, COVER_LIMITS
-    schema = docs.schema
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            verdicts = []
-            for _, data, offsets in textnp.blocks(batch.column(names.index("text"))):
-                x = measures(data, offsets, tuple(limits))
-                bad = (x["n_words"] < LEAST_WORDS) | (100 * x["n_repeat_words"] > BASE_LIMIT * x["n_words"])
-                bad |= 100 * x["dup_line_chars"] > LINE_LIMIT * x["word_chars"]
-                for n, limit in limits.items():
-                    bad |= 100 * x[f"cover_{n}"] > limit * x["word_chars"]
-                verdicts.append(~bad)
-            if verdicts:
-                yield batch.filter(pa.array(np.concatenate(verdicts)))
-
-    return docs.mapInArrow(run, schema)
+    @F.arrow_udf("boolean")
+    def kept(text: pa.Array) -> pa.Array:
+        verdicts = [np.zeros(0, bool)]
+        for _, data, offsets in textnp.blocks(text):
+            x = measures(data, offsets, tuple(COVER_LIMITS))
+            bad = (x["n_words"] < LEAST_WORDS) | (100 * x["n_repeat_words"] > BASE_LIMIT * x["n_words"])
+            bad |= 100 * x["dup_line_chars"] > LINE_LIMIT * x["word_chars"]
+            for n, limit in COVER_LIMITS.items():
+                bad |= 100 * x[f"cover_{n}"] > limit * x["word_chars"]
+            verdicts.append(~bad)
+        return pa.array(np.concatenate(verdicts))
+
+    return docs.where(kept(docs["text"]))
+
+
+def _cover_sql(n: int) -> str:
+    return f"""runs_{n} AS (SELECT doc_id, i, array_to_string(ws[i:i + {n - 1}], ' ') AS g FROM (SELECT doc_id, ws, unnest(range(1, len(ws) - {n} + 2)) AS i FROM w)),
+found_{n} AS (SELECT DISTINCT doc_id, i + unnest(range(0, {n})) AS j FROM (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, g) AS c FROM runs_{n}) WHERE c > 1),
+cover_{n} AS (SELECT doc_id, sum(length(ws[j]))::BIGINT AS chars, count(*) AS words FROM found_{n} JOIN w USING (doc_id) GROUP BY doc_id)"""
+
+
+#: The judgement as SQL, for tables whose doc_ids are distinct and not null.
+JUDGE_SQL = rf"""
+WITH w AS (SELECT doc_id, coalesce(text, '') AS text, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS ws FROM documents),
+lines AS (SELECT doc_id, line, row_number() OVER (PARTITION BY doc_id, line ORDER BY k) AS nth FROM (
+  SELECT doc_id, unnest(string_split(text, chr(10))) AS line, unnest(range(0, len(string_split(text, chr(10))))) AS k FROM w) WHERE regexp_matches(line, '[^\x20\x09-\x0D]')),
+dup AS (SELECT doc_id, count(*) AS n, sum(length(regexp_replace(line, '[\x20\x09-\x0D]', '', 'g')))::BIGINT AS chars FROM lines WHERE nth > 1 GROUP BY doc_id),
+{", ".join(map(_cover_sql, COVER_LIMITS))},
+counts AS (SELECT w.doc_id, len(ws)::BIGINT AS n_words, length(array_to_string(ws, ''))::BIGINT AS word_chars,
+  length(regexp_replace(text, '[^#*$%&|<>]', '', 'g'))::BIGINT AS n_symbols, coalesce(dup.n, 0)::BIGINT AS n_dup_lines,
+  coalesce(cover_{BASE_WINDOW}.words, 0)::BIGINT AS n_repeat_words, coalesce(dup.chars, 0)::BIGINT AS dup_line_chars,
+  {", ".join(f"coalesce(cover_{n}.chars, 0)::BIGINT AS cover_{n}" for n in COVER_LIMITS)}
+  FROM w LEFT JOIN dup ON dup.doc_id = w.doc_id {" ".join(f"LEFT JOIN cover_{n} ON cover_{n}.doc_id = w.doc_id" for n in COVER_LIMITS)}),
+base AS (SELECT *, n_words < {LEAST_WORDS} OR 100 * n_repeat_words > {BASE_LIMIT} * n_words AS base_failed FROM counts)
+SELECT *, NOT base_failed AND NOT (100 * dup_line_chars > {LINE_LIMIT} * word_chars
+  {" ".join(f"OR 100 * cover_{n} > {p} * word_chars" for n, p in COVER_LIMITS.items())}) AS kept FROM base
+"""
