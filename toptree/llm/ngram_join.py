@@ -396,3 +396,16 @@ def keep_one(docs: DataFrame, by: Threshold = Threshold()) -> DataFrame:
         named = rows.where("doc_id IS NOT NULL").dropDuplicates(["doc_id"])
         rows = named.unionByName(rows.where("doc_id IS NULL"))
     return rows
+
+
+def join_sql(words: int, num: int, den: int) -> str:
+    """The same by all pairs that share a run, for small tables whose doc_ids are distinct and not null."""
+    return rf"""
+WITH RECURSIVE w AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws FROM documents),
+runs AS (SELECT DISTINCT doc_id, array_to_string(ws[i:i + {words - 1}], ' ') AS g FROM (SELECT doc_id, ws, unnest(range(1, greatest(len(ws) - {words} + 2, 2))) AS i FROM w WHERE len(ws) > 0)),
+sizes AS (SELECT w.doc_id, count(g) AS n FROM w LEFT JOIN runs USING (doc_id) GROUP BY w.doc_id),
+links AS (SELECT x.doc_id AS a, y.doc_id AS b FROM runs x JOIN runs y ON x.g = y.g AND x.doc_id <> y.doc_id JOIN sizes sx ON sx.doc_id = x.doc_id JOIN sizes sy ON sy.doc_id = y.doc_id
+  GROUP BY 1, 2 HAVING {den} * count(*) >= {num} * (any_value(sx.n) + any_value(sy.n) - count(*))),
+reach(doc_id, root) AS (SELECT doc_id, doc_id FROM w UNION SELECT links.b, reach.root FROM reach JOIN links ON links.a = reach.doc_id)
+SELECT doc_id, any_value(n)::BIGINT AS n_shingles, min(root) AS component_id FROM reach JOIN sizes USING (doc_id) GROUP BY doc_id
+"""

@@ -81,5 +81,7 @@ ORACLE_SQL: dict[str, str] = {
     "op2_top_k": topk.TOP_K_SQL,
     "op3_chat": chat.ROTATIONS_SQL,
     "op5_mixing": mixing.PLAN_SQL,
+    "op8_quality_rules": quality_rules.JUDGE_SQL,
+    "op9_ngram_join": ngram_join.join_sql(4, 85, 100),
     "op10_url_filter": url_filter.JUDGE_SQL,
 }
