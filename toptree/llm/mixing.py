@@ -9,7 +9,7 @@ no document is taken more than ``most`` times.
 
 Everything is DataFrame code. Source totals are pre-aggregated before the shuffle, so a source
 with most of the rows is one row per task; only that table of sources (a row each) is ordered
-in one place. Null texts have size 0; sources of size 0 have target 0. Repeated rows draw the
+in one place. It is broadcast while it is small, so that texts are not shuffled. Null texts have size 0; sources of size 0 have target 0. Repeated rows draw the
 same number. An empty table gives an empty result.
 """
 
@@ -61,13 +61,19 @@ def copies(doc_id: Column, size: Column, source_size: Column, target: Column, se
     return F.floor(rate) + F.when(draw < rate - F.floor(rate), 1).otherwise(0)
 
 
+def _with_targets(rows: DataFrame, table: DataFrame) -> DataFrame:
+    """Rows with _mix_size and _mix_target, the size and target of their source."""
+    table = storage.written(table.toDF("_mix_source", "_mix_size", "_mix_target"))
+    return rows.join(F.broadcast(table) if storage.small(table) else table, rows["source"].eqNullSafe(table["_mix_source"]))
+
+
 def plan(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, seed: str = SEED) -> DataFrame:
     """doc_id, size, source_size, target and ``taken`` words of every document; texts are read once."""
     sizes = storage.written(docs.select("doc_id", "source", n_words(F.col("text")).alias("size")))
-    table = targets(sizes, weights, most).withColumnRenamed("source", "_source")
-    rows = sizes.join(table, sizes["source"].eqNullSafe(table["_source"]))
-    taken = copies(F.col("doc_id"), F.col("size"), F.col("source_size"), F.col("target"), seed) * F.col("size")
-    return rows.select("doc_id", "size", "source_size", "target", taken.cast("long").alias("taken"))
+    rows = _with_targets(sizes, targets(sizes, weights, most))
+    source_size, target = F.col("_mix_size"), F.col("_mix_target")
+    taken = copies(F.col("doc_id"), F.col("size"), source_size, target, seed) * F.col("size")
+    return rows.select("doc_id", "size", source_size.alias("source_size"), target.alias("target"), taken.cast("long").alias("taken"))
 
 
 def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, seed: str = SEED) -> DataFrame:
@@ -75,8 +81,7 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, s
     names = docs.columns
     size = n_words(F.col("text"))
     sizes = docs.select("source", size.alias("size"))
-    table = targets(sizes, weights, most).select(F.col("source").alias("_mix_source"), F.col("source_size").alias("_mix_size"), F.col("target").alias("_mix_target"))
-    rows = docs.join(table, docs["source"].eqNullSafe(table["_mix_source"]))
+    rows = _with_targets(docs, targets(sizes, weights, most))
     times = copies(docs["doc_id"], size, F.col("_mix_size"), F.col("_mix_target"), seed).cast("int")
     return rows.withColumn("_mix_copy", F.explode(F.array_repeat(F.lit(1), times))).select(*(docs[x] for x in names))
 

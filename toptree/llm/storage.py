@@ -37,10 +37,14 @@ def written(df: DataFrame, *partition_by: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def small(table: DataFrame) -> bool:
+    """Whether a table of a few numbers a row may be broadcast."""
+    return table.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+
+
 def attached(rows: DataFrame, table: DataFrame, key: str) -> DataFrame:
     """``rows`` joined with ``table`` (an inner join); the table is broadcast while it is small."""
-    few = table.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
-    return rows.join(F.broadcast(table) if few else table, key)
+    return rows.join(F.broadcast(table) if small(table) else table, key)
 
 
 def only_ids(rows: DataFrame, ids: DataFrame, key: str) -> DataFrame:
