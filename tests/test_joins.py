@@ -133,3 +133,10 @@ def test_hard_inputs(spark):
 def test_reserved_names(spark):
     with pytest.raises(ValueError, match="reserved"):
         place(spark.range(3).withColumn("_x", F.lit(1)), FIXTURES["star8"](), F.col("id"))
+
+
+def test_owner_filter(spark):
+    from toptree.operators.placement import owner_filter
+
+    rows = spark.createDataFrame([(1, None, "c1"), (1, None, "c0"), (1, None, "c0"), (2, "x", "c1")], "k int, v string, _node string")
+    assert sorted(map(tuple, owner_filter(rows).collect()), key=str) == [(1, None, "c0"), (1, None, "c0"), (2, "x", "c1")]

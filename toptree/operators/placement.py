@@ -89,6 +89,18 @@ def conforms(r: PlacedFrame, s: PlacedFrame, phi: dict[str, tuple[int, int]]) ->
     return sizes_of(r, s) == {v: phi.get(v, (0, 0)) for v in r.topo.compute_nodes}
 
 
+def owner_filter(joined: DataFrame) -> DataFrame:
+    """Of equal result rows made on several nodes, those of the smallest node: for protocols that
+    may emit a row more than once (rows equal within one node all stay)."""
+    values = [c for c in joined.columns if c != NODE]
+    owner = joined.groupBy(*values).agg(F.min(NODE).alias("_owner"))
+    same = [joined[c].eqNullSafe(owner[c]) for c in values]
+    test = joined[NODE] == owner["_owner"]
+    for t in same:
+        test = test & t
+    return joined.join(owner, test, "left_semi")
+
+
 def output_size(r: DataFrame, s: DataFrame, on: Sequence[str]) -> DataFrame:
     """out_rows of the equi-join, from the two key histograms, without joining rows."""
     a = r.groupBy(*on).agg(F.count("*").alias("_a"))

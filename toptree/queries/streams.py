@@ -96,3 +96,11 @@ def st_batch_join(spark, sf):
     planner = S.BatchPlanner(static, ["user_id"], lambda b: place(b.select("user_id", "event_id"), topo, F.expr("event_id * 7"), K8), lambda df, n: df.write.mode("append").parquet(out))
     planner.start(_events(spark, sf)).awaitTermination()
     return spark.read.parquet(out).select("event_id", F.col("c_nationkey").alias("nation"))
+
+
+@query("""WITH per AS (SELECT CASE WHEN (event_id * 7) % 100 < 40 THEN 'c0' WHEN (event_id * 7) % 100 < 60 THEN 'c1' WHEN (event_id * 7) % 100 < 70 THEN 'c2' WHEN (event_id * 7) % 100 < 80 THEN 'c3' WHEN (event_id * 7) % 100 < 85 THEN 'c4' WHEN (event_id * 7) % 100 < 90 THEN 'c5' WHEN (event_id * 7) % 100 < 95 THEN 'c6' ELSE 'c7' END AS node, count(*) AS n FROM events GROUP BY 1)
+SELECT node || '>o' AS link, n AS rows FROM per WHERE node <> 'c7' UNION ALL SELECT 'o>c7', sum(n)::BIGINT FROM per WHERE node <> 'c7'""")
+def st_link_loads(spark, sf):
+    """Link loads of gathering the stream on one node, kept as state; the last update of each link."""
+    rows = S.running_loads(_events(spark, sf), network("star8"), F.col("event_id") * 7, list(K8), "c7")
+    return S.drained(rows, "update").groupBy("link").agg(F.max("rows").alias("rows"))

@@ -7,11 +7,13 @@ watermarks do not take. State is bounded by watermarks, or by the number of node
 from __future__ import annotations
 
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from toptree.operators.join import topo_join
 from toptree.operators.placement import NODE, PlacedFrame, node_expr, sizes_of
@@ -61,6 +63,25 @@ def placed_counts(rows: DataFrame, topo: Topology, bucket, weights: list[int]) -
     return rows.withColumn(NODE, node_expr(bucket, weights, topo.compute_nodes)).groupBy(NODE).agg(F.count("*").alias("rows"))
 
 
+def running_loads(rows: DataFrame, topo: Topology, bucket, weights: list[int], node: str) -> DataFrame:
+    """A monitor of what gathering the stream so far on ``node`` would load each link with.
+
+    A custom stateful operator: the state is one number per directed link; every update gives the
+    new load and cost of the links on the way from the rows' holders.
+    """
+    hops = {v: topo.path(v, node) for v in topo.compute_nodes}
+    ways = F.create_map(*(x for v, path in hops.items() for x in (F.lit(v), F.array(*(F.lit(f"{a}>{b}") for a, b in path)).cast("array<string>"))))
+    over = rows.withColumn(NODE, node_expr(bucket, weights, topo.compute_nodes)).select(F.explode(F.element_at(ways, F.col(NODE))).alias("link"))
+    width = {f"{a}>{b}": w for (a, b), w in topo.bandwidth.items()}
+
+    def update(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        count = (state.get[0] if state.exists else 0) + sum(len(f) for f in frames)
+        state.update((count,))
+        yield pd.DataFrame({"link": [key[0]], "rows": [count], "cost": [count / width[key[0]]]})
+
+    return over.groupBy("link").applyInPandasWithState(update, "link string, rows long, cost double", "rows long", "update", GroupStateTimeout.NoTimeout)
+
+
 class BatchPlanner:
     """Joins each micro-batch with a static side; the plan's measure is renewed when it drifts.
 
