@@ -28,9 +28,9 @@ BITS = 20
 class Rates:
     """Parameters of the learner: per-coordinate rate alpha / (beta + sqrt(sum of squares)), L1 and L2."""
 
-    alpha: float = 2.0
+    alpha: float = 1.0
     beta: float = 1.0
-    l1: float = 6.0
+    l1: float = 8.0
     l2: float = 0.5
     epochs: int = 4
     most_rows: int = 16_000
