@@ -106,6 +106,12 @@ def test_primitives_on_heavy_keys_and_nulls(spark):
     got = primitives.multi_number(rows, ["k"], ["o"], "n", ranges=7)
     assert {(r["k"], r["n"]) for r in got.collect()} == {(k, n + 1) for k in (None, 0, 1) for n in range(100 if k is None else 200)}
     assert [r["m"] for r in primitives.prefix_scan(rows, ["o"], "v", "max", "m", ranges=5).orderBy("o").collect()] == [float(min(i, 6)) for i in range(500)]
+    wide = primitives.multi_number(rows, ["k"], ["o"], "n", ranges=300)  # splitters in two levels
+    assert sorted(map(str, wide.collect())) == sorted(map(str, got.collect()))
+    cuts = primitives.splitters(rows, ["o"], 300)
+    assert len(cuts) > primitives.FANOUT
+    found = rows.withColumn("r", primitives.range_of(["o"], cuts, rows.schema)).collect()
+    assert all(x["r"] == sum(x["o"] >= c[0] for c in cuts) for x in found)
     for op in ("sum", "max", "min", "count"):
         scan = {r["k"]: r["reduced"] for r in primitives.reduce_by_key(rows, ["k"], "v", op, "scan", ranges=6).collect()}
         assert scan == {r["k"]: r["reduced"] for r in primitives.reduce_by_key(rows, ["k"], "v", op, "hash").collect()}

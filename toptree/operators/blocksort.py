@@ -13,6 +13,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from toptree.operators.primitives import FANOUT
 from toptree.operators.placement import NODE, PlacedFrame, tie
 from toptree.plans.anatomy import TreeAnatomy
 from toptree.plans.cost import CostMeter, as_sends
@@ -96,10 +97,12 @@ def _node_by_cuts(on: Sequence[str], cuts: list[list[tuple]], plan: BlockPlan, s
     mine = F.struct(*(F.col(c).alias(f"k{i}") for i, c in enumerate([*on, "_tie"])))
     out = None
     for i, (nodes, edges) in enumerate(zip(plan.nodes, cuts, strict=True)):
+        limits = [F.struct(*(F.lit(x).cast(schema[c].dataType).alias(f"k{j}") for j, (c, x) in enumerate(zip([*on, "_tie"], edge, strict=True)))) for edge in edges if edge is not None]
         at = F.lit(1)
-        for edge in edges:
-            if edge is not None:
-                limit = F.struct(*(F.lit(x).cast(schema[c].dataType).alias(f"k{j}") for j, (c, x) in enumerate(zip([*on, "_tie"], edge, strict=True))))
+        if len(limits) > FANOUT:
+            at = at + F.size(F.filter(F.array(*limits), lambda e: mine >= e))
+        else:  # in generated code
+            for limit in limits:
                 at = at + (mine >= limit).cast("int")
         node = F.element_at(F.array(*map(F.lit, nodes)), at)
         out = F.when(F.col("_block") == i, node) if out is None else out.when(F.col("_block") == i, node)

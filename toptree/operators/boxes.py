@@ -13,7 +13,7 @@ from toptree.plans.cost import CostMeter, as_sends
 from toptree.plans.packing import Box
 
 #: Most rows along one side of a box that one join group holds; larger boxes are tiled.
-TILE = 1 << 16
+TILE = 1 << 14
 
 
 def tiled(boxes: Sequence[Box], tile: int = TILE) -> list[Box]:

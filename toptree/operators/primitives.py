@@ -8,6 +8,7 @@ with a large share of the rows is spread over ranges.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Sequence
 
 from pyspark.sql import Column, DataFrame, Window
@@ -15,6 +16,8 @@ from pyspark.sql import functions as F
 
 #: Sampled rows per range when choosing splitters.
 PER_RANGE = 20
+#: Splitters compared one by one, and most ranges of a plan.
+FANOUT, MOST_RANGES = 64, 4096
 
 OPS = {
     "sum": (F.sum, lambda a, b: F.coalesce(a + b, a, b)),
@@ -49,19 +52,36 @@ def _nulls_first(row: tuple) -> tuple:
 
 
 def range_of(order: Sequence[str], cuts: Sequence[tuple], schema) -> Column:
-    """Number of splitters at or below the row: its range."""
+    """Number of splitters at or below the row: its range.
+
+    Up to FANOUT splitters are compared one by one in generated code. More go in two levels, so
+    a row is compared with about twice the root of their number.
+    """
     if not cuts:
         return F.lit(0)
     mine = F.struct(*(F.col(c).alias(c) for c in order))
-    out = F.lit(0)
-    for cut in cuts:
-        edge = F.struct(*(F.lit(x).cast(schema[c].dataType).alias(c) for c, x in zip(order, cut, strict=True)))
-        out = out + (mine >= edge).cast("int")
-    return out
+
+    def edge(cut: tuple) -> Column:
+        return F.struct(*(F.lit(x).cast(schema[c].dataType).alias(c) for c, x in zip(order, cut, strict=True)))
+
+    def below(some: Sequence[tuple]) -> Column:
+        out = F.lit(0)
+        for cut in some:
+            out = out + (mine >= edge(cut)).cast("int")
+        return out
+
+    if len(cuts) <= FANOUT:
+        return below(cuts)
+    step = math.ceil(math.sqrt(len(cuts)))
+    runs = [cuts[i : i + step] for i in range(0, len(cuts), step)]
+    run = below([r[0] for r in runs[1:]])  # the run that the row falls in
+    fine = F.get(F.array(*(F.array(*map(edge, r)) for r in runs)), run)
+    return run * step + F.size(F.filter(fine, lambda e: mine >= e))
 
 
 def _ranges(df: DataFrame, ranges: int | None) -> int:
-    return ranges or min(64, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    """As many ranges as shuffle partitions, within what a plan can hold."""
+    return ranges or min(MOST_RANGES, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
 
 
 def prefix_scan(df: DataFrame, order: Sequence[str], value: str, op: str = "sum", out: str = "scan", ranges: int | None = None) -> DataFrame:
