@@ -12,9 +12,10 @@ from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
+from toptree.operators.placement import NODE, PlacedFrame, node_expr, tie
 from toptree.operators.primitives import FANOUT
-from toptree.operators.placement import NODE, PlacedFrame, tie
 from toptree.plans.anatomy import TreeAnatomy
 from toptree.plans.cost import CostMeter, as_sends
 from toptree.plans.grouping import Block, group_leaves
@@ -51,21 +52,21 @@ def _lookup(column: Column, table: Mapping[str, int]) -> Column:
 
 
 def spray(r: PlacedFrame, plan: BlockPlan) -> DataFrame:
-    """R once per block, on a leaf drawn by a hash in proportion to the rows that leaves hold."""
-    rows = r.df.withColumnRenamed(NODE, "_from").withColumn("_tie", tie(r.df)).withColumn("_block", F.explode(F.array(*map(F.lit, range(len(plan.nodes))))))
+    """R once per block. (Which leaf of the block a copy visits first is the sort's choice: the
+    range within the block decides, so copies go straight to where they are sorted to.)"""
+    blocks = F.explode(F.array(*map(F.lit, range(len(plan.nodes)))))
+    return r.df.withColumnRenamed(NODE, "_from").withColumn("_tie", tie(r.df)).withColumn("_block", blocks)
+
+
+def drawn_leaf(rows: DataFrame, plan: BlockPlan) -> Column:
+    """The leaf of its block that a sprayed copy is drawn to, in proportion to the rows leaves hold."""
     out = None
     for i, nodes in enumerate(plan.nodes):
         weights = [max(plan.weights.get(v, 0), 0) for v in nodes]
-        if not sum(weights):
-            weights = [1] * len(nodes)
-        bucket = F.pmod(F.xxhash64("_tie", "_block"), F.lit(sum(weights)))
-        upto, at = 0, None
-        for v, w in zip(nodes, weights, strict=True):
-            upto += w
-            if w:
-                at = F.when(bucket < upto, F.lit(v)) if at is None else at.when(bucket < upto, F.lit(v))
+        weights = weights if sum(weights) else [1] * len(nodes)
+        at = node_expr(F.xxhash64("_tie", "_block"), weights, nodes)
         out = F.when(F.col("_block") == i, at) if out is None else out.when(F.col("_block") == i, at)
-    return rows.withColumn(NODE, out)
+    return out
 
 
 def cut_points(rows: DataFrame, on: Sequence[str], plan: BlockPlan, total: int | None = None) -> list[list[tuple]]:
@@ -93,26 +94,41 @@ def cut_points(rows: DataFrame, on: Sequence[str], plan: BlockPlan, total: int |
     return out
 
 
-def _node_by_cuts(on: Sequence[str], cuts: list[list[tuple]], plan: BlockPlan, schema) -> Column:
-    mine = F.struct(*(F.col(c).alias(f"k{i}") for i, c in enumerate([*on, "_tie"])))
-    out = None
-    for i, (nodes, edges) in enumerate(zip(plan.nodes, cuts, strict=True)):
-        limits = [F.struct(*(F.lit(x).cast(schema[c].dataType).alias(f"k{j}") for j, (c, x) in enumerate(zip([*on, "_tie"], edge, strict=True)))) for edge in edges if edge is not None]
-        at = F.lit(1)
-        if len(limits) > FANOUT:
-            at = at + F.size(F.filter(F.array(*limits), lambda e: mine >= e))
-        else:  # in generated code
-            for limit in limits:
-                at = at + (mine >= limit).cast("int")
-        node = F.element_at(F.array(*map(F.lit, nodes)), at)
-        out = F.when(F.col("_block") == i, node) if out is None else out.when(F.col("_block") == i, node)
+def _edges(cuts: list[list[tuple]], plan: BlockPlan, width: int) -> list[tuple]:
+    """The (block, key, hash) from which on rows belong to the second, third, ... node of the plan.
+
+    A block's first node starts with the block (nulls sort first); a node without a cut point
+    starts where the next block does, and so gets nothing.
+    """
+    out: list[tuple] = []
+    for i, (nodes, points) in enumerate(zip(plan.nodes, cuts, strict=True)):
+        starts = [(i, *(None,) * width)] + [(i + 1, *(None,) * width) if c is None else (i, *c) for c in points]
+        out += starts[: len(nodes)]
+    return out[1:]
+
+
+def _rank(on: Sequence[str], cuts: list[list[tuple]], plan: BlockPlan, schema) -> Column:
+    """The row's node as its place in the plan: how many later nodes have started before it."""
+    names = ["_block", *on, "_tie"]
+    mine = F.struct(*(F.col(c).alias(f"k{i}") for i, c in enumerate(names)))
+    kinds = [T.IntegerType(), *(schema[c].dataType for c in names[1:])]
+    edges = [F.struct(*(F.lit(x).cast(kind).alias(f"k{j}") for j, (x, kind) in enumerate(zip(edge, kinds, strict=True)))) for edge in _edges(cuts, plan, len(on) + 1)]
+    if len(edges) > FANOUT:
+        return F.size(F.filter(F.array(*edges), lambda e: mine >= e))
+    out = F.lit(0)
+    for edge in edges:
+        out = out + F.coalesce((mine >= edge).cast("int"), F.lit(0))
     return out
 
 
+def node_names(plan: BlockPlan) -> Column:
+    return F.get(F.array(*(F.lit(v) for nodes in plan.nodes for v in nodes)), F.col("_rank"))
+
+
 def weighted_range_sort(rows: DataFrame, on: Sequence[str], plan: BlockPlan, cuts: list[list[tuple]] | None = None) -> DataFrame:
-    """Rows (with _block and _tie) with ``_node`` by their place in the block's (key, hash) order."""
+    """Rows (with _block and _tie) with ``_rank``, the node by their place in the block's (key, hash) order."""
     cuts = cuts if cuts is not None else cut_points(rows, on, plan)
-    return rows.withColumn(NODE, _node_by_cuts(on, cuts, plan, rows.schema))
+    return rows.withColumn("_rank", _rank(on, cuts, plan, rows.schema))
 
 
 def boundary_keys(rows: DataFrame, on: Sequence[str], mode: str = "spanning", cuts: list[list[tuple]] | None = None) -> DataFrame:
@@ -122,7 +138,7 @@ def boundary_keys(rows: DataFrame, on: Sequence[str], mode: str = "spanning", cu
     """
     keys = F.struct(*on)
     if mode == "endpoint":
-        ends = rows.groupBy("_block", NODE).agg(F.min(keys).alias("lo"), F.max(keys).alias("hi"))
+        ends = rows.groupBy("_block", "_rank").agg(F.min(keys).alias("lo"), F.max(keys).alias("hi"))
         return ends.select(F.explode(F.array("lo", "hi")).alias("k")).select("k.*").distinct()
     if mode != "spanning":
         raise ValueError(f"mode must be spanning or endpoint, not {mode}")
@@ -132,22 +148,22 @@ def boundary_keys(rows: DataFrame, on: Sequence[str], mode: str = "spanning", cu
             return rows.select(*on).limit(0)
         table = rows.sparkSession.createDataFrame(candidates, rows.select(*on).schema)
         rows = rows.join(F.broadcast(table), list(on), "left_semi")
-    return rows.groupBy("_block", *on).agg(F.count_distinct(NODE).alias("_n")).where("_n > 1").select(*on).distinct()
+    return rows.groupBy("_block", *on).agg(F.count_distinct("_rank").alias("_n")).where("_n > 1").select(*on).distinct()
 
 
 def local_join(r: DataFrame, s: DataFrame, on: Sequence[str], keys: DataFrame, plan: BlockPlan) -> DataFrame:
     """The equi-join of keys outside ``keys``; both sides are dealt to nodes by id, with no further exchange."""
-    ids = {v: i for i, v in enumerate(sorted(v for nodes in plan.nodes for v in nodes))}
-    spark = r.sparkSession
-    sub = max(1, -(-int(spark.conf.get("spark.sql.shuffle.partitions")) // max(1, len(ids))))
+    nodes = sum(map(len, plan.nodes))
+    sub = max(1, -(-int(r.sparkSession.conf.get("spark.sql.shuffle.partitions")) // nodes))
 
     def dealt(x: DataFrame) -> DataFrame:
-        x = x.join(F.broadcast(keys), list(on), "left_anti")
-        x = x.withColumn("_pid", (_lookup(F.col(NODE), ids) * sub + F.pmod(F.xxhash64(*on), F.lit(sub))).cast("int"))
-        return x.repartitionById(len(ids) * sub, F.col("_pid"))
+        x = x.drop("_tie", "_from").join(F.broadcast(keys), list(on), "left_anti")
+        # never null, so that the join need not test a long expression twice
+        x = x.withColumn("_pid", F.coalesce(F.col("_rank") * sub + F.pmod(F.xxhash64(*on), F.lit(sub)).cast("int"), F.lit(0)))
+        return x.repartitionById(nodes * sub, F.col("_pid"))
 
-    left, right = dealt(r), dealt(s)
-    return left.join(right.drop(NODE), ["_pid", "_block", *on]).drop("_pid", "_block", "_tie", "_from")
+    joined = dealt(r).join(dealt(s).drop("_rank"), ["_pid", "_block", *on])
+    return joined.withColumn(NODE, node_names(plan)).drop("_pid", "_block", "_rank")
 
 
 @dataclass(frozen=True)
@@ -162,17 +178,19 @@ class Sorted:
 def block_sort_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], plan: BlockPlan, meter: CostMeter | None = None, mode: str = "spanning", total: int | None = None) -> Sorted:
     """Everything but boundary keys joined; and those keys, at most one per cut point."""
     left = spray(r, plan)
-    right = s.df.withColumnRenamed(NODE, "_from").withColumn("_tie", tie(s.df)).withColumn("_block", _lookup(F.col("_from"), plan.block_of))
-    same = [c for c in left.columns if c in ("_block", "_tie", *on)]
+    block = F.coalesce(_lookup(F.col("_from"), plan.block_of), F.lit(0))
+    right = s.df.withColumnRenamed(NODE, "_from").withColumn("_tie", tie(s.df)).withColumn("_block", block)
+    same = ["_block", "_tie", *on]
     cuts = cut_points(left.select(*same).unionAll(right.select(*same)), on, plan, total)
     left, right = weighted_range_sort(left, on, plan, cuts), weighted_range_sort(right, on, plan, cuts)
-    both = left.select("_block", NODE, *on).unionAll(right.select("_block", NODE, *on))
+    both = left.select("_block", "_rank", *on).unionAll(right.select("_block", "_rank", *on))
     spread = boundary_keys(both, on, mode, cuts)
     found = [tuple(x) for x in spread.collect()]  # at most one key per cut point (two per node for endpoints)
     keys = r.df.sparkSession.createDataFrame(found, r.df.select(*on).schema)
     if meter is not None:
-        names = [c for c in left.columns if c not in ("_tie", "_block", NODE)]
-        copies = left.groupBy("_tie", *names).agg(F.collect_list(NODE).alias("_to")).drop("_tie") if len(plan.nodes) > 1 else left.withColumn("_to", F.array(NODE)).select(*names, "_to")
-        moved = right.withColumn("_to", F.array(NODE)).drop("_tie", "_block", NODE)
+        at = node_names(plan)
+        values = [c for c in left.columns if c not in ("_tie", "_block", "_rank")]
+        copies = left.groupBy("_tie", *values).agg(F.collect_list(at).alias("_to")).drop("_tie") if len(plan.nodes) > 1 else left.select(*values, F.array(at).alias("_to"))
+        moved = right.withColumn("_to", F.array(at)).drop("_tie", "_block", "_rank")
         meter.charge("block sort", as_sends(copies).unionAll(as_sends(moved)))
     return Sorted(local_join(left, right, on, keys, plan), keys, plan, left, right)
