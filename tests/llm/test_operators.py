@@ -263,6 +263,42 @@ def test_licences_in_the_corpus(spark):
     assert found.count() == named and found.where("NOT text RLIKE 'nder (the|CC)'").count() == 0
 
 
+def prose(n: int, seed: int) -> str:
+    r = random.Random(seed)
+    return " ".join(f"w{r.randrange(5_000)}" for _ in range(n))
+
+
+def test_whole_licences_inside_prose(spark):
+    """Whole texts as usually laid out, between prose; each is found where it lies."""
+    import textwrap
+    from importlib import resources
+
+    whole = {name: resources.files("toptree.llm").joinpath("licence_texts", f"{name}.txt").read_text() for name in licences.TEMPLATES}
+    apache = next(t for t in licences.TEMPLATES["apache-2.0"] if t.startswith("Licensed under") and len(t) > 400)
+    cuts = [apache.index(x) for x in ("You may obtain", "Unless required")]
+    header = "\n\n".join(textwrap.fill(x.strip(), 70) for x in (apache[: cuts[0]], apache[cuts[0] : cuts[1]], apache[cuts[1] :]))
+    planted = [*whole.items(), *((k, "\n\n".join(textwrap.fill(x, 60) for x in t.split("\n\n"))) for k, t in whole.items()), ("apache-2.0", header)]
+    texts = [f"{prose(200, i)}\n\n{text.strip(chr(10))}\n\n{prose(200, -i - 1)}" for i, (_, text) in enumerate(planted)]
+    got = {r["doc_id"]: r for r in licences.scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    for i, (name, text) in enumerate(planted):
+        r = got[i]
+        assert (r["licence"], round(r["dice"], 9)) == (name, 1.0), (i, r)
+        assert texts[i].encode()[: r["span_start"]].decode() == texts[i][: len(prose(200, i)) + 2] or r["span_kind"] != "run"
+
+
+def test_runs_of_lines_against_every_run(spark):
+    """Small templates, random lines: the best Dice over all runs of lines, by brute force."""
+    r = random.Random(3)
+    small = {"a": ("p q r s t u v w", "p q r"), "b": ("q r s x y z p q",)}
+    texts = ["\n".join(" ".join(r.choice("pqrstuvwxyz") if r.random() < 0.3 else "pqrstuvw"[(i + j) % 8] for j in range(r.randrange(0, 4))) for i in range(r.randrange(1, 9))) for _ in range(300)]
+    got = {x["doc_id"]: x for x in licences.scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), 0.6, small).collect()}
+    for i, text in enumerate(texts):
+        lines = text.split("\n")
+        spans = [bigrams(" ".join(lines[a:b])) for a in range(len(lines)) for b in range(a + 1, len(lines) + 1)]
+        best = max((2 * len(s & b) / (len(s) + len(b)) for s in spans for ts in small.values() for b in map(bigrams, ts)), default=0.0)
+        assert abs(got[i]["dice"] - (best if best >= 0.6 else 0.0)) < 1e-12, text
+
+
 # --- 8 rules ------------------------------------------------------------------------------------
 
 
