@@ -299,6 +299,28 @@ def test_runs_of_lines_against_every_run(spark):
         assert abs(got[i]["dice"] - (best if best >= 0.6 else 0.0)) < 1e-12, text
 
 
+def test_every_licence_of_a_document_is_listed(spark):
+    gpl = next(t for t in licences.TEMPLATES["gpl-3.0"] if t.startswith("This program") and t.endswith("any later version."))
+    parts = [prose(30, 1), "Released under the MIT License.", prose(30, 2), gpl, prose(30, 3), "Licensed under CC BY-NC 4.0.", prose(30, 4), "Released under the MIT License."]
+    texts = ["\u00fc " + "\n\n".join(parts), prose(40, 5), None, "Released under the MIT License."]
+    got = {r["doc_id"]: r for r in licences.scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    found = [(m["licence"], m["dice"], m["span_kind"], texts[0].encode()[m["span_start"] : m["span_end"]].decode()) for m in got[0]["matches"]]
+    assert found == [("mit", 1.0, "line", parts[1]), ("gpl-3.0", 1.0, "line", gpl), ("cc-by-nc-4.0", 1.0, "line", parts[5]), ("mit", 1.0, "line", parts[7])]
+    assert got[0]["n_spans"] == 4 and got[1]["matches"] == got[2]["matches"] == [] and len(got[3]["matches"]) == 1
+    for r in got.values():
+        best = max(r["matches"], key=lambda m: m["dice"], default=None)
+        assert r["dice"] == (best["dice"] if best else 0.0) and (r["licence"] is None) == (best is None)
+
+
+def test_a_licence_twice_and_near_runs(spark):
+    """Each copy of a text of several paragraphs is one run; shifted runs of the same copy are not listed."""
+    isc = licences.TEMPLATES["isc"][0].strip()
+    text = f"{prose(30, 1)}\n{isc}\n{prose(30, 2)}\n{isc}\n{prose(30, 3)}"
+    (row,) = licences.scan(spark.createDataFrame([(1, text)], "doc_id long, text string")).collect()
+    runs = [(m["licence"], m["dice"], text[m["span_start"] : m["span_end"]]) for m in row["matches"] if m["span_kind"] == "run"]
+    assert runs == [("isc", 1.0, isc)] * 2
+
+
 # --- 8 rules ------------------------------------------------------------------------------------
 
 

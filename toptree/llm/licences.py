@@ -12,9 +12,10 @@ A matching run's neighbours (a line more or less) mostly match too. Of matching
 each licence keeps the best, the longest of equal ones. Runs whose first or last line brings
 nothing of the template are never the best and are left out at once.
 
-Per document the best match of any span is reported (ties: first template by name, then the
-earliest span, lines before paragraphs before the whole before other runs). No match gives null
-licence. Null and empty texts match nothing. Repeated rows and null ids are judged each for
+Per document all matches are listed, one for each span and licence (with the best Dice of the
+licence's templates), by place in the text. The best of them is also given by itself (ties: first
+template by name, then the earliest span, lines before paragraphs before the whole before other
+runs). No match gives an empty list and a null licence. Null and empty texts match nothing. Repeated rows and null ids are judged each for
 itself; columns other than doc_id and text are not read.
 """
 
@@ -63,6 +64,9 @@ THRESHOLD = 0.8
 _NEWLINE = np.zeros(256, bool)
 _NEWLINE[10] = True
 KINDS = ("line", "paragraph", "whole", "run")
+#: Every match of a document; span_start and span_end are bytes of the text.
+MATCHES = "array<struct<licence: string, dice: double, span_kind: string, span_start: bigint, span_end: bigint>>"
+_MATCHES = pa.list_(pa.struct([("licence", pa.string()), ("dice", pa.float64()), ("span_kind", pa.string()), ("span_start", pa.int64()), ("span_end", pa.int64())]))
 
 
 def _bigrams(text: str) -> np.ndarray:
@@ -137,7 +141,7 @@ def _apart(runs: list[tuple[float, int, int]], n: int) -> list[tuple[float, int,
 
 
 def scan(docs: DataFrame, threshold: float = THRESHOLD, templates: dict[str, tuple[str, ...]] | None = None) -> DataFrame:
-    """doc_id, licence, dice, span_kind, span_start (byte of the text), n_spans (matching spans)."""
+    """doc_id, licence, dice, span_kind, span_start (byte of the text), n_spans (matching spans), and all matches (MATCHES)."""
     kind_ = docs.schema["doc_id"].dataType.simpleString()
     known = [(name, text) for name, texts in sorted((templates or TEMPLATES).items()) for text in texts]
 
@@ -207,6 +211,7 @@ def scan(docs: DataFrame, threshold: float = THRESHOLD, templates: dict[str, tup
                 hashes, at = textnp.windows(words, 2)
                 best: list[tuple] = [(0.0, -1, -1, -1)] * n
                 hits = np.zeros(n, np.int64)
+                listed: list[list[dict]] = [[] for _ in range(n)]
                 if len(hashes) and len(every):
                     place = np.minimum(np.searchsorted(every, hashes), len(every) - 1)
                     hit = np.flatnonzero(every[place] == hashes)
@@ -217,13 +222,17 @@ def scan(docs: DataFrame, threshold: float = THRESHOLD, templates: dict[str, tup
                         own, o = slice(of[d], of[d + 1]), offsets[d]
                         found = matches(data[o : offsets[d + 1]], hashes[own], first[own] - o, last[own] - o, np.flatnonzero(could[d]))
                         hits[d] = len({x[2:] for x in found})
+                        listed[d] = [
+                            {"licence": known[t][0], "dice": float(dice), "span_kind": KINDS[kind], "span_start": start, "span_end": end}
+                            for dice, t, kind, start, end in sorted(found, key=lambda x: (x[3], x[4], x[2], x[1]))
+                        ]
                         for dice, t, kind, start, _ in found:
                             if dice > best[d][0] or dice == best[d][0] and t < best[d][1]:
                                 best[d] = (dice, t, kind, start)
                 ids = batch.column("doc_id").slice(rows.start, n)
                 yield pa.RecordBatch.from_arrays([
                     ids, pa.array([known[x[1]][0] if x[1] >= 0 else None for x in best], pa.string()), pa.array([float(x[0]) for x in best]),
-                    pa.array([KINDS[x[2]] if x[2] >= 0 else None for x in best], pa.string()), pa.array([x[3] if x[3] >= 0 else None for x in best], pa.int64()), pa.array(hits),
-                ], ["doc_id", "licence", "dice", "span_kind", "span_start", "n_spans"])
+                    pa.array([KINDS[x[2]] if x[2] >= 0 else None for x in best], pa.string()), pa.array([x[3] if x[3] >= 0 else None for x in best], pa.int64()), pa.array(hits), pa.array(listed, _MATCHES),
+                ], ["doc_id", "licence", "dice", "span_kind", "span_start", "n_spans", "matches"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind_}, licence string, dice double, span_kind string, span_start long, n_spans long")
+    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind_}, licence string, dice double, span_kind string, span_start long, n_spans long, matches {MATCHES}")
