@@ -56,6 +56,24 @@ def test_heavy_key_is_cheaper_than_hashing(spark):
     assert planned < W.metered(r, s, "hash").total() and planned < W.metered(r, s, "gather").total()
 
 
+def test_skew_workloads_read_whole_tables(spark):
+    """Every part and lineitem row is a row of the inputs, and every pair is made, by brute force in pandas."""
+    from toptree.plans import registry
+
+    part, lines = (spark.read.parquet(f"{SF}/{t}.parquet").toPandas() for t in ("part", "lineitem"))
+    for make in (W.w4_all, W.w6_all):
+        assert [x.df.count() for x in make(spark, SF)] == [len(part), len(lines)]
+    hot = lambda k: k.where(k % 10 >= 3, 0)
+    pairs = part.assign(k=hot(part["p_partkey"])).merge(lines.assign(k=hot(lines["l_partkey"])), on="k")
+    pairs = pairs.assign(w=pairs["p_partkey"] * pairs["l_orderkey"]).groupby("k")["w"].agg(["size", "sum"])
+    want = {k: (n, w) for k, n, w in pairs.itertuples()}
+    for name in ("w4_hotkey_whole", "base_salted_whole", "base_aqe_skew_whole"):
+        assert {r["k"]: (r["n"], r["weight"]) for r in registry.queries()[name](spark, SF).collect()} == want
+    assert {r["k"]: r["n"] for r in registry.flagship(spark, SF).collect()} == {k: n for k, (n, _) in want.items()}
+    sized = part.merge(lines, left_on="p_size", right_on="l_quantity").groupby("p_size")["p_partkey"].agg(["size", "sum"])
+    assert {r["size"]: (r["n"], r["part_sum"]) for r in W.w6_heavy50_whole(spark, SF).collect()} == {k: (n, x) for k, n, x in sized.itertuples()}
+
+
 def test_edge_inputs(spark):
     topo = star([1, 2, 4])
     make = lambda rows, cols: place_by(spark.createDataFrame(rows, cols), topo, "at").with_rows(spark.createDataFrame(rows, cols).withColumn("_node", F.col("at")).drop("at"))

@@ -10,7 +10,7 @@ from toptree.queries import relational, streams, workloads
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return queries()["w4_hotkey"](spark, sf_dir)
+    return queries()["w4_hotkey_whole"](spark, sf_dir)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

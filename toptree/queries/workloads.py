@@ -56,10 +56,14 @@ def w3(spark, sf, net="star8", kind="K8") -> tuple[PlacedFrame, PlacedFrame]:
     return r, s
 
 
-def w4(spark, sf, net="rack16", kind="K16") -> tuple[PlacedFrame, PlacedFrame]:
+#: The rows of lineitem that the SQL twins of W4 and W6 read, a seventh; the *_whole queries read all.
+FIRST_LINES = "l_linenumber = 1"
+
+
+def w4(spark, sf, net="rack16", kind="K16", where: str | None = FIRST_LINES) -> tuple[PlacedFrame, PlacedFrame]:
     topo = network(net)
     r = placed(spark, sf, "part", topo, kind, [f"{HOT.format('p_partkey')} AS k", "p_partkey"])
-    s = placed(spark, sf, "lineitem", topo, kind, [f"{HOT.format('l_partkey')} AS k", "l_partkey", "l_orderkey"], "l_linenumber = 1")
+    s = placed(spark, sf, "lineitem", topo, kind, [f"{HOT.format('l_partkey')} AS k", "l_partkey", "l_orderkey"], where)
     return r, s
 
 
@@ -68,13 +72,21 @@ def w5(spark, sf, net="star8", kind="K8") -> tuple[PlacedFrame, PlacedFrame]:
     return placed(spark, sf, "supplier", topo, kind, ["s_suppkey"]), placed(spark, sf, "part", topo, kind, ["p_partkey", "p_size"])
 
 
-def w6(spark, sf, net="rack16", kind="U") -> tuple[PlacedFrame, PlacedFrame]:
+def w6(spark, sf, net="rack16", kind="U", where: str | None = FIRST_LINES) -> tuple[PlacedFrame, PlacedFrame]:
     topo = network(net)
     r = placed(spark, sf, "part", topo, kind, ["CAST(p_size AS DOUBLE) AS k", "p_partkey"])
-    s = placed(spark, sf, "lineitem", topo, kind, ["l_quantity AS k", "l_orderkey", "l_partkey"], "l_linenumber = 1")
+    s = placed(spark, sf, "lineitem", topo, kind, ["l_quantity AS k", "l_orderkey", "l_partkey"], where)
     return r, s
 
 
+def w4_all(spark, sf, net="rack16", kind="K16") -> tuple[PlacedFrame, PlacedFrame]:
+    return w4(spark, sf, net, kind, None)
+
+
+def w6_all(spark, sf, net="rack16", kind="U") -> tuple[PlacedFrame, PlacedFrame]:
+    return w6(spark, sf, net, kind, None)
+
+
 def w7(spark, sf, net="star8", kind="K8") -> tuple[PlacedFrame, PlacedFrame]:
     topo = network(net)
     labelled = table(spark, sf, "labels").select("doc_id").distinct()
@@ -90,6 +102,12 @@ W4_SQL = f"""SELECT r.k AS k, count(*) AS n, sum(p_partkey * l_orderkey)::BIGINT
 FROM (SELECT {HOT.format('p_partkey')} AS k, p_partkey FROM part) r JOIN (SELECT {HOT.format('l_partkey')} AS k, l_orderkey FROM lineitem WHERE l_linenumber = 1) s ON r.k = s.k GROUP BY r.k"""
 W5_SQL = "SELECT s_suppkey AS suppkey, count(*) AS n, sum(p_size)::BIGINT AS size_sum FROM supplier CROSS JOIN part GROUP BY s_suppkey"
 W6_SQL = "SELECT p_size AS size, count(*) AS n, sum(p_partkey)::BIGINT AS part_sum FROM part JOIN lineitem ON p_size = l_quantity AND l_linenumber = 1 GROUP BY p_size"
+#: Over whole tables from each side's sums per key, without making the pairs.
+W4_WHOLE_SQL = f"""SELECT r.k AS k, (r.n * s.n)::BIGINT AS n, (r.x * s.x)::BIGINT AS weight
+FROM (SELECT {HOT.format('p_partkey')} AS k, count(*) AS n, sum(p_partkey) AS x FROM part GROUP BY 1) r
+JOIN (SELECT {HOT.format('l_partkey')} AS k, count(*) AS n, sum(l_orderkey) AS x FROM lineitem GROUP BY 1) s ON r.k = s.k"""
+_W6_SIDES_SQL = """(SELECT p_size, count(*) AS r, sum(p_partkey) AS x FROM part GROUP BY 1) JOIN (SELECT l_quantity, count(*) AS s FROM lineitem GROUP BY 1) ON p_size = l_quantity"""
+W6_WHOLE_SQL = f"SELECT p_size AS size, (r * s)::BIGINT AS n, (x * s)::BIGINT AS part_sum FROM {_W6_SIDES_SQL}"
 W7_SQL = """SELECT r.lang AS lang, count(*) AS n, sum(r.doc_id)::BIGINT AS doc_sum
 FROM (SELECT * FROM documents WHERE doc_id IN (SELECT doc_id FROM labels)) r JOIN documents s ON r.lang = s.lang GROUP BY r.lang"""
 
@@ -139,10 +157,24 @@ def w5_cross(spark, sf):
     return _w5_rows(join.topo_cross(*w5(spark, sf)))
 
 
+@query(W4_WHOLE_SQL)
+def w4_hotkey_whole(spark, sf):
+    return _w4_rows(join.topo_join(*w4_all(spark, sf), ["k"], strategy="general"))
+
+
+def _w6_join(r: PlacedFrame, s: PlacedFrame) -> DataFrame:
+    rows = join.topo_join(r, s, ["k"], strategy="general", fractions="proportional")
+    return rows.groupBy(F.col("k").cast("int").alias("size")).agg(F.count("*").alias("n"), F.sum("p_partkey").alias("part_sum"))
+
+
 @query(W6_SQL)
 def w6_heavy50(spark, sf):
-    rows = join.topo_join(*w6(spark, sf), ["k"], strategy="general", fractions="proportional")
-    return rows.groupBy(F.col("k").cast("int").alias("size")).agg(F.count("*").alias("n"), F.sum("p_partkey").alias("part_sum"))
+    return _w6_join(*w6(spark, sf))
+
+
+@query(W6_WHOLE_SQL)
+def w6_heavy50_whole(spark, sf):
+    return _w6_join(*w6_all(spark, sf))
 
 
 @query(W7_SQL)
@@ -332,6 +364,18 @@ def base_aqe_skew(spark, sf):
     return _w4_rows(r.rows.join(s.rows, "k"))
 
 
+@query(W4_WHOLE_SQL)
+def base_salted_whole(spark, sf):
+    r, s = w4_all(spark, sf)
+    return _w4_rows(baselines.salted_join(r.rows, s.rows, ["k"]))
+
+
+@query(W4_WHOLE_SQL)
+def base_aqe_skew_whole(spark, sf):
+    r, s = w4_all(spark, sf)
+    return _w4_rows(r.rows.join(s.rows, "k"))
+
+
 # --- measures and plans ------------------------------------------------------------------------
 
 PLACEMENTS = [("orders", "rack16", "K16"), ("lineitem", "rack16", "K16"), ("part", "rack16", "K16"), ("supplier", "star8", "K8"), ("customer", "star8", "K8"), ("lineitem", "star8", "U")]
@@ -493,7 +537,15 @@ def redis_k2(spark, sf):
 
 @query("""SELECT p_size AS key, r, s FROM (SELECT p_size, count(*) AS r FROM part GROUP BY 1) JOIN (SELECT l_quantity, count(*) AS s FROM lineitem WHERE l_linenumber = 1 GROUP BY 1) ON p_size = l_quantity""")
 def boundary_sizes(spark, sf):
-    r, s = w6(spark, sf)
+    return _boundary_sizes(*w6(spark, sf))
+
+
+@query(f"SELECT p_size AS key, r, s FROM {_W6_SIDES_SQL}")
+def boundary_sizes_whole(spark, sf):
+    return _boundary_sizes(*w6_all(spark, sf))
+
+
+def _boundary_sizes(r: PlacedFrame, s: PlacedFrame) -> DataFrame:
     rows = boundary.key_sizes(r, s, ["k"], r.df.select("k").distinct()).groupBy("k").agg(F.sum("r_rows").alias("r"), F.sum("s_rows").alias("s"))
     return rows.where("r > 0 AND s > 0").select(F.col("k").cast("int").alias("key"), "r", "s")
 
@@ -503,7 +555,15 @@ JOIN (SELECT l_quantity, count(*) AS s FROM lineitem WHERE l_linenumber = 1 GROU
 UNION ALL SELECT -1, (SELECT count(*) FROM supplier) * (SELECT count(*) FROM part), 0""")
 def boxes_cover(spark, sf):
     """Cells that the boxes cover, and cells covered twice: each key of one workload, and a whole product (key -1)."""
-    r, s = w6(spark, sf)
+    return _boxes_cover(spark, sf, *w6(spark, sf))
+
+
+@query(f"SELECT p_size AS key, r * s AS covered, 0::BIGINT AS twice FROM {_W6_SIDES_SQL} UNION ALL SELECT -1, (SELECT count(*) FROM supplier) * (SELECT count(*) FROM part), 0")
+def boxes_cover_whole(spark, sf):
+    return _boxes_cover(spark, sf, *w6_all(spark, sf))
+
+
+def _boxes_cover(spark, sf, r: PlacedFrame, s: PlacedFrame) -> DataFrame:
     sizes = boundary.collected_sizes(boundary.key_sizes(r, s, ["k"], r.df.select("k").distinct()), ["k"])
     shape = anatomy(r.topo, sizes_of(r, s))
     boxes = boundary.plan_boundary(shape, sizes, "proportional")
@@ -545,7 +605,7 @@ def pack_equal(spark, sf):
 @query()
 def pack_many(spark, sf):
     """Several products at once: the heuristic's load beside the certified lower bound."""
-    r, s = w6(spark, sf)
+    r, s = w6_all(spark, sf)
     sizes = {k: fractions.totals(v) for k, v in boundary.collected_sizes(boundary.key_sizes(r, s, ["k"], r.df.select("k").distinct()), ["k"]).items()}
     found = packing.solve_pack(packing.Tree.of(r.topo, "core"), sizes)
     return spark.createDataFrame([(len(sizes), found.load, found.lower_bound)], "products int, load double, lower_bound double")
@@ -581,7 +641,7 @@ def metered(r: PlacedFrame, s: PlacedFrame, strategy: str) -> cost.CostMeter:
 def cost_by_strategy(spark, sf):
     """Metered cost of each strategy, its rounds, and its ratio to C_int."""
     rows = []
-    for name, make in (("W3", w3), ("W4", w4)):
+    for name, make in (("W3", w3), ("W4", w4_all)):
         r, s = make(spark, sf)
         bound = cost.c_int(r.topo, sizes_of(r, s))
         for strategy in STRATEGIES:
@@ -613,7 +673,7 @@ def order_costs(spark, sf):
 @query()
 def pair_shares(spark, sf):
     """Share of each key's pairs made under each alpha root by the general join."""
-    r, s = w4(spark, sf)
+    r, s = w4_all(spark, sf)
     shape = anatomy(r.topo, sizes_of(r, s))
     rows = join.topo_join(r, s, ["k"], strategy="general")
     return hard_cases.observed_fractions(rows.where("k = 0"), ["k"], shape.root_of)
