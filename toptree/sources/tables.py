@@ -55,9 +55,15 @@ def write_bucketed(df: DataFrame, name: str, buckets: int, by: Sequence[str], mo
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder the cluster shares for intermediate tables; our own only where none is set."""
+    """The folder the cluster shares for intermediate tables.
+
+    Where none is set, one of our own, but only if driver and executors are one machine: on a
+    cluster, executors would write to folders that nobody else can read.
+    """
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the whole cluster shares")
         found = tempfile.mkdtemp(prefix="toptree-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
