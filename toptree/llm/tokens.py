@@ -2,8 +2,9 @@
 
 ``encoder(path)`` reads a tokenizer file. For a byte-level BPE whose ids are its merge ranks it
 builds the same vocabulary in tiktoken, which is several times faster, and compares both on
-probe texts; if they ever differ, the file's own library is used. Strings of special tokens in
-a text are ordinary text.
+probe texts; if they ever differ, the file's own library is used. A text that holds the string
+of an added token (such as an end mark) always goes through the file's library, called as it is,
+so such strings become that token's id.
 """
 
 from __future__ import annotations
@@ -18,7 +19,7 @@ import numpy as np
 #: Fixed value: the pattern that splits text before the merges of this family of vocabularies.
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 
-_PROBES = ("", " ", "  a\n\n b", "I'll say: 'tis 12345 x!?", "naïve Ünïcode — 字 🙂\t\x00", "<|endoftext|> a", "THE%%% end*** |x|  \r\n")
+_PROBES = ("", " ", "  a\n\n b", "I'll say: 'tis 12345 x!?", "naïve Ünïcode — 字 🙂\t\x00", "<| a |> <|b", "THE%%% end*** |x|  \r\n")
 
 
 def _bytes_of_letters() -> dict[str, int]:
@@ -40,7 +41,6 @@ def encoder(path: str) -> Callable[[str], np.ndarray]:
     from tokenizers import Tokenizer
 
     slow = Tokenizer.from_file(path)
-    slow.encode_special_tokens = True
 
     def plain(text: str) -> np.ndarray:
         return np.array(slow.encode(text, add_special_tokens=False).ids, np.uint32)
@@ -50,12 +50,13 @@ def encoder(path: str) -> Callable[[str], np.ndarray]:
 
         letters = _bytes_of_letters()
         with open(path, encoding="utf-8") as file:
-            vocabulary = json.load(file)["model"]["vocab"]
-        ranks = {bytes(letters[c] for c in word): i for word, i in vocabulary.items() if all(c in letters for c in word) and not word.startswith("<|")}
+            parts = json.load(file)
+        added = tuple(x["content"] for x in parts.get("added_tokens") or ())
+        ranks = {bytes(letters[c] for c in word): i for word, i in parts["model"]["vocab"].items() if word not in added}
         fast_ = tiktoken.Encoding("from-file", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
 
         def fast(text: str) -> np.ndarray:
-            return np.array(fast_.encode_ordinary(text), np.uint32)
+            return plain(text) if any(x in text for x in added) else np.array(fast_.encode_ordinary(text), np.uint32)
 
         if all(np.array_equal(fast(x), plain(x)) for x in _PROBES):
             return fast
