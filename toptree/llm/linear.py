@@ -1,10 +1,11 @@
 """Linear models over hashed text features, trained online on a bounded sample of labelled rows.
 
 Features of a text are slots of a fixed table (2**bits), found by hashing; see textnp. The sample
-is the labelled rows with the smallest hash of their id, at most ``most_rows`` of them (a
-documented bound of the fit, the only thing here that is bounded by rows). Rows are hashed to
-features in parallel and learned in one task in the order of that hash, so a lost executor or a
-second run gives the same weights.
+is the labelled documents with the smallest hash of their id, at most ``most_rows`` of them and
+at most MOST_FEATURES features in all (documented bounds of the fit, the only things here that
+are bounded). Of rows that share an id, the one with the smallest hash of its text is learned, so
+repeated rows cannot swell the fit. Rows are hashed to features in parallel and learned in one
+task in the order of the id's hash, so a lost executor or a second run gives the same weights.
 """
 
 from __future__ import annotations
@@ -19,6 +20,9 @@ from pyspark.sql import functions as F
 
 from toptree.llm import storage, textnp
 
+#: Features (8 bytes each) that the fit holds at most; documents beyond, in the order of their hash, are not learned.
+MOST_FEATURES = 1 << 26
+
 #: (bytes of a block of texts, their offsets) -> (owner of each feature, slot, value); owners ascending.
 Features = Callable[[np.ndarray, np.ndarray], tuple[np.ndarray, np.ndarray, np.ndarray]]
 
@@ -35,8 +39,10 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, column: str, most_rows:
         .withColumn("h", F.xxhash64("doc_id", F.lit(seed)))
     )
     chosen = storage.written(label.orderBy("h", "doc_id").limit(most_rows))
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return rows.join(F.broadcast(chosen), "doc_id").select("h", "y", "text")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id")
+    # pre-aggregated where texts lie: of a repeated id, one row a task goes on
+    one = rows.groupBy("h", "y", "doc_id").agg(F.min_by("text", F.xxhash64("text")).alias("text"))
+    return one.select("h", "y", "text")
 
 
 def fit(sample: DataFrame, features: Features, learn: Callable, epochs: int) -> dict[str, np.ndarray]:
@@ -53,9 +59,12 @@ def fit(sample: DataFrame, features: Features, learn: Callable, epochs: int) ->
                 yield pa.RecordBatch.from_arrays([h.slice(rows.start, n), y.slice(rows.start, n), pa.array([p[0] for p in packed], pa.binary()), pa.array([p[1] for p in packed], pa.binary())], ["h", "y", "slots", "vals"])
 
     def train(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        xs, ys = [], []
+        xs, ys, held = [], [], 0
         for frame in frames:
             for y, s, v in zip(frame["y"], frame["slots"], frame["vals"], strict=True):
+                held += len(v) // 4
+                if held > MOST_FEATURES:
+                    break
                 xs.append((np.frombuffer(s, np.int32), np.frombuffer(v, np.float32)))
                 ys.append(int(y))
         model = learn(xs, np.array(ys, np.int64), epochs)

@@ -3,18 +3,21 @@
 Grades 0..K share one weight vector; grade thresholds are ordered by construction (the first
 is free, each next one adds a positive gap). P(grade > k) is the logistic function of the
 text's weighted features less threshold k, so one model gives the expected grade and every
-tail probability. With two grades it is a logistic regression with one threshold.
+tail probability. The number of grades is the largest label and one, unless it is given; a label
+outside the grades is an error. With two grades it is a logistic regression with one threshold.
 
 Features: hashed lower-cased words, the character classes of each word (lower, upper, digit,
 sentence marks, symbols, ...), pairs of such classes, and whether a word equals the one before
 or the one but one before. Values are 1 + log(count) scaled to length 1. An empty or null text
-has no features and gets the thresholds alone; without labels every probability is 0.5.
+has no features and gets the thresholds alone; without labels every probability is 0.5. Rows are
+scored each for itself, repeated rows alike; null ids are carried, columns other than doc_id and
+text are not read, an empty table gives none. A long text is split to words in pieces (see textnp).
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
@@ -37,13 +40,14 @@ _CLASS[ord("|")] = 128
 
 @dataclass(frozen=True)
 class Rates:
-    """Parameters of the fit: step size (shrunk per coordinate), ridge term, passes, most labelled rows."""
+    """Parameters of the fit: step size (shrunk per coordinate), ridge term, passes, most labelled rows;
+    grades (None: as many as the labels have)."""
 
     step: float = 0.5
     ridge: float = 1e-6
     epochs: int = 4
     most_rows: int = 16_000
-    grades: int = 2
+    grades: int | None = None
 
 
 def features(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -81,7 +85,7 @@ def cumulative_link(rates: Rates):
                 cuts = raw[0] + np.concatenate([[0.0], np.cumsum(gaps)])
                 eta = float(w[slot] @ value)
                 above = 1 / (1 + np.exp(-np.clip(eta - cuts, -35, 35)))  # P(grade > j)
-                y = min(max(int(y), 0), k)
+                y = int(y)
                 upper, lower = (1.0 if y == 0 else above[y - 1]), (0.0 if y == k else above[y])
                 p = max(upper - lower, 1e-9)
                 d_cut = np.zeros(k)  # of -log p by each threshold
@@ -102,6 +106,11 @@ def cumulative_link(rates: Rates):
 
 def fit(docs: DataFrame, labels: DataFrame, rates: Rates = Rates(), column: str = "quality") -> tuple[np.ndarray, np.ndarray]:
     """(weights, thresholds); 2**BITS floats and grades - 1 of them, whatever the input."""
+    least, most = labels.where("doc_id IS NOT NULL").agg(F.min(column), F.max(column)).first()
+    grades = rates.grades or max(2, int(most or 0) + 1)
+    if least is not None and (least < 0 or most >= grades):
+        raise ValueError(f"grades go from 0 to {grades - 1}, labels from {least} to {most}")
+    rates = replace(rates, grades=grades)
     sample = linear.labelled_sample(docs, labels, column, rates.most_rows, 12)
     got = linear.fit(sample, features, cumulative_link(rates), rates.epochs)
     if not got:

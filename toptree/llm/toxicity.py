@@ -5,8 +5,10 @@ one word between. Each coordinate has its own rate, and the L1 term keeps the we
 ordinary words at exactly 0, so the model that travels to the executors is a short list of
 (slot, weight). The score is the logistic function of the sum of the weights present and a
 bias; a null text counts as empty and gets the bias alone. Rows are scored each for itself in
-one pass over the table; repeated rows give repeated results. Labels, language, source and id
-are never inputs of a score. Without any label the score is 0.5 everywhere.
+one pass over the table; repeated rows give repeated results, null ids are carried, columns other
+than doc_id and text are not read, an empty table gives none. Labels, language, source and id
+are never inputs of a score. Labels above 0 count as 1. Without any label the score is 0.5
+everywhere. A long text is split to words in pieces (see textnp) and takes about 60 bytes a word.
 """
 
 from __future__ import annotations
@@ -70,7 +72,7 @@ def ftrl(rates: Rates):
             for (slot, _), y in zip(xs, ys, strict=True):
                 i = np.append(slot.astype(np.int64), bias)
                 w = weights(i)
-                g = 1 / (1 + np.exp(-np.clip(w.sum(), -35, 35))) - min(y, 1)
+                g = 1 / (1 + np.exp(-np.clip(w.sum(), -35, 35))) - (1.0 if y > 0 else 0.0)
                 step = (np.sqrt(n[i] + g * g) - np.sqrt(n[i])) / rates.alpha
                 z[i] += g - step * w
                 n[i] += g * g
