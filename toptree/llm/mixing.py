@@ -4,13 +4,24 @@ Sizes are words per text. The sources, by code point with null last, have weight
 1, 2, 3, ...; together they share 100 % of all sizes in proportion to their weights, but no
 target passes ``most`` times its source's size: what is over goes to the others by weight until
 none is above. Rate = target / source size. Each document is taken floor(rate) times, and once
-more if a draw seeded by its id and size falls below the rate's fraction, so reruns agree and
-no document is taken more than ``most`` times.
-
-Everything is DataFrame code. Source totals are pre-aggregated before the shuffle, so a source
-with most of the rows is one row per task; only that table of sources (a row each) is ordered
-in one place. It is broadcast while it is small, so that texts are not shuffled. Null texts have size 0; sources of size 0 have target 0. Repeated rows draw the
-same number. An empty table gives an empty result.
+more by a draw that is seeded by its id and size and that succeeds with the probability of the
+rate's fraction, so reruns agree and no document is taken more than ``most`` times.
+
+Draws are stratified, so that few or very unequal documents come near their target too. A
+source's documents fall into classes of like size (a dozen or less a doubling). The classes, in order, share the
+source's expected number of extra copies by rounding a running sum that starts at a seeded
+offset; a class gives its extra copies to its documents of smallest draw. A document's
+probability stays the fraction, and the words a source takes differ from its target by about
+one large document, not by the square root of their number.
+
+Everything is DataFrame code. Source totals, classes and cells of draws are pre-aggregated
+before the shuffle, so a source with most of the rows is a few rows per task; the cut of a
+class is found by counts over CELLS cells of draws and a look into the one cell that holds it.
+Tables of sources and classes are broadcast while they are small, so that texts are not shuffled;
+beyond that, classes of many rows are still broadcast and the others joined by a shuffle. Orders
+over sources are scanned in ranges. Null texts have size 0; sources of size 0 have target 0.
+Repeated rows draw the same number. Columns other than doc_id, source and text are not read. An
+empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -19,17 +30,25 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from toptree.llm import storage
+from toptree.operators import primitives
 
 WORD = r"[^\x20\x09-\x0D]+"
 WEIGHTS = (1, 2, 3)
 MOST = 3
 SEED = "mix-1"
+#: Cells of draws in which the cut of a class is looked for.
+CELLS = 4096
 
 
 def n_words(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
 
 
+def _key(source: Column) -> Column:
+    """The source as a name that is never null."""
+    return F.when(source.isNull(), "n").otherwise(F.concat(F.lit("s"), source.cast("string")))
+
+
 def targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST) -> DataFrame:
     """(source, source_size, target) from rows of (source, size).
 
@@ -37,59 +56,102 @@ def targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MO
     what is left at ``level`` per unit of weight; the true level is the largest that its own
     source's cap allows.
     """
-    by_source = sizes.groupBy("source").agg(F.sum("size").alias("source_size"))
-    order = Window.orderBy(F.col("source").asc_nulls_last())
-    place = (F.row_number().over(order) - 1) % len(weights)
-    table = by_source.withColumn("weight", F.element_at(F.array(*map(F.lit, weights)), place + 1)).withColumn("nth", F.row_number().over(order))
+    by_source = storage.written(sizes.groupBy("source").agg(F.sum("size").alias("source_size")).withColumn("last", F.col("source").isNull()).withColumn("one", F.lit(1)))
+    ranges = 1 if storage.small(by_source) else None
+    table = primitives.prefix_scan(by_source, ["last", "source"], "one", "sum", "nth", ranges)
+    table = table.withColumn("weight", F.element_at(F.array(*map(F.lit, weights)), ((F.col("nth") - 1) % len(weights) + 1).cast("int")))
     table = table.withColumn("cap", F.col("source_size") * most).withColumn("ratio", F.col("cap").cast("double") / F.col("weight"))
-    by_ratio = Window.orderBy("ratio", "nth")
-    before = F.coalesce(F.sum("cap").over(by_ratio.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    after = F.sum("weight").over(by_ratio.rowsBetween(0, Window.unboundedFollowing))
-    everything = Window.orderBy("ratio", "nth").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    level = (F.sum("source_size").over(everything) - before).cast("double") / after
-    table = table.withColumn("level", level)
-    table = table.withColumn("level", F.max(F.when(F.col("level") <= F.col("ratio"), F.col("level"))).over(everything))
-    target = F.least(F.col("cap").cast("double"), F.col("weight") * F.coalesce(F.col("level"), F.lit(0.0)))
+    table = primitives.prefix_scan(table, ["ratio", "nth"], "cap", "sum", "caps", ranges)
+    table = storage.written(primitives.prefix_scan(table, ["ratio", "nth"], "weight", "sum", "heavy", ranges))
+    words, weight = table.agg(F.coalesce(F.sum("source_size"), F.lit(0)), F.coalesce(F.sum("weight"), F.lit(0))).first()
+    level = (F.lit(words) - (F.col("caps") - F.col("cap"))).cast("double") / (F.lit(weight) - F.col("heavy") + F.col("weight"))
+    level = table.withColumn("level", level).agg(F.max(F.when(F.col("level") <= F.col("ratio"), F.col("level")))).first()[0]
+    target = F.least(F.col("cap").cast("double"), F.col("weight") * F.lit(float(level or 0.0)))
     return table.select("source", "source_size", target.alias("target"))
 
 
-def copies(doc_id: Column, size: Column, source_size: Column, target: Column, seed: str = SEED) -> Column:
-    """How often a document is taken."""
-    rate = F.when(source_size > 0, target / source_size).otherwise(F.lit(0.0))
-    name = F.concat(F.lit(f"{seed}:"), F.coalesce(doc_id.cast("string"), F.lit("null")), F.lit(":"), size.cast("string"))
-    draw = F.conv(F.substring(F.md5(name.cast("binary")), 1, 8), 16, 10).cast("double") / F.lit(float(1 << 32))
-    return F.floor(rate) + F.when(draw < rate - F.floor(rate), 1).otherwise(0)
+def size_class(size: str) -> str:
+    """SQL for the class of a size: the size itself below 16, then eight classes a doubling."""
+    return f"CASE WHEN {size} < 16 THEN {size} ELSE length(bin({size})) * 8 + ((shiftright({size}, length(bin({size})) - 4)) & 7) END"
+
+
+def _drawn(name: Column) -> Column:
+    """A number from 0 up to 1 that is seeded by a name."""
+    return F.conv(F.substring(F.md5(name.cast("binary")), 1, 13), 16, 10).cast("double") / F.lit(float(1 << 52))
 
 
-def _with_targets(rows: DataFrame, table: DataFrame) -> DataFrame:
-    """Rows with _mix_size and _mix_target, the size and target of their source."""
-    table = storage.written(table.toDF("_mix_source", "_mix_size", "_mix_target"))
-    return rows.join(F.broadcast(table) if storage.small(table) else table, rows["source"].eqNullSafe(table["_mix_source"]))
+def draw(doc_id: Column, size: Column, seed: str = SEED) -> Column:
+    return _drawn(F.concat(F.lit(f"{seed}:"), F.coalesce(doc_id.cast("string"), F.lit("null")), F.lit(":"), size.cast("string")))
+
+
+def strata(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, seed: str = SEED) -> DataFrame:
+    """(_mix_key, _mix_class, _n, _mix_size, _mix_target, _mix_times, _mix_cut) per source and class of sizes.
+
+    Of ``sizes`` (doc_id, source, size), a document is taken _mix_times, and once more if its
+    draw is at most _mix_cut.
+    """
+    rows = sizes.select(_key(F.col("source")).alias("_mix_key"), F.expr(size_class("size")).cast("int").alias("_mix_class"), draw(F.col("doc_id"), F.col("size"), seed).alias("draw"))
+    rows = rows.withColumn("cell", F.floor(F.col("draw") * CELLS).cast("int"))
+    stratum = ["_mix_key", "_mix_class"]
+    cells = storage.written(rows.groupBy(*stratum, "cell").agg(F.count("*").alias("n")))
+    table = targets(sizes, weights, most).select(_key(F.col("source")).alias("_mix_key"), F.col("source_size").alias("_mix_size"), F.col("target").alias("_mix_target"))
+    table = cells.groupBy(*stratum).agg(F.sum("n").alias("_n")).join(table, "_mix_key")
+    rate = F.when(F.col("_mix_size") > 0, F.col("_mix_target") / F.col("_mix_size")).otherwise(F.lit(0.0))
+    table = table.withColumn("_mix_times", F.floor(rate)).withColumn("part", rate - F.floor(rate))
+    upto = F.sum("_n").over(Window.partitionBy("_mix_key").orderBy("_mix_class").rowsBetween(Window.unboundedPreceding, 0))  # a row per class
+    start = _drawn(F.concat(F.lit(f"{seed}:"), F.col("_mix_key")))
+    extra = lambda n: F.floor(n.cast("double") * F.col("part") + F.col("start"))
+    table = table.withColumn("upto", upto).withColumn("start", start)
+    table = storage.written(table.withColumn("extra", extra(F.col("upto")) - extra(F.col("upto") - F.col("_n"))).drop("upto", "start", "part"))
+
+    few = storage.small(table)
+    wanted = table.where("extra > 0 AND extra < _n").select(*stratum, "extra")
+    inside = Window.partitionBy(*stratum).orderBy("cell").rowsBetween(Window.unboundedPreceding, 0)  # CELLS rows at most
+    counted = cells.join(F.broadcast(wanted) if few else wanted, stratum).withColumn("upto", F.sum("n").over(inside))
+    holding = counted.where("upto >= extra AND upto - n < extra").select(*stratum, "cell", (F.col("extra") - (F.col("upto") - F.col("n"))).alias("place"))
+    near = rows.join(F.broadcast(holding) if few else holding, [*stratum, "cell"])
+    nth = F.row_number().over(Window.partitionBy(*stratum).orderBy("draw"))  # the rows of one cell
+    cuts = near.withColumn("nth", nth).where("nth = place").select(*stratum, "draw")
+    found = F.when(F.col("extra") == 0, -1.0).when(F.col("extra") == F.col("_n"), 2.0).otherwise(F.col("draw"))
+    return storage.written(table.join(cuts, stratum, "left").select(*stratum, "_n", "_mix_size", "_mix_target", "_mix_times", found.alias("_mix_cut")))
+
+
+def _with_strata(rows: DataFrame, source: Column, size: Column, table: DataFrame) -> DataFrame:
+    """Rows with what ``strata`` has for their source and size."""
+    rows = rows.withColumn("_mix_words", size).withColumn("_mix_key", _key(source)).withColumn("_mix_class", F.expr(size_class("_mix_words")).cast("int"))
+    return storage.attached(rows, table, ["_mix_key", "_mix_class"], "_n")
+
+
+def _copies(doc_id: Column, seed: str) -> Column:
+    return F.col("_mix_times") + F.when(draw(doc_id, F.col("_mix_words"), seed) <= F.col("_mix_cut"), 1).otherwise(0)
+
+
+def _sizes(docs: DataFrame) -> DataFrame:
+    return storage.written(docs.select("doc_id", "source", n_words(F.col("text")).alias("size")))
 
 
 def plan(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, seed: str = SEED) -> DataFrame:
     """doc_id, size, source_size, target and ``taken`` words of every document; texts are read once."""
-    sizes = storage.written(docs.select("doc_id", "source", n_words(F.col("text")).alias("size")))
-    rows = _with_targets(sizes, targets(sizes, weights, most))
-    source_size, target = F.col("_mix_size"), F.col("_mix_target")
-    taken = copies(F.col("doc_id"), F.col("size"), source_size, target, seed) * F.col("size")
-    return rows.select("doc_id", "size", source_size.alias("source_size"), target.alias("target"), taken.cast("long").alias("taken"))
+    sizes = _sizes(docs)
+    rows = _with_strata(sizes, F.col("source"), F.col("size"), strata(sizes, weights, most, seed))
+    taken = (_copies(F.col("doc_id"), seed) * F.col("size")).cast("long").alias("taken")
+    return rows.select("doc_id", "size", F.col("_mix_size").alias("source_size"), F.col("_mix_target").alias("target"), taken)
 
 
 def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, seed: str = SEED) -> DataFrame:
     """The rows of ``docs``, each as often as it is taken, with all their columns."""
-    names = docs.columns
-    size = n_words(F.col("text"))
-    sizes = docs.select("source", size.alias("size"))
-    rows = _with_targets(docs, targets(sizes, weights, most))
-    times = copies(docs["doc_id"], size, F.col("_mix_size"), F.col("_mix_target"), seed).cast("int")
-    return rows.withColumn("_mix_copy", F.explode(F.array_repeat(F.lit(1), times))).select(*(docs[x] for x in names))
+    rows = _with_strata(docs, F.col("source"), n_words(F.col("text")), strata(_sizes(docs), weights, most, seed))
+    return rows.withColumn("_mix_copy", F.explode(F.array_repeat(F.lit(1), _copies(F.col("doc_id"), seed).cast("int")))).select(*(F.col(f"`{x}`") for x in docs.columns))
 
 
+_DRAW_SQL = "('0x' || substr(md5({0}), 1, 13))::BIGINT::DOUBLE / 4503599627370496.0"
+_CLASS_SQL = size_class("size").replace("shiftright(size, length(bin(size)) - 4)", "size >> (length(bin(size)) - 4)")
 PLAN_SQL = rf"""
 WITH sized AS (
-  SELECT doc_id, source, coalesce(len(regexp_extract_all(text, '{WORD}')), 0)::BIGINT AS size FROM documents),
-by_source AS (SELECT source, sum(size)::BIGINT AS source_size FROM sized GROUP BY source),
+  SELECT *, {_CLASS_SQL} AS class, CASE WHEN source IS NULL THEN 'n' ELSE 's' || source END AS key,
+    {_DRAW_SQL.format(f"'{SEED}:' || coalesce(doc_id::VARCHAR, 'null') || ':' || size::VARCHAR")} AS draw
+  FROM (SELECT doc_id, source, coalesce(len(regexp_extract_all(text, '{WORD}')), 0)::BIGINT AS size FROM documents)),
+by_source AS (SELECT source, key, sum(size)::BIGINT AS source_size FROM sized GROUP BY source, key),
 placed AS (
   SELECT *, row_number() OVER (ORDER BY source ASC NULLS LAST) AS nth FROM by_source),
 capped AS (
@@ -98,12 +160,15 @@ levels AS (
   SELECT *, ((SELECT sum(source_size) FROM capped) - coalesce(sum(cap) OVER (ORDER BY ratio, nth ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0))::DOUBLE
     / sum(weight) OVER (ORDER BY ratio, nth ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS level FROM capped),
 targets AS (
-  SELECT source, source_size, least(cap::DOUBLE, weight * coalesce((SELECT max(level) FROM levels WHERE level <= ratio), 0.0)) AS target FROM levels),
-drawn AS (
-  SELECT doc_id, size, source_size, target, CASE WHEN source_size > 0 THEN target / source_size ELSE 0.0 END AS rate,
-    ('0x' || substr(md5('{SEED}:' || coalesce(doc_id::VARCHAR, 'null') || ':' || size::VARCHAR), 1, 8))::BIGINT::DOUBLE / 4294967296.0 AS draw
-  FROM sized JOIN targets ON sized.source IS NOT DISTINCT FROM targets.source)
-SELECT doc_id, size, source_size, target,
-  (size * (floor(rate) + CASE WHEN draw < rate - floor(rate) THEN 1 ELSE 0 END))::BIGINT AS taken
-FROM drawn
+  SELECT key, source_size, least(cap::DOUBLE, weight * coalesce((SELECT max(level) FROM levels WHERE level <= ratio), 0.0)) AS target FROM levels),
+rates AS (SELECT *, CASE WHEN source_size > 0 THEN target / source_size ELSE 0.0 END AS rate, {_DRAW_SQL.format(f"'{SEED}:' || key")} AS start FROM targets),
+classes AS (
+  SELECT key, class, n, sum(n) OVER (PARTITION BY key ORDER BY class)::BIGINT AS upto FROM (SELECT key, class, count(*) AS n FROM sized GROUP BY key, class)),
+extras AS (
+  SELECT key, class, source_size, target, floor(rate) AS times,
+    floor(upto::DOUBLE * (rate - floor(rate)) + start) - floor((upto - n)::DOUBLE * (rate - floor(rate)) + start) AS extra
+  FROM classes JOIN rates USING (key)),
+ranked AS (SELECT *, row_number() OVER (PARTITION BY key, class ORDER BY draw) AS nth FROM sized JOIN extras USING (key, class)),
+cut AS (SELECT *, coalesce(max(draw) FILTER (nth <= extra) OVER (PARTITION BY key, class), -1.0) AS upto FROM ranked)
+SELECT doc_id, size, source_size, target, (size * (times + CASE WHEN draw <= upto THEN 1 ELSE 0 END))::BIGINT AS taken FROM cut
 """

@@ -7,34 +7,35 @@ only the tasks it was running.
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from toptree.sources.tables import shared_folder
+
 #: Rows of 8-byte ids up to which a table of ids may be broadcast (about 64 MB as a hash table).
 BROADCAST_IDS = 2_000_000
 #: The same for tables of a few numbers a row (about 60 MB).
 BROADCAST_ROWS = 500_000
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """The session's checkpoint folder; one of our own only where none is set (as in tests)."""
-    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not found:
-        found = tempfile.mkdtemp(prefix="toptree-")
-        spark.sparkContext.setCheckpointDir(found)
-    return found.rstrip("/")
-
-
 def written(df: DataFrame, *partition_by: str) -> DataFrame:
     """``df`` as a Parquet table in the shared folder, read back with its own schema."""
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/table-{uuid.uuid4().hex}"
     writer = df.write.option("compression", "zstd")
     (writer.partitionBy(*partition_by) if partition_by else writer).parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    table = spark.read.schema(df.schema).parquet(path)
+    table.written_at = path
+    return table
+
+
+def discard(*tables: DataFrame) -> None:
+    """Deletes tables made by ``written`` that nothing reads any more."""
+    for table in tables:
+        path = table.sparkSession._jvm.org.apache.hadoop.fs.Path(table.written_at)
+        path.getFileSystem(table.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def small(table: DataFrame) -> bool:
@@ -42,9 +43,28 @@ def small(table: DataFrame) -> bool:
     return table.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
 
 
-def attached(rows: DataFrame, table: DataFrame, key: str) -> DataFrame:
-    """``rows`` joined with ``table`` (an inner join); the table is broadcast while it is small."""
-    return rows.join(F.broadcast(table) if small(table) else table, key)
+#: Rows of one key from which on its row of a table is broadcast, whatever the table's size.
+HOT = 1_000
+
+
+def attached(rows: DataFrame, table: DataFrame, key: str | list[str], count: str | None = None) -> DataFrame:
+    """``rows`` joined with ``table`` (an inner join, one row a key in the table).
+
+    The table is broadcast while it is small. Beyond that, with ``count`` naming the table's
+    column of how many rows each key has, keys of very many rows (HOT at least, and a ten
+    thousandth of all, so there are ten thousand at most) are still broadcast, so that none of
+    them is one task's share; the others meet by a shuffle.
+    """
+    if small(table):
+        return rows.join(F.broadcast(table), key)
+    if count is None:
+        return rows.join(table, key)
+    total = table.agg(F.sum(count)).first()[0] or 0
+    line = max(HOT, total // 10_000)
+    hot = table.where(F.col(count) > line)
+    names = [key] if isinstance(key, str) else key
+    rest = rows.join(F.broadcast(hot.select(*names)), key, "left_anti").join(table.where(F.col(count) <= line), key)
+    return rows.join(F.broadcast(hot), key).unionByName(rest)
 
 
 def only_ids(rows: DataFrame, ids: DataFrame, key: str) -> DataFrame:
