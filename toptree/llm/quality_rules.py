@@ -10,7 +10,8 @@ only looks at the starts left by the one before it, and clean texts cost one sor
 
 Nulls and texts without words: no words, all counts 0, rejected by the base rule. A null doc_id
 is carried. Repeated rows are judged each for itself; columns other than doc_id and text are
-not read.
+not read. An empty table gives none. A text of any length is judged whole: it is split to words
+in pieces (see textnp) and then takes about 8 bytes a byte and 100 bytes a word.
 """
 
 from __future__ import annotations
@@ -19,15 +20,15 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from toptree.llm import textnp
 
 #: Most characters, in per cent of all word characters, inside repeated runs of so many words.
-COVER_LIMITS = {5: 35, 6: 34, 7: 33, 8: 32, 9: 31, 10: 30}
+COVER_LIMITS = {2: 45, 3: 40, 4: 37, 5: 35, 6: 34, 7: 33, 8: 32, 9: 31, 10: 30}
 #: Most characters, in per cent of all word characters, of lines that repeat an earlier line.
-LINE_LIMIT = 30
+LINE_LIMIT = 25
 #: The base rule: fewest words, window length, and most words (per cent) in repeated windows.
 LEAST_WORDS, BASE_WINDOW, BASE_LIMIT = 20, 8, 30
 
@@ -59,12 +60,13 @@ def _per_text(values: np.ndarray, first: np.ndarray) -> np.ndarray:
 def measures(data: np.ndarray, offsets: np.ndarray, lengths: tuple[int, ...]) -> dict[str, np.ndarray]:
     """All counts of a block of texts, and cover_<n> for each length n."""
     words = textnp.split_words(data, offsets)
-    points = np.zeros(len(data) + 1, np.int64)  # code points before each byte
+    narrow = np.int32 if len(data) < 1 << 31 else np.int64
+    points = np.zeros(len(data) + 1, narrow)  # code points before each byte
     np.cumsum((data & 0xC0) != 0x80, out=points[1:])
-    chars = points[words.end] - points[words.start]
-    symbols = np.zeros(len(data) + 1, np.int64)
-    np.cumsum(_SYMBOL[data], out=symbols[1:])
-    out = {"n_words": words.counts, "word_chars": _per_text(chars, words.first), "n_symbols": np.diff(symbols[offsets])}
+    chars = (points[words.end] - points[words.start]).astype(np.int64)
+    del points
+    symbols = np.searchsorted(np.flatnonzero(_SYMBOL[data]), offsets)
+    out = {"n_words": words.counts, "word_chars": _per_text(chars, words.first), "n_symbols": np.diff(symbols)}
 
     lines = textnp.split_words(data, offsets, _NEWLINE)
     with_word = np.searchsorted(words.start, lines.end) > np.searchsorted(words.start, lines.start)
@@ -100,6 +102,19 @@ def measures(data: np.ndarray, offsets: np.ndarray, lengths: tuple[int, ...]) ->
     return out
 
 
+def _failed(x) -> np.ndarray | Column:
+    """The base rule, over arrays or columns by name."""
+    return (x["n_words"] < LEAST_WORDS) | (x["n_repeat_words"] * 100 > x["n_words"] * BASE_LIMIT)
+
+
+def _over(x, limits: dict[int, int], line_limit: int) -> np.ndarray | Column:
+    """Whether some coverage passes its limit, over arrays or columns by name."""
+    over = x["dup_line_chars"] * 100 > x["word_chars"] * line_limit
+    for n, limit in limits.items():
+        over = over | (x[f"cover_{n}"] * 100 > x["word_chars"] * limit)
+    return over
+
+
 def repetition_coverage(docs: DataFrame, lengths: tuple[int, ...] = tuple(COVER_LIMITS)) -> DataFrame:
     """doc_id and the counts of each text: COUNTS and ``cover_<n>`` for each run length."""
     names = [*COUNTS, *(f"cover_{n}" for n in lengths)]
@@ -120,29 +135,23 @@ def judge(docs: DataFrame, limits: dict[int, int] | None = None, line_limit: int
     """The counts with ``base_failed`` and ``kept``."""
     limits = limits or COVER_LIMITS
     counts = repetition_coverage(docs, tuple(limits))
-    over = F.lit(100) * F.col("dup_line_chars") > F.lit(line_limit) * F.col("word_chars")
-    for n, limit in limits.items():
-        over = over | (F.lit(100) * F.col(f"cover_{n}") > F.lit(limit) * F.col("word_chars"))
-    failed = (F.col("n_words") < LEAST_WORDS) | (F.lit(100) * F.col("n_repeat_words") > F.lit(BASE_LIMIT) * F.col("n_words"))
-    return counts.withColumn("base_failed", failed).withColumn("kept", ~failed & ~over)
+    failed = _failed(counts)
+    return counts.withColumn("base_failed", failed).withColumn("kept", ~failed & ~_over(counts, limits, line_limit))
 
 
-def keep(docs: DataFrame) -> DataFrame:
+def keep(docs: DataFrame, limits: dict[int, int] | None = None, line_limit: int = LINE_LIMIT) -> DataFrame:
     """The rows of ``docs`` that the rules keep, with all their columns.
 
     Only texts go to Python and only verdicts come back: one pass, no join, no shuffle.
     """
+    limits = limits or COVER_LIMITS
 
     @F.arrow_udf("boolean")
     def kept(text: pa.Array) -> pa.Array:
         verdicts = [np.zeros(0, bool)]
         for _, data, offsets in textnp.blocks(text):
-            x = measures(data, offsets, tuple(COVER_LIMITS))
-            bad = (x["n_words"] < LEAST_WORDS) | (100 * x["n_repeat_words"] > BASE_LIMIT * x["n_words"])
-            bad |= 100 * x["dup_line_chars"] > LINE_LIMIT * x["word_chars"]
-            for n, limit in COVER_LIMITS.items():
-                bad |= 100 * x[f"cover_{n}"] > limit * x["word_chars"]
-            verdicts.append(~bad)
+            x = measures(data, offsets, tuple(limits))
+            verdicts.append(~(_failed(x) | _over(x, limits, line_limit)))
         return pa.array(np.concatenate(verdicts))
 
     return docs.where(kept(docs["text"]))

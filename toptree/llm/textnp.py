@@ -4,6 +4,10 @@ A batch's texts lie in one byte buffer. Word limits come from a table of white s
 hashes from differences of one running polynomial sum (modulo 2**64, undone by the inverse
 power at each word's start), so no Python loop touches words. Hashes depend on bytes alone and
 agree between processes and runs. A null text counts as an empty one.
+
+Limits and hashes are found in segments of SEGMENT bytes that end at a break, so a very long text
+needs, besides its bytes, 24 bytes a word and the working space of one segment (about 40 bytes a
+byte); only a single word longer than a segment needs that for its own length.
 """
 
 from __future__ import annotations
@@ -18,6 +22,9 @@ import pyarrow.compute as pc
 #: Bytes of text treated at once; a longer text is treated alone.
 BLOCK_BYTES = 1 << 20
 
+#: Bytes whose words are looked for at once.
+SEGMENT = 1 << 21
+
 _U = np.uint64
 _BASE = 0x9E3779B97F4A7C15 | 1
 _BASE_INVERSE = pow(_BASE, -1, 1 << 64)
@@ -107,12 +114,35 @@ def blocks(array: pa.Array | pa.ChunkedArray) -> Iterator[tuple[slice, np.ndarra
 
 def split_words(data: np.ndarray, offsets: np.ndarray, breaks: np.ndarray = SPACE, lower: bool = False) -> Words:
     """Maximal runs of bytes that are no break, within each text."""
-    n = len(data)
     if lower:
         data = LOWER[data]
+    parts, at = [], 0
+    while at < len(data) or not parts:
+        end = _segment_end(data, at, breaks)
+        edges = offsets[np.searchsorted(offsets, at) : np.searchsorted(offsets, end, "right")] - at
+        start, stop, hashes = _split(data[at:end], edges, breaks)
+        parts.append((start + at, stop + at, hashes))
+        at = end
+    start, end, hashes = (np.concatenate(x) if len(parts) > 1 else x[0] for x in zip(*parts, strict=True))
+    return Words(data, offsets, start, end, hashes, np.searchsorted(start, offsets))
+
+
+def _segment_end(data: np.ndarray, at: int, breaks: np.ndarray) -> int:
+    """The end of the data, or the place after the first break past a segment from ``at``."""
+    end = at + SEGMENT
+    while end < len(data):
+        hit = np.flatnonzero(breaks[data[end : end + SEGMENT]])
+        if len(hit):
+            return end + int(hit[0]) + 1
+        end += SEGMENT
+    return len(data)
+
+
+def _split(data: np.ndarray, edges: np.ndarray, breaks: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    n = len(data)
     inside = ~breaks[data]
     edge = np.zeros(n + 1, bool)
-    edge[offsets] = True
+    edge[edges] = True
     before = np.empty(n, bool)
     before[:1] = False
     before[1:] = inside[:-1]
@@ -124,8 +154,7 @@ def split_words(data: np.ndarray, offsets: np.ndarray, breaks: np.ndarray = SPAC
     up, down = _power_tables(n)
     total = np.zeros(n + 1, _U)
     np.cumsum((data.astype(_U) + _U(1)) * up[:n], out=total[1:])
-    hashes = mix((total[end] - total[start]) * down[start])
-    return Words(data, offsets, start, end, hashes, np.searchsorted(start, offsets))
+    return start, end, mix((total[end] - total[start]) * down[start])
 
 
 def windows(words: Words, k: int) -> tuple[np.ndarray, np.ndarray]:
