@@ -10,10 +10,14 @@ does so for those who want a row per dialogue.
 Places are running sums in two levels (within a stretch of turns, then over the stretches'
 totals), so a conversation with a large share of all rows is spread over tasks.
 
+What speakers say, and their names, cannot forge marks: between the two characters of an opening
+mark a backslash is put (one more if some are there), so removing one gives the text back.
+
 Turns go by turn number (null first), then speaker and text; repeated rows are repeated turns.
 A null text is empty. A null speaker is a user named "unknown" and no participant; a
 conversation without participants gives no rows. Null conv_ids form one conversation. Columns
-other than conv_id, turn, role and text are not read.
+other than conv_id, turn, role and text are not read. A text of any length is one segment of its
+row, whole. An empty table gives none.
 """
 
 from __future__ import annotations
@@ -32,15 +36,20 @@ def _header(kind: str) -> str:
     return OPEN + kind + MIDDLE
 
 
+def spoken(text: Column) -> Column:
+    """Text without anything that reads as an opening mark."""
+    return F.regexp_replace(text, r"<(\\*)\|", r"<$1\\|")
+
+
 def rotations(turns: DataFrame) -> DataFrame:
     """conv_id, speaker, turn, role, segment, start, mask_start, mask_end; masks null but for the speaker's turns."""
-    base = turns.select("conv_id", "turn", F.col("role").alias("_who"), F.coalesce("text", F.lit("")).alias("_text"))
+    base = turns.select("conv_id", "turn", F.col("role").alias("_who"), spoken(F.coalesce("text", F.lit(""))).alias("_text"))
     base = base.withColumn("_stretch", F.coalesce(F.floor(F.col("turn") / STRETCH), F.lit(-(1 << 62))))
     speakers = base.where(F.col("_who").isNotNull() & (F.col("_who") != SYSTEM)).select(F.col("conv_id").alias("_conv"), F.col("_who").alias("speaker")).distinct()
     rows = base.join(speakers, base["conv_id"].eqNullSafe(speakers["_conv"])).drop("_conv")
     own = F.coalesce(F.col("_who") == F.col("speaker"), F.lit(False))
     role: Column = F.when(own, "assistant").when(F.col("_who") == SYSTEM, SYSTEM).otherwise("user")
-    name = F.when(own | F.coalesce(F.col("_who") == SYSTEM, F.lit(False)), "").otherwise(F.concat(F.coalesce("_who", F.lit(UNKNOWN)), F.lit(": ")))
+    name = F.when(own | F.coalesce(F.col("_who") == SYSTEM, F.lit(False)), "").otherwise(F.concat(spoken(F.coalesce("_who", F.lit(UNKNOWN))), F.lit(": ")))
     rows = rows.withColumn("role", role).withColumn("_head", F.concat(F.lit(OPEN), F.col("role"), F.lit(MIDDLE), name))
     rows = rows.withColumn("segment", F.concat("_head", "_text", F.lit(CLOSE))).withColumn("_long", F.length("segment").cast("long"))
 
@@ -66,14 +75,15 @@ def dialogues(turns: DataFrame) -> DataFrame:
     return parts.select("conv_id", "speaker", F.array_join(F.transform("p", lambda x: x["segment"]), "").alias("text"), masks.alias("masks"))
 
 
+_SPOKEN_SQL = r"regexp_replace({0}, '<(\\*)\|', '<\1\\|', 'g')"
 ROTATIONS_SQL = f"""
-WITH base AS (SELECT conv_id, turn, role AS who, coalesce(text, '') AS txt FROM conversations),
+WITH base AS (SELECT conv_id, turn, role AS who, {_SPOKEN_SQL.format("coalesce(text, '')")} AS txt FROM conversations),
 speakers AS (SELECT DISTINCT conv_id, who AS speaker FROM base WHERE who IS NOT NULL AND who <> '{SYSTEM}'),
 rendered AS (
   SELECT b.conv_id, s.speaker, b.turn, b.who, b.txt,
     CASE WHEN b.who = s.speaker THEN 'assistant' WHEN b.who = '{SYSTEM}' THEN '{SYSTEM}' ELSE 'user' END AS role,
     '{OPEN}' || CASE WHEN b.who = s.speaker THEN 'assistant|>' || chr(10) WHEN b.who = '{SYSTEM}' THEN '{SYSTEM}|>' || chr(10)
-      ELSE 'user|>' || chr(10) || coalesce(b.who, '{UNKNOWN}') || ': ' END AS head
+      ELSE 'user|>' || chr(10) || {_SPOKEN_SQL.format(f"coalesce(b.who, '{UNKNOWN}')")} || ': ' END AS head
   FROM base b JOIN speakers s ON b.conv_id IS NOT DISTINCT FROM s.conv_id),
 placed AS (
   SELECT *, head || txt || '<|end|>' || chr(10) AS segment,
