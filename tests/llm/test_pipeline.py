@@ -20,7 +20,7 @@ def test_stages(spark):
     want = set()
     for r in docs.collect():
         c = rule_counts(r["text"], quality_rules.COVER_LIMITS)
-        over = any(100 * c[f"cover_{n}"] > p * c["word_chars"] for n, p in quality_rules.COVER_LIMITS.items()) or 100 * c["dup_line_chars"] > 30 * c["word_chars"]
+        over = any(100 * c[f"cover_{n}"] > p * c["word_chars"] for n, p in quality_rules.COVER_LIMITS.items()) or 100 * c["dup_line_chars"] > quality_rules.LINE_LIMIT * c["word_chars"]
         if c["n_words"] >= 20 and 100 * c["n_repeat_words"] <= 30 * c["n_words"] and not over:
             want.add(r["doc_id"])
     assert {r["doc_id"] for r in ruled.collect()} == want and ruled.columns == names

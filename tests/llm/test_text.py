@@ -52,3 +52,29 @@ def test_hashes_do_not_depend_on_the_batch():
     alone = [h.tolist() for t in TEXTS for _, d, o in textnp.blocks(pa.array([t], pa.string())) for h in textnp.shingle_sets(textnp.split_words(d, o), 3)]
     together = [h.tolist() for _, d, o in textnp.blocks(pa.array(TEXTS, pa.string())) for h in textnp.shingle_sets(textnp.split_words(d, o), 3)]
     assert alone == together
+
+
+def test_segments_change_nothing(monkeypatch):
+    """Words, owners and hashes of long texts do not depend on where they are cut."""
+    whole = [(w.start.tolist(), w.end.tolist(), w.hash.tolist(), w.first.tolist()) for _, d, o in textnp.blocks(pa.array(TEXTS)) for w in [textnp.split_words(d, o)]]
+    for size in (1, 7, 1000):
+        monkeypatch.setattr(textnp, "SEGMENT", size)
+        assert whole == [(w.start.tolist(), w.end.tolist(), w.hash.tolist(), w.first.tolist()) for _, d, o in textnp.blocks(pa.array(TEXTS)) for w in [textnp.split_words(d, o)]]
+
+
+def test_memory_of_a_very_long_text():
+    """Splitting a text of 24 MB stays within 12 bytes a byte, besides the working space of a segment."""
+    import tracemalloc
+
+    from toptree.llm import quality_rules
+
+    data = pa.array(["some words of a very long text " * 800_000])
+    ((_, raw, offsets),) = textnp.blocks(data)
+    tracemalloc.start()
+    words = textnp.split_words(raw, offsets)
+    assert len(words.hash) == 7 * 800_000 and tracemalloc.get_traced_memory()[1] < 12 * len(raw) + 60 * textnp.SEGMENT
+    tracemalloc.reset_peak()
+    quality_rules.measures(raw, offsets, (5,))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 45 * len(raw) + 60 * textnp.SEGMENT
