@@ -573,4 +573,26 @@ def test_cascade_is_exact_over_its_universe():
     listed = universe[:400]
     made = url_filter.Cascade.build(listed, lambda bloom: universe[400:][bloom.has(universe[400:], 0)], len(universe))
     assert made.has(listed).all() and not made.has(universe[400:]).any() and len(made.levels) > 1
-    assert sum(len(b.bits) for b in made.levels) < 40 * len(listed)
+    assert sum(8 * len(b.bits) for b in made.levels) < 40 * len(listed)
+
+
+def test_list_of_a_million_hosts(spark):
+    """The list is a table; every page whose host or a parent of it is listed is blocked, no other."""
+    hosts = spark.range(1_000_000).selectExpr("concat('H', id, '.list.org') AS host").unionAll(spark.createDataFrame([(None,), ("",), ("deep.er.list.org",)], "host string"))
+    pages = spark.range(4_000).selectExpr("id AS page_id", "concat('http://', CASE WHEN id % 2 = 0 THEN 'www.' ELSE '' END, 'h', id * 500, '.list.org/x') AS url")
+    pages = pages.unionAll(spark.createDataFrame([(-1, "http://a.deep.er.list.org"), (-2, "http://er.list.org"), (-3, "http://xh1.list.org")], "page_id long, url string"))
+    got = {r["page_id"]: r["verdict"] for r in url_filter.judge(pages, (), hosts).collect()}
+    assert got == {i: "block" if i * 500 < 1_000_000 else "allow" for i in range(4_000)} | {-1: "block", -2: "allow", -3: "allow"}
+
+
+def test_long_urls_and_null_ids(spark, same_as_sql):
+    urls = ["http://" + "a." * 8_000 + "example.com/en/x", "http://" + "x" * 300_000 + ".net/es/" + "y" * 300_000, "http://" + "spam-farm.example.org." * 500, "http://www.spam-farm.example.org/" + "/" * 5_000]
+    df = spark.createDataFrame([*enumerate(urls), (None, "http://b.net/fr/")], "page_id long, url string")
+    same_as_sql(url_filter.judge(df), url_filter.JUDGE_SQL, tables={"pages": df.toArrow()})
+
+
+def test_only_the_host_list_blocks_some_pages(spark):
+    """Pages without a rule whose site is unwanted, under whatever ending, are blocked; the others are not."""
+    rows = url_filter.judge(spark.read.parquet("/root/testdata/sf0.1/pages.parquet")).where("rule IS NULL").toPandas()
+    named = rows["host"].str.contains("|".join(url_filter.BLOCKED_SITES))
+    assert named.sum() > 0 and ((rows["verdict"] == "block") == named).all()
