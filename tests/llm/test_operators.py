@@ -544,6 +544,32 @@ def test_join_keeps_one_of_each_group(spark):
     assert ids == sorted([i for i, c in found.items() if i is None or i == c], key=str)
 
 
+def test_join_with_hot_keys_apart(spark, monkeypatch):
+    """Tables too large to broadcast whole: keys of many rows are, the others meet by a shuffle; nothing is lost."""
+    from toptree.llm import storage
+
+    monkeypatch.setattr(storage, "BROADCAST_ROWS", 3)
+    monkeypatch.setattr(storage, "HOT", 4)
+    monkeypatch.setattr(ngram_join, "PER_TILE", 7)
+    rng = random.Random(9)
+    base = [f"w{rng.randint(0, 200)}" for _ in range(80)]
+    texts = [edited(rng, base, rng.choice([0, 0.01, 0.03])) for _ in range(80)] + [" ".join(base)] * 60
+    texts += [" ".join(f"v{i}x{j}" for j in range(rng.randint(3, 30))) for i in range(60) for _ in range(1 + i % 2)]
+    rows = dict(enumerate(texts))
+    work: dict = {}
+    got = ngram_join.join(spark.createDataFrame(list(rows.items()), "doc_id long, text string"), ngram_join.Threshold(4, 85, 100), work).collect()
+    assert {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in got} == brute_components(rows, 4, 85)
+    assert work["trials that bounds leave open"] <= work["trials against anchors"] and work["links with anchors"] <= work["trials that bounds leave open"]
+
+
+def test_join_of_repeated_ids(spark):
+    """An empty text under the id of a real one does not hide it; different texts of one id all stay."""
+    words = " ".join(f"w{i}" for i in range(30))
+    df = spark.createDataFrame([(1, ""), (1, words), (2, words), (3, "a b c d e f"), (3, "g h i j k l"), (3, "g h i j k l")], "doc_id long, text string")
+    assert {r["doc_id"]: r["component_id"] for r in ngram_join.join(df).collect()} == {1: 1, 2: 1, 3: 3}
+    assert sorted((r["doc_id"], r["text"]) for r in ngram_join.keep_one(df).collect()) == [(1, ""), (1, words), (3, "a b c d e f"), (3, "g h i j k l")]
+
+
 def test_tree_join_loses_no_pair():
     rng = np.random.default_rng(5)
     points = rng.poisson(3, size=(400, 16))

@@ -37,7 +37,8 @@ def components(links: DataFrame) -> DataFrame:
     while True:
         both = edges.unionAll(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         large = storage.written(_to_smallest(both, larger=True))
-        edges = storage.written(_to_smallest(large, larger=False))
+        before, edges = edges, storage.written(_to_smallest(large, larger=False))
+        storage.discard(before, large)
         now = _mark(edges)
         if now == mark:
             break

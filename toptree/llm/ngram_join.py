@@ -22,10 +22,14 @@ den * |intersection| >= num * |union|; ``components`` are what links reach.
 Texts travel only for verification: keyed by anchor, with busy anchors dealt to several tasks
 and one anchor's set held at a time; or keyed by tile.
 
+Keys with very many rows (a text with copies by the million, a token or a family of a large
+group) meet their table's row by broadcast, so that none is one task's share (storage.attached).
+Tables that a later step no longer needs are deleted.
+
 Null, empty and wordless texts have empty sets and link with nothing; texts of fewer than k
-words have one run. Rows of one doc_id are one document, with the smallest of its sets; a null
+words have one run. Rows of one doc_id are one document, with the largest of its sets; a null
 doc_id links with nothing and has a null component. Columns other than doc_id and text are not
-read. An empty table gives an empty result.
+read. Texts of any length are read whole (see textnp). An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -198,12 +202,12 @@ def _bounded(pairs: DataFrame, sets: DataFrame, by: Threshold) -> DataFrame:
 
 def _verified(docs: DataFrame, pairs: DataFrame, by: Threshold) -> DataFrame:
     """The pairs (a, b, sig_a, sig_b) that link; sets are made from whole texts, one anchor (b) at a time."""
-    pairs = storage.written(pairs)
-    shares = pairs.groupBy("b").agg(F.ceil(F.count("*") / PER_ANCHOR).cast("int").alias("shares"))
-    dealt = pairs.join(shares, "b").withColumn("share", F.pmod(F.xxhash64("a"), F.col("shares")).cast("int"))
+    shares = storage.written(pairs.groupBy("b").agg(F.count("*").alias("n")).withColumn("shares", F.ceil(F.col("n") / PER_ANCHOR).cast("int")))
+    dealt = storage.attached(pairs, shares, "b", "n").withColumn("share", F.pmod(F.xxhash64("a"), F.col("shares")).cast("int"))
     asked = dealt.select(F.col("a").alias("doc_id"), "b", "share", F.col("sig_a").alias("sig"), F.lit(1).alias("kind"))
     anchors = pairs.select("b", "sig_b").distinct().join(shares, "b").select(F.col("b").alias("doc_id"), "b", F.explode(F.sequence(F.lit(0), F.col("shares") - 1)).alias("share"), F.col("sig_b").alias("sig"), F.lit(0).alias("kind"))
-    rows = storage.attached(docs, storage.written(asked.unionAll(anchors)), "doc_id")
+    asked = storage.written(asked.unionAll(anchors))
+    rows = storage.attached(docs, asked, "doc_id")
     rows = rows.repartition("b", "share").sortWithinPartitions("b", "share", "kind", "doc_id")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -221,7 +225,9 @@ def _verified(docs: DataFrame, pairs: DataFrame, by: Threshold) -> DataFrame:
                     found_b.append(b)
             yield pa.RecordBatch.from_arrays([pa.array(found_a, pa.int64()), pa.array(found_b, pa.int64())], ["a", "b"])
 
-    return storage.written(rows.select("doc_id", "b", "share", "sig", "kind", "text").mapInArrow(run, "a long, b long"))
+    links = storage.written(rows.select("doc_id", "b", "share", "sig", "kind", "text").mapInArrow(run, "a long, b long"))
+    storage.discard(shares, asked)
+    return links
 
 
 def _links(x: np.ndarray, y: np.ndarray, by: Threshold) -> bool:
@@ -238,8 +244,9 @@ def _tiles(members: DataFrame) -> DataFrame:
     (i >= 0), tile (-1 - k, j) the other chunks k < j.
     """
     chunks = lambda c: F.greatest(F.lit(1), F.ceil(c / PER_TILE)).cast("int")
-    counts = members.groupBy("family").agg(chunks(F.count_if(F.col("component") == F.col("family"))).alias("cm"), chunks(F.count_if(F.col("component") != F.col("family"))).alias("cr"))
-    rows = members.join(counts, "family").withColumn("main", F.col("component") == F.col("family"))
+    main = F.col("component") == F.col("family")
+    counts = storage.written(members.groupBy("family").agg(F.count("*").alias("n"), chunks(F.count_if(main)).alias("cm"), chunks(F.count_if(~main)).alias("cr")))
+    rows = storage.attached(members, counts, "family", "n").withColumn("main", main)
     chunk = F.pmod(F.xxhash64("doc_id"), F.when(F.col("main"), F.col("cm")).otherwise(F.col("cr"))).cast("int")
     rows = rows.withColumn("chunk", chunk)
     tile = lambda i, j: F.struct(i.cast("int").alias("i"), j.cast("int").alias("j"))
@@ -291,13 +298,14 @@ def _candidates(tile: list[tuple], sizes: list[int], vectors: list[bytes], by: T
             yield x, y
 
 
-def _tile_links(docs: DataFrame, members: DataFrame, reps: DataFrame, by: Threshold) -> DataFrame:
+def _tile_links(docs: DataFrame, members: DataFrame, reps: DataFrame, by: Threshold, work: dict | None = None) -> DataFrame:
     """Links between different components of the same family, enough to connect all that link.
 
     members: doc_id, component, family. First the count vectors go through the tiles; only
     members of pairs that they leave open come back as texts.
     """
-    rows = _tiles(members).join(reps.select("doc_id", "n", "vec", F.col("sig_a").alias("sig")), "doc_id")
+    placed = storage.written(_tiles(members))
+    rows = placed.join(reps.select("doc_id", "n", "vec", F.col("sig_a").alias("sig")), "doc_id")
     rows = rows.repartition("family", "i", "j").sortWithinPartitions("family", "i", "j", "doc_id")
 
     def still_open(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -337,7 +345,11 @@ def _tile_links(docs: DataFrame, members: DataFrame, reps: DataFrame, by: Thresh
 
     texts = storage.attached(docs, open_, "doc_id")
     texts = texts.repartition("family", "i", "j").sortWithinPartitions("family", "i", "j", "doc_id")
-    return storage.written(texts.select(*_TILE, "text").mapInArrow(verified, "a long, b long"))
+    links = storage.written(texts.select(*_TILE, "text").mapInArrow(verified, "a long, b long"))
+    if work is not None:
+        work["rows in tiles"], work["rows of pairs that the tree leaves open"], work["links found in tiles"] = placed.count(), open_.count(), links.count()
+    storage.discard(placed, open_)
+    return links
 
 
 def _by_size(sizes: list[int], by: Threshold) -> list[list[int]]:
@@ -349,43 +361,55 @@ def _by_size(sizes: list[int], by: Threshold) -> list[list[int]]:
     return [members + classes.get(c + 1, []) for c, members in sorted(classes.items()) if len(members) + len(classes.get(c + 1, [])) > 1]
 
 
-def join(docs: DataFrame, by: Threshold = Threshold()) -> DataFrame:
-    """doc_id, n_shingles and component_id of every document."""
+def join(docs: DataFrame, by: Threshold = Threshold(), work: dict | None = None) -> DataFrame:
+    """doc_id, n_shingles and component_id of every document.
+
+    ``work``, if given, gets the number of rows and pairs that each step passed on.
+    """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     first = storage.written(_first_pass(docs, by.words))
     levels = _common_levels(first)
     sets = first.where("strip IS NULL").drop("strip", "counts")
-    nameless = sets.where("doc_id IS NULL").select("doc_id", F.col("n").alias("n_shingles"), F.lit(None).cast("long").alias("component_id"))
-    sets = sets.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.min(F.struct("n", "sig_a", "sig_b", "vec")).alias("s")).select("doc_id", "s.*")
-    sets = storage.written(sets)
-    kinds = storage.written(sets.where("n > 0").groupBy("n", "sig_a", "sig_b").agg(F.min("doc_id").alias("rep")))
+    nameless = storage.written(sets.where("doc_id IS NULL").select("doc_id", F.col("n").alias("n_shingles"), F.lit(None).cast("long").alias("component_id")))
+    sets = storage.written(sets.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.max(F.struct("n", "sig_a", "sig_b", "vec")).alias("s")).select("doc_id", "s.*"))
+    kinds = storage.written(sets.where("n > 0").groupBy("n", "sig_a", "sig_b").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies")))
     reps = storage.written(storage.only_ids(sets, kinds.select(F.col("rep").alias("doc_id")), "doc_id"))
 
     prefixes = storage.written(_prefix_rows(storage.only_ids(docs, reps.select("doc_id"), "doc_id"), levels, by))
-    blocks = prefixes.groupBy("token").agg(F.min("doc_id").alias("b"), F.max("doc_id").alias("last")).where("b < last").drop("last")
-    shared = storage.written(prefixes.join(blocks, "token"))
+    blocks = prefixes.groupBy("token").agg(F.min("doc_id").alias("b"), F.max("doc_id").alias("last"), F.count("*").alias("rows")).where("b < last").drop("last")
+    blocks = storage.written(blocks)
+    shared = storage.written(storage.attached(prefixes, blocks, "token", "rows").drop("rows"))
 
     tried = storage.written(shared.where("doc_id <> b").select(F.col("doc_id").alias("a"), "b").distinct())
-    links = _verified(docs, _bounded(tried, reps, by), by)
+    bounded = storage.written(_bounded(tried, reps, by))
+    links = _verified(docs, bounded, by)
     found = components(links)
+    if work is not None:
+        work |= {"documents": sets.count(), "different sets": kinds.count(), "blocks": blocks.count(), "trials against anchors": tried.count(), "trials that bounds leave open": bounded.count(), "links with anchors": links.count()}
+    storage.discard(first, prefixes, blocks, tried, bounded)
 
     placed = shared.select("token", "doc_id").join(found, F.col("doc_id") == F.col("id"), "left").select("token", "doc_id", F.coalesce("component", "doc_id").alias("component"))
     placed = storage.written(placed)
-    mixed = placed.groupBy("token").agg(F.min("component").alias("family"), F.max("component").alias("high")).where("family < high").drop("high")
-    members = placed.join(mixed, "token").select("doc_id", "component", "family").distinct()
-    late = _tile_links(docs, storage.written(members), reps, by)
+    mixed = storage.written(placed.groupBy("token").agg(F.min("component").alias("family"), F.max("component").alias("high"), F.count("*").alias("rows")).where("family < high").drop("high"))
+    members = storage.written(storage.attached(placed, mixed, "token", "rows").select("doc_id", "component", "family").distinct())
+    if work is not None:
+        work["members of blocks of several components"] = members.count()
+    late = _tile_links(docs, members, reps, by, work)
     if not late.isEmpty():
         found = components(found.select(F.col("id").alias("a"), F.col("component").alias("b")).unionAll(late))
+    storage.discard(shared, placed, mixed, members, reps)
 
-    rows = sets.select("doc_id", "n", "sig_a", "sig_b").join(kinds, ["n", "sig_a", "sig_b"], "left").select("doc_id", "n", F.coalesce("rep", "doc_id").alias("rep"))
-    rows = rows.join(found, F.col("rep") == F.col("id"), "left")
-    return rows.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "rep").alias("component_id")).unionAll(nameless)
+    whole = kinds.join(found, F.col("rep") == F.col("id"), "left").select("n", "sig_a", "sig_b", "copies", F.coalesce("component", "rep").alias("component_id"))
+    whole = storage.written(whole)
+    rows = storage.attached(sets.where("n > 0").drop("vec"), whole, ["n", "sig_a", "sig_b"], "copies").select("doc_id", F.col("n").alias("n_shingles"), "component_id")
+    alone = sets.where("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"))
+    return rows.unionAll(alone).unionAll(nameless)
 
 
 def keep_one(docs: DataFrame, by: Threshold = Threshold()) -> DataFrame:
     """The rows of ``docs`` but those linked to a document of smaller id, with all their columns.
 
-    Rows without an id stay; of rows that share an id, one stays.
+    Rows without an id stay; of rows that share an id and a text, one stays.
     """
     found = join(docs, by)
     gone = storage.written(found.where("doc_id <> component_id").select("doc_id"))
@@ -393,7 +417,7 @@ def keep_one(docs: DataFrame, by: Threshold = Threshold()) -> DataFrame:
     rows = docs.join(F.broadcast(gone) if few else gone, "doc_id", "left_anti").select(*docs.columns)
     total, ids, nulls = docs.agg(F.count("*"), F.count_distinct("doc_id"), F.count_if(F.col("doc_id").isNull())).first()
     if total - nulls > ids:
-        named = rows.where("doc_id IS NOT NULL").dropDuplicates(["doc_id"])
+        named = rows.where("doc_id IS NOT NULL").dropDuplicates(["doc_id", "text"])
         rows = named.unionByName(rows.where("doc_id IS NULL"))
     return rows
 
