@@ -16,9 +16,10 @@ one large document, not by the square root of their number.
 
 Everything is DataFrame code. Source totals, classes and cells of draws are pre-aggregated
 before the shuffle, so a source with most of the rows is a few rows per task; the cut of a
-class is found by counts over CELLS cells of draws and a look into the one cell that holds it.
+class is found by counts over CELLS cells of draws, then over CELLS parts of the cell that holds
+it, then by a look into that part.
 Tables of sources and classes are broadcast while they are small, so that texts are not shuffled;
-beyond that, classes of many rows are still broadcast and the others joined by a shuffle. Orders
+beyond that they are joined by a shuffle that deals classes of many rows to several tasks. Orders
 over sources are scanned in ranges. Null texts have size 0; sources of size 0 have target 0.
 Repeated rows draw the same number. Columns other than doc_id, source and text are not read. An
 empty table gives an empty result.
@@ -36,8 +37,8 @@ WORD = r"[^\x20\x09-\x0D]+"
 WEIGHTS = (1, 2, 3)
 MOST = 3
 SEED = "mix-1"
-#: Cells of draws in which the cut of a class is looked for.
-CELLS = 4096
+#: Cells of draws in which the cut of a class is looked for: so many, and as many in each.
+CELLS = 64
 
 
 def n_words(text: Column) -> Column:
@@ -91,7 +92,7 @@ def strata(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOS
     draw is at most _mix_cut.
     """
     rows = sizes.select(_key(F.col("source")).alias("_mix_key"), F.expr(size_class("size")).cast("int").alias("_mix_class"), draw(F.col("doc_id"), F.col("size"), seed).alias("draw"))
-    rows = rows.withColumn("cell", F.floor(F.col("draw") * CELLS).cast("int"))
+    rows = rows.withColumn("cell", F.floor(F.col("draw") * CELLS * CELLS).cast("int"))
     stratum = ["_mix_key", "_mix_class"]
     cells = storage.written(rows.groupBy(*stratum, "cell").agg(F.count("*").alias("n")))
     table = targets(sizes, weights, most).select(_key(F.col("source")).alias("_mix_key"), F.col("source_size").alias("_mix_size"), F.col("target").alias("_mix_target"))
@@ -105,11 +106,19 @@ def strata(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOS
     table = storage.written(table.withColumn("extra", extra(F.col("upto")) - extra(F.col("upto") - F.col("_n"))).drop("upto", "start", "part"))
 
     few = storage.small(table)
-    wanted = table.where("extra > 0 AND extra < _n").select(*stratum, "extra")
-    inside = Window.partitionBy(*stratum).orderBy("cell").rowsBetween(Window.unboundedPreceding, 0)  # CELLS rows at most
-    counted = cells.join(F.broadcast(wanted) if few else wanted, stratum).withColumn("upto", F.sum("n").over(inside))
-    holding = counted.where("upto >= extra AND upto - n < extra").select(*stratum, "cell", (F.col("extra") - (F.col("upto") - F.col("n"))).alias("place"))
-    near = rows.join(F.broadcast(holding) if few else holding, [*stratum, "cell"])
+
+    def holding(counts: DataFrame, wanted: DataFrame, by: list[str], cell: str) -> DataFrame:
+        """Per group the cell that holds its ``place``-th smallest draw, and the place in that cell; CELLS rows a group."""
+        inside = Window.partitionBy(*by).orderBy(cell).rowsBetween(Window.unboundedPreceding, 0)
+        counted = counts.join(F.broadcast(wanted) if few else wanted, by).withColumn("upto", F.sum("n").over(inside))
+        counted = counted.where("upto >= place AND upto - n < place")
+        return counted.select(*by, cell, (F.col("place") - (F.col("upto") - F.col("n"))).alias("place"))
+
+    wanted = table.where("extra > 0 AND extra < _n").select(*stratum, F.col("extra").alias("place"))
+    cells = cells.withColumn("coarse", F.floor(F.col("cell") / CELLS).cast("int"))
+    coarse = holding(cells.groupBy(*stratum, "coarse").agg(F.sum("n").alias("n")), wanted, stratum, "coarse")
+    holding_ = holding(cells, coarse, [*stratum, "coarse"], "cell").drop("coarse")
+    near = rows.join(F.broadcast(holding_) if few else holding_, [*stratum, "cell"])
     nth = F.row_number().over(Window.partitionBy(*stratum).orderBy("draw"))  # the rows of one cell
     cuts = near.withColumn("nth", nth).where("nth = place").select(*stratum, "draw")
     found = F.when(F.col("extra") == 0, -1.0).when(F.col("extra") == F.col("_n"), 2.0).otherwise(F.col("draw"))

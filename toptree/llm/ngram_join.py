@@ -23,7 +23,7 @@ Texts travel only for verification: keyed by anchor, with busy anchors dealt to
 and one anchor's set held at a time; or keyed by tile.
 
 Keys with very many rows (a text with copies by the million, a token or a family of a large
-group) meet their table's row by broadcast, so that none is one task's share (storage.attached).
+group) are dealt to several tasks where they meet their table's row (storage.attached).
 Tables that a later step no longer needs are deleted.
 
 Null, empty and wordless texts have empty sets and link with nothing; texts of fewer than k
@@ -57,7 +57,7 @@ COUNTERS, STRIP = 1 << 20, 1 << 14
 #: A token is common when its counter is over so many times the mean counter (and 32).
 COMMON = 4
 #: Members tried against one anchor in one task, and members of a family on each side of a tile.
-PER_ANCHOR, PER_TILE = 512, 1024
+PER_ANCHOR, PER_TILE = 512, 256
 
 _U = np.uint64
 
@@ -378,7 +378,7 @@ def join(docs: DataFrame, by: Threshold = Threshold(), work: dict | None = None)
     prefixes = storage.written(_prefix_rows(storage.only_ids(docs, reps.select("doc_id"), "doc_id"), levels, by))
     blocks = prefixes.groupBy("token").agg(F.min("doc_id").alias("b"), F.max("doc_id").alias("last"), F.count("*").alias("rows")).where("b < last").drop("last")
     blocks = storage.written(blocks)
-    shared = storage.written(storage.attached(prefixes, blocks, "token", "rows").drop("rows"))
+    shared = storage.written(storage.attached(prefixes, blocks, "token", "rows", whole=False).drop("rows"))
 
     tried = storage.written(shared.where("doc_id <> b").select(F.col("doc_id").alias("a"), "b").distinct())
     bounded = storage.written(_bounded(tried, reps, by))
@@ -391,7 +391,7 @@ def join(docs: DataFrame, by: Threshold = Threshold(), work: dict | None = None)
     placed = shared.select("token", "doc_id").join(found, F.col("doc_id") == F.col("id"), "left").select("token", "doc_id", F.coalesce("component", "doc_id").alias("component"))
     placed = storage.written(placed)
     mixed = storage.written(placed.groupBy("token").agg(F.min("component").alias("family"), F.max("component").alias("high"), F.count("*").alias("rows")).where("family < high").drop("high"))
-    members = storage.written(storage.attached(placed, mixed, "token", "rows").select("doc_id", "component", "family").distinct())
+    members = storage.written(storage.attached(placed, mixed, "token", "rows", whole=False).select("doc_id", "component", "family").distinct())
     if work is not None:
         work["members of blocks of several components"] = members.count()
     late = _tile_links(docs, members, reps, by, work)

@@ -43,28 +43,33 @@ def small(table: DataFrame) -> bool:
     return table.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
 
 
-#: Rows of one key from which on its row of a table is broadcast, whatever the table's size.
+#: Rows of one key from which on its rows are dealt to several tasks.
 HOT = 1_000
 
 
-def attached(rows: DataFrame, table: DataFrame, key: str | list[str], count: str | None = None) -> DataFrame:
+def attached(rows: DataFrame, table: DataFrame, key: str | list[str], count: str | None = None, whole: bool = True) -> DataFrame:
     """``rows`` joined with ``table`` (an inner join, one row a key in the table).
 
-    The table is broadcast while it is small. Beyond that, with ``count`` naming the table's
-    column of how many rows each key has, keys of very many rows (HOT at least, and a ten
-    thousandth of all, so there are ten thousand at most) are still broadcast, so that none of
-    them is one task's share; the others meet by a shuffle.
+    The table is broadcast while it is small (unless not ``whole``). Otherwise, with ``count``
+    naming the table's column of how many rows each key has, keys of very many rows (HOT, or a ten
+    thousandth of all, so there are ten thousand of them at most) are dealt to as many tasks as
+    they are times over that; their row of the table is copied to each. No key is one task's
+    main share.
     """
-    if small(table):
+    if whole and small(table):
         return rows.join(F.broadcast(table), key)
     if count is None:
         return rows.join(table, key)
-    total = table.agg(F.sum(count)).first()[0] or 0
-    line = max(HOT, total // 10_000)
-    hot = table.where(F.col(count) > line)
-    names = [key] if isinstance(key, str) else key
-    rest = rows.join(F.broadcast(hot.select(*names)), key, "left_anti").join(table.where(F.col(count) <= line), key)
-    return rows.join(F.broadcast(hot), key).unionByName(rest)
+    names = [key] if isinstance(key, str) else list(key)
+    line = max(HOT, (table.agg(F.sum(count)).first()[0] or 0) // 10_000)
+    hot = table.where(F.col(count) > line).select(*names, F.ceil(F.col(count) / line).cast("int").alias("_shares"))
+    if hot.isEmpty():
+        return rows.join(table, key)
+    others = [F.col(f"`{c}`") for c in rows.columns if c not in names]
+    dealt = rows.join(F.broadcast(hot), names, "left").withColumn("_share", F.pmod(F.xxhash64(*others), F.coalesce("_shares", F.lit(1))).cast("int")).drop("_shares")
+    shares = F.when(F.col(count) > line, F.ceil(F.col(count) / line).cast("int")).otherwise(F.lit(1))
+    copies = table.withColumn("_share", F.explode(F.sequence(F.lit(0), shares - 1)))
+    return dealt.join(copies, [*names, "_share"]).drop("_share")
 
 
 def only_ids(rows: DataFrame, ids: DataFrame, key: str) -> DataFrame:
