@@ -26,12 +26,12 @@ def test_strategies_agree(spark, strategy):
     exact(join.topo_join(r, s, ["k"], strategy=strategy), r, s, ["k"])
 
 
-@pytest.mark.parametrize("options", [{"boundary_mode": "endpoint"}, {"routing": "staged"}, {"grouping": "printed"}, {"fractions": "proportional"}, {"slack": 2}])
+@pytest.mark.parametrize("options", [{"boundary_mode": "endpoint"}, {"routing": "staged"}, {"grouping": "printed"}, {"fractions": "proportional"}, {"slack": 2}, {"spray": "drawn"}])
 def test_variants_agree(spark, options):
     r, s = W.w4(spark, SF)
     meter = cost.CostMeter(r.topo)
     exact(join.topo_join(r, s, ["k"], strategy="general", meter=meter, **options), r, s, ["k"])
-    assert meter.rounds() == (3 if options.get("routing") == "staged" else 2)
+    assert meter.rounds() == (5 if options.get("routing") == "staged" else 3 if options.get("spray") == "drawn" else 2)
 
 
 @pytest.mark.parametrize("name", ["hash_join", "weighted_hash_join", "global_sort_join", "broadcast_join", "gather_join"])

@@ -1,8 +1,12 @@
 """The sort step: R replicated once per block, both relations range-partitioned inside blocks.
 
-Ranges are cut on (key, row hash) at the shares that nodes hold, so a heavy key is spread over
-nodes instead of landing on one; keys that do spread are the boundary keys, left to the
-boundary step. Everything else joins where it is.
+Ranges are cut on (key, row hash) at the shares that nodes hold. Keys that come to lie on two
+nodes are the boundary keys, left to the boundary step; so are keys that would fill more than
+HEAVY of the physical partitions of their node, however equal their rows. Everything else joins
+where it is, and no key is a partition's main share.
+
+Cut points and candidates for heavy keys come from a sample of rows (not of distinct rows), whose
+size depends on the number of nodes alone; both are counted exactly before they are used.
 """
 
 from __future__ import annotations
@@ -20,8 +24,11 @@ from toptree.plans.anatomy import TreeAnatomy
 from toptree.plans.cost import CostMeter, as_sends
 from toptree.plans.grouping import Block, group_leaves
 
-#: Sampled rows per node when choosing splitters.
+#: Most sampled rows per node when choosing splitters; three quarters of them are asked for.
 PER_NODE = 200
+#: A key is heavy beyond so many average partitions and so many rows.
+HEAVY, HEAVY_ROWS = 2, 256
+_SEED = 17
 
 
 @dataclass(frozen=True)
@@ -51,39 +58,61 @@ def _lookup(column: Column, table: Mapping[str, int]) -> Column:
     return F.element_at(F.create_map(*pairs), column)
 
 
+def marked(r: PlacedFrame) -> DataFrame:
+    return r.df.withColumnRenamed(NODE, "_from").withColumn("_tie", tie(r.df))
+
+
 def spray(r: PlacedFrame, plan: BlockPlan) -> DataFrame:
-    """R once per block. (Which leaf of the block a copy visits first is the sort's choice: the
-    range within the block decides, so copies go straight to where they are sorted to.)"""
-    blocks = F.explode(F.array(*map(F.lit, range(len(plan.nodes)))))
-    return r.df.withColumnRenamed(NODE, "_from").withColumn("_tie", tie(r.df)).withColumn("_block", blocks)
-
-
-def drawn_leaf(rows: DataFrame, plan: BlockPlan) -> Column:
-    """The leaf of its block that a sprayed copy is drawn to, in proportion to the rows leaves hold."""
-    out = None
-    for i, nodes in enumerate(plan.nodes):
-        weights = [max(plan.weights.get(v, 0), 0) for v in nodes]
-        weights = weights if sum(weights) else [1] * len(nodes)
-        at = node_expr(F.xxhash64("_tie", "_block"), weights, nodes)
-        out = F.when(F.col("_block") == i, at) if out is None else out.when(F.col("_block") == i, at)
-    return out
+    """R once per block. Copies go straight to where they are sorted to; the leaf of the block that
+    a copy is drawn to first only enters the meter (see ``metered_sort``)."""
+    return marked(r).withColumn("_block", F.explode(F.array(*map(F.lit, range(len(plan.nodes))))))
 
 
-def cut_points(rows: DataFrame, on: Sequence[str], plan: BlockPlan, total: int | None = None) -> list[list[tuple]]:
-    """Per block, the (key, hash) where each node's share of the sorted rows ends."""
+def drawn_leaf(plan: BlockPlan, block: int) -> Column:
+    """The leaf of a block that a sprayed copy is drawn to, in proportion to the rows leaves hold."""
+    nodes = plan.nodes[block]
+    weights = [max(plan.weights.get(v, 0), 0) for v in nodes]
+    return node_expr(F.xxhash64("_tie", F.lit(block)), weights if sum(weights) else [1] * len(nodes), nodes)
+
+
+@dataclass(frozen=True)
+class Sample:
+    """Sampled (key..., hash) of each block in order, and the keys that may be heavy."""
+
+    rows: list[list[tuple]]
+    heavy: list[tuple]
+
+
+def sample_rows(r: DataFrame, s: DataFrame, on: Sequence[str], plan: BlockPlan, total: int) -> Sample:
+    """About 3/4 PER_NODE rows per node, whatever the table and however often its rows repeat."""
     by = [*on, "_tie"]
-    n = rows.count() if total is None else total
     p = sum(map(len, plan.nodes))
-    step = max(1, n // (PER_NODE * p))
-    drawn = rows.select("_block", *by)
-    if step > 1:
-        drawn = drawn.where(F.pmod(F.xxhash64("_tie", F.lit(3)), F.lit(step)) == 0)
-    sample: dict[int, list[tuple]] = {}
-    for row in drawn.collect():  # about PER_NODE rows per node, whatever the table
-        sample.setdefault(row[0], []).append(tuple(row)[1:])
+    part = min(1.0, 0.75 * PER_NODE * p / max(1, total))
+    drawn = r.select(*by, F.lit(-1).alias("_block")).unionAll(s.select(*by, "_block"))
+    if part < 1:
+        drawn = drawn.sample(False, part, _SEED)
+    found: list[list[tuple]] = [[] for _ in plan.nodes]
+    counts: dict[tuple, int] = {}
+    for row in drawn.collect():
+        *values, block = row
+        for i in range(len(plan.nodes)) if block < 0 else (block,):
+            found[i].append(tuple(values))
+            counts[i, *values[:-1]] = counts.get((i, *values[:-1]), 0) + 1
+    # half of what a heavy key shows on average
+    least = max(3, part * min(max(HEAVY_ROWS, HEAVY * total / _partitions(r, plan)), total / p) / 2)
+    return Sample([sorted(x) for x in found], sorted({k[1:] for k, n in counts.items() if n >= least}))
+
+
+def _partitions(r: DataFrame, plan: BlockPlan) -> int:
+    """Physical partitions of the sorted rows, a whole number per node."""
+    nodes = sum(map(len, plan.nodes))
+    return nodes * max(1, -(-int(r.sparkSession.conf.get("spark.sql.shuffle.partitions")) // nodes))
+
+
+def cut_points(sample: Sample, plan: BlockPlan) -> list[list[tuple]]:
+    """Per block, the (key, hash) where each node's share of the sorted rows ends."""
     out = []
-    for i, nodes in enumerate(plan.nodes):
-        have = sorted(sample.get(i, []))
+    for have, nodes in zip(sample.rows, plan.nodes, strict=True):
         total = sum(plan.weights.get(v, 0) for v in nodes)
         cuts, upto = [], 0
         for v in nodes[:-1]:
@@ -107,11 +136,11 @@ def _edges(cuts: list[list[tuple]], plan: BlockPlan, width: int) -> list[tuple]:
     return out[1:]
 
 
-def _rank(on: Sequence[str], cuts: list[list[tuple]], plan: BlockPlan, schema) -> Column:
+def _rank(on: Sequence[str], cuts: list[list[tuple]], plan: BlockPlan, schema, block: Column) -> Column:
     """The row's node as its place in the plan: how many later nodes have started before it."""
-    names = ["_block", *on, "_tie"]
-    mine = F.struct(*(F.col(c).alias(f"k{i}") for i, c in enumerate(names)))
-    kinds = [T.IntegerType(), *(schema[c].dataType for c in names[1:])]
+    names = [*on, "_tie"]
+    mine = F.struct(block.alias("k0"), *(F.col(c).alias(f"k{i + 1}") for i, c in enumerate(names)))
+    kinds = [T.IntegerType(), *(schema[c].dataType for c in names)]
     edges = [F.struct(*(F.lit(x).cast(kind).alias(f"k{j}") for j, (x, kind) in enumerate(zip(edge, kinds, strict=True)))) for edge in _edges(cuts, plan, len(on) + 1)]
     if len(edges) > FANOUT:
         return F.size(F.filter(F.array(*edges), lambda e: mine >= e))
@@ -121,46 +150,66 @@ def _rank(on: Sequence[str], cuts: list[list[tuple]], plan: BlockPlan, schema) -
     return out
 
 
+def _name(plan: BlockPlan, rank: Column) -> Column:
+    return F.get(F.array(*(F.lit(v) for nodes in plan.nodes for v in nodes)), rank)
+
+
 def node_names(plan: BlockPlan) -> Column:
-    return F.get(F.array(*(F.lit(v) for nodes in plan.nodes for v in nodes)), F.col("_rank"))
+    return _name(plan, F.col("_rank"))
 
 
-def weighted_range_sort(rows: DataFrame, on: Sequence[str], plan: BlockPlan, cuts: list[list[tuple]] | None = None) -> DataFrame:
+def weighted_range_sort(rows: DataFrame, on: Sequence[str], plan: BlockPlan, cuts: list[list[tuple]]) -> DataFrame:
     """Rows (with _block and _tie) with ``_rank``, the node by their place in the block's (key, hash) order."""
-    cuts = cuts if cuts is not None else cut_points(rows, on, plan)
-    return rows.withColumn("_rank", _rank(on, cuts, plan, rows.schema))
+    return rows.withColumn("_rank", _rank(on, cuts, plan, rows.schema, F.col("_block")))
 
 
-def boundary_keys(rows: DataFrame, on: Sequence[str], mode: str = "spanning", cuts: list[list[tuple]] | None = None) -> DataFrame:
-    """Keys on two nodes or more of one block (``spanning``), or all first and last keys of nodes (``endpoint``).
+KeySizes = dict[tuple, dict[str, tuple[int, int]]]
 
-    With the cut points known, only their keys can span: the count runs over those alone.
-    """
-    keys = F.struct(*on)
-    if mode == "endpoint":
-        ends = rows.groupBy("_block", "_rank").agg(F.min(keys).alias("lo"), F.max(keys).alias("hi"))
-        return ends.select(F.explode(F.array("lo", "hi")).alias("k")).select("k.*").distinct()
-    if mode != "spanning":
-        raise ValueError(f"mode must be spanning or endpoint, not {mode}")
-    if cuts is not None:
-        candidates = sorted({c[:-1] for block in cuts for c in block if c is not None})
-        if not candidates:
-            return rows.select(*on).limit(0)
-        table = rows.sparkSession.createDataFrame(candidates, rows.select(*on).schema)
-        rows = rows.join(F.broadcast(table), list(on), "left_semi")
-    return rows.groupBy("_block", *on).agg(F.count_distinct("_rank").alias("_n")).where("_n > 1").select(*on).distinct()
 
+def boundary_keys(left: DataFrame, right: DataFrame, on: Sequence[str], plan: BlockPlan, candidates: list[tuple], limit: float, every: bool = False) -> KeySizes:
+    """Of candidate keys, those on two nodes or more of one block, or with more than ``limit`` rows in
+    one (``every``: all of them), with the rows of both sides at each holder.
 
-def local_join(r: DataFrame, s: DataFrame, on: Sequence[str], keys: DataFrame, plan: BlockPlan) -> DataFrame:
+    One broadcast semi-join and one partial aggregate; the result has a few rows per key and node.
+    """
+    if not candidates:
+        return {}
+    few = F.broadcast(left.sparkSession.createDataFrame(candidates, left.select(*on).schema))
+    sides = [x.join(few, list(on), "left_semi").select(*on, "_block", "_rank", "_from", F.lit(i).alias("side")) for i, x in enumerate((left, right))]
+    rows = sides[0].unionAll(sides[1]).groupBy(*on, "_block", "_rank", "_from", "side").agg(F.count("*").alias("n")).collect()
+    ranks: dict[tuple, set] = {}
+    weight: dict[tuple, int] = {}
+    sizes: KeySizes = {}
+    for x in rows:
+        key = tuple(x[c] for c in on)
+        at = sizes.setdefault(key, {})
+        ranks.setdefault((key, x["_block"]), set()).add(x["_rank"])
+        weight[key, x["_block"]] = weight.get((key, x["_block"]), 0) + x["n"]
+        if x["side"] == 1 or x["_block"] == 0:  # R is in every block; it counts once
+            r, s = at.get(x["_from"], (0, 0))
+            at[x["_from"]] = (r + x["n"], s) if x["side"] == 0 else (r, s + x["n"])
+    chosen = {k for k, _ in ranks} if every else {k for (k, i), y in ranks.items() if len(y) > 1 or weight[k, i] > limit}
+    return {k: sizes[k] for k in sorted(chosen)}
+
+
+def end_keys(left: DataFrame, right: DataFrame, on: Sequence[str]) -> list[tuple]:
+    """All first and last keys of nodes."""
+    rows = left.select("_block", "_rank", *on).unionAll(right.select("_block", "_rank", *on))
+    ends = rows.groupBy("_block", "_rank").agg(F.min(F.struct(*on)).alias("lo"), F.max(F.struct(*on)).alias("hi"))
+    return sorted({tuple(k) for x in ends.collect() for k in (x["lo"], x["hi"])})  # two per node
+
+
+def local_join(r: DataFrame, s: DataFrame, on: Sequence[str], keys: DataFrame | None, plan: BlockPlan) -> DataFrame:
     """The equi-join of keys outside ``keys``; both sides are dealt to nodes by id, with no further exchange."""
-    nodes = sum(map(len, plan.nodes))
-    sub = max(1, -(-int(r.sparkSession.conf.get("spark.sql.shuffle.partitions")) // nodes))
+    parts = _partitions(r, plan)
+    sub = parts // sum(map(len, plan.nodes))
 
     def dealt(x: DataFrame) -> DataFrame:
-        x = x.drop("_tie", "_from").join(F.broadcast(keys), list(on), "left_anti")
+        x = x.drop("_tie", "_from")
+        x = x if keys is None else x.join(F.broadcast(keys), list(on), "left_anti")
         # never null, so that the join need not test a long expression twice
         x = x.withColumn("_pid", F.coalesce(F.col("_rank") * sub + F.pmod(F.xxhash64(*on), F.lit(sub)).cast("int"), F.lit(0)))
-        return x.repartitionById(nodes * sub, F.col("_pid"))
+        return x.repartitionById(parts, F.col("_pid"))
 
     joined = dealt(r).join(dealt(s).drop("_rank"), ["_pid", "_block", *on])
     return joined.withColumn(NODE, node_names(plan)).drop("_pid", "_block", "_rank")
@@ -169,28 +218,46 @@ def local_join(r: DataFrame, s: DataFrame, on: Sequence[str], keys: DataFrame, p
 @dataclass(frozen=True)
 class Sorted:
     joined: DataFrame
-    keys: DataFrame
+    sizes: KeySizes  # boundary keys -> node -> rows of both sides
     plan: BlockPlan
-    r: DataFrame
-    s: DataFrame
 
 
-def block_sort_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], plan: BlockPlan, meter: CostMeter | None = None, mode: str = "spanning", total: int | None = None) -> Sorted:
-    """Everything but boundary keys joined; and those keys, at most one per cut point."""
-    left = spray(r, plan)
+def metered_sort(meter: CostMeter, r: DataFrame, left: DataFrame, right: DataFrame, on: Sequence[str], plan: BlockPlan, cuts: list[list[tuple]], how: str) -> None:
+    """Charges the sort. ``drawn``: R first goes, as its own round, to a leaf of each block drawn by the
+    rows leaves hold, and from there to its place. ``direct``: one hop."""
+    values = [c for c in r.columns if c not in ("_tie", "_from")]
+    blocks = range(len(plan.nodes))
+    moved = as_sends(right.select(*(c for c in right.columns if c not in ("_tie", "_block", "_rank")), F.array(node_names(plan)).alias("_to")))
+    if how == "drawn":
+        meter.charge("spray", as_sends(r.select(*values, "_from", F.array(*(drawn_leaf(plan, i) for i in blocks)).alias("_to"))))
+        leaf = F.get(F.array(*(drawn_leaf(plan, i) for i in blocks)), F.col("_block"))
+        copies = as_sends(left.select(*values, leaf.alias("_from"), F.array(node_names(plan)).alias("_to")))
+    elif how == "direct":
+        to = F.array(*(_name(plan, _rank(on, cuts, plan, r.schema, F.lit(i))) for i in blocks))
+        copies = as_sends(r.select(*values, "_from", to.alias("_to")))
+    else:
+        raise ValueError(f"spray must be drawn or direct, not {how}")
+    meter.charge("block sort", copies.unionAll(moved))
+
+
+def block_sort_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], plan: BlockPlan, meter: CostMeter | None = None, mode: str = "spanning", total: int | None = None, how: str = "direct") -> Sorted:
+    """Everything but boundary keys joined; and those keys: at most one per cut point, and a few heavy ones per node."""
+    if mode not in ("spanning", "endpoint"):
+        raise ValueError(f"mode must be spanning or endpoint, not {mode}")
+    source = marked(r)
     block = F.coalesce(_lookup(F.col("_from"), plan.block_of), F.lit(0))
-    right = s.df.withColumnRenamed(NODE, "_from").withColumn("_tie", tie(s.df)).withColumn("_block", block)
-    same = ["_block", "_tie", *on]
-    cuts = cut_points(left.select(*same).unionAll(right.select(*same)), on, plan, total)
-    left, right = weighted_range_sort(left, on, plan, cuts), weighted_range_sort(right, on, plan, cuts)
-    both = left.select("_block", "_rank", *on).unionAll(right.select("_block", "_rank", *on))
-    spread = boundary_keys(both, on, mode, cuts)
-    found = [tuple(x) for x in spread.collect()]  # at most one key per cut point (two per node for endpoints)
-    keys = r.df.sparkSession.createDataFrame(found, r.df.select(*on).schema)
+    right = marked(s).withColumn("_block", block)
+    if total is None:
+        total = r.df.count() * len(plan.nodes) + s.df.count()
+    sample = sample_rows(source, right, on, plan, total)
+    cuts = cut_points(sample, plan)
+    left, right = weighted_range_sort(spray(r, plan), on, plan, cuts), weighted_range_sort(right, on, plan, cuts)
+    found = {c[:-1] for points in cuts for c in points if c is not None} | set(sample.heavy)
+    if mode == "endpoint":
+        found |= set(end_keys(left, right, on))
+    limit = max(HEAVY_ROWS, HEAVY * total / _partitions(left, plan))
+    sizes = boundary_keys(left, right, on, plan, sorted(found), limit, mode == "endpoint")
+    keys = r.df.sparkSession.createDataFrame(list(sizes), r.df.select(*on).schema) if sizes else None
     if meter is not None:
-        at = node_names(plan)
-        values = [c for c in left.columns if c not in ("_tie", "_block", "_rank")]
-        copies = left.groupBy("_tie", *values).agg(F.collect_list(at).alias("_to")).drop("_tie") if len(plan.nodes) > 1 else left.select(*values, F.array(at).alias("_to"))
-        moved = right.withColumn("_to", F.array(at)).drop("_tie", "_block", "_rank")
-        meter.charge("block sort", as_sends(copies).unionAll(as_sends(moved)))
-    return Sorted(local_join(left, right, on, keys, plan), keys, plan, left, right)
+        metered_sort(meter, source, left, right, on, plan, cuts, how)
+    return Sorted(local_join(left, right, on, keys, plan), sizes, plan)

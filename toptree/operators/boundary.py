@@ -1,18 +1,24 @@
-"""The boundary step: each key that spans nodes is a product, cut into boxes over the tree."""
+"""The boundary step: each key that spans nodes is a product, cut into boxes over the tree.
+
+Rows of the longer side stay in their alpha tree as far as its share asks for them; the others
+are redistributed at least cost on the worst link (their numbers say where they go, see
+``fractions.plan_layout``). The shorter side goes to every tree with a box for it.
+"""
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Mapping, Sequence
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from toptree.operators.boxes import ship_boxes
+from toptree.operators import boxes
 from toptree.operators.placement import NODE, PlacedFrame
 from toptree.plans import fractions
 from toptree.plans.anatomy import TreeAnatomy
 from toptree.plans.cost import CostMeter
-from toptree.plans.packing import Box
+
+ROUTINGS = ("fused", "staged")
 
 
 def key_sizes(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], keys: DataFrame) -> DataFrame:
@@ -27,58 +33,71 @@ def collected_sizes(rows: DataFrame, on: Sequence[str]) -> dict[tuple, dict[str,
     out: dict[tuple, dict[str, tuple[int, int]]] = {}
     for x in rows.collect():  # boundary keys x nodes
         out.setdefault(tuple(x[c] for c in on), {})[x[NODE]] = (x["r_rows"], x["s_rows"])
-    return {k: v for k, v in out.items() if min(fractions.totals(v)) > 0}
+    return both_sided(out)
+
 
+def both_sided(sizes: Mapping) -> dict:
+    return {k: v for k, v in sizes.items() if min(fractions.totals(v)) > 0}
 
-def plan_boundary(anatomy: TreeAnatomy, sizes: dict, mode: str = "descent", slack: float = 2) -> list[Box]:
-    return fractions.plan_boxes(anatomy, sizes, fractions.search_fractions(anatomy, sizes, mode), slack)
 
+def plan_boundary(anatomy: TreeAnatomy, sizes: dict, mode: str = "descent", slack: float = 1) -> fractions.Layout:
+    return fractions.plan_layout(anatomy, sizes, fractions.search_fractions(anatomy, sizes, mode, slack), slack)
 
-def resolve_boundary(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], keys: DataFrame, anatomy: TreeAnatomy, mode: str = "descent", slack: float = 2, routing: str = "fused", meter: CostMeter | None = None) -> DataFrame:
-    """The join of ``keys`` from the initial data, each pair once.
 
-    ``fused``: rows go straight to their boxes. ``staged`` is metered as two hops, first to the
-    alpha root, then down; the rows are the same.
+def resolve_boundary(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], sizes: Mapping, anatomy: TreeAnatomy, mode: str = "descent", slack: float = 1, routing: str = "fused", meter: CostMeter | None = None, held: Sequence[str] = ()) -> DataFrame | None:
+    """The join of the keys in ``sizes`` (key -> node -> rows of both sides) from the initial data, each
+    pair once; None if no key has rows on both sides.
+
+    ``fused``: rows go straight to their boxes. ``staged``: they climb to their alpha root, are
+    redistributed over roots, topped up where trees share a strip, and packed down, a round each.
+    Nodes in ``held`` have all of R already; what it sends them is not charged.
     """
-    sizes = collected_sizes(key_sizes(r, s, on, keys), on)
-    boxes = plan_boundary(anatomy, sizes, mode, slack)
-    few = F.broadcast(keys)
-    left, right = (PlacedFrame(x.df.join(few, list(on), "left_semi").select(*x.df.columns), x.topo) for x in (r, s))
-    if meter is not None and routing == "staged":
-        staged_loads(meter, anatomy, sizes, boxes)
-        return ship_boxes(left, right, on, boxes)
-    if routing not in ("fused", "staged"):
-        raise ValueError(f"routing must be fused or staged, not {routing}")
-    return ship_boxes(left, right, on, boxes, meter, "boundary")
-
-
-def staged_loads(meter: CostMeter, anatomy: TreeAnatomy, sizes: dict, boxes: list[Box]) -> None:
-    """Two rounds: rows of each key to the roots of the trees that use it, then down to its boxes."""
-    topo, root_of = anatomy.topo, anatomy.root_of
-    up: dict = {}
-    down: dict = {}
-    for b, at in sizes.items():
-        mine = [x for x in boxes if x.key == b]
-        r, s = fractions.totals(at)
-        need: dict[str, list[Box]] = {}
-        for x in mine:
-            need.setdefault(root_of[x.node], []).append(x)
-        for root, group in need.items():
-            rows_r = _covered([(x.r_lo, x.r_hi) for x in group]) / r
-            rows_s = _covered([(x.s_lo, x.s_hi) for x in group]) / s
-            for v, (a, c) in at.items():
-                for e in topo.path(v, root):
-                    up[e] = up.get(e, 0) + a * rows_r + c * rows_s
-            for x in group:
-                for e in topo.path(root, x.node):
-                    down[e] = down.get(e, 0) + (x.r_hi - x.r_lo) + (x.s_hi - x.s_lo)
-    meter.charge_links("boundary up", up)
-    meter.charge_links("boundary down", down)
-
-
-def _covered(spans: list[tuple[int, int]]) -> int:
-    total, end = 0, -1
-    for lo, hi in sorted(spans):
-        total += max(0, hi - max(lo, end))
-        end = max(end, hi)
-    return total
+    if routing not in ROUTINGS:
+        raise ValueError(f"routing must be one of {ROUTINGS}, not {routing}")
+    sizes = both_sided(sizes)
+    if not sizes:
+        return None
+    layout = plan_boundary(anatomy, sizes, mode, slack)
+    left, right = r, s
+    if on:
+        few = F.broadcast(r.df.sparkSession.createDataFrame(list(sizes), r.df.select(*on).schema))
+        left, right = (PlacedFrame(x.df.join(few, list(on), "left_semi").select(*x.df.columns), x.topo) for x in (r, s))
+    if routing == "staged":
+        return ship_staged(left, right, on, anatomy, layout, meter)
+    return boxes.ship_boxes(left, right, on, layout.boxes, meter, "boundary", layout, held)
+
+
+def _mapped(column: Column, table: Mapping[str, str]) -> Column:
+    return F.element_at(F.create_map(*(F.lit(x) for pair in sorted(table.items()) for x in pair)), column)
+
+
+def ship_staged(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], anatomy: TreeAnatomy, layout: fractions.Layout, meter: CostMeter | None = None) -> DataFrame:
+    """The boundary step hop by hop, every hop as rows.
+
+    1. climb: rows go to the root of their alpha tree;
+    2. redistribute: rows of each key's longer side go to the root that they are redistributed to;
+    3. top-up: other roots whose regions need a row (trees that share a strip, and all that need
+       a row of the shorter side) get it from there;
+    4. pack: rows go down from each root to its boxes.
+
+    Regions tile the grid exactly, so redistribution needs no dummy rows (``flow.pad_target``).
+    """
+    within = {b.box: anatomy.root_of[b.node] for b in layout.boxes}
+    hops: list[list[DataFrame]] = [[], [], [], []]
+    sides = []
+    for p, name, ways in ((r, "r", layout.r_ways), (s, "s", layout.s_ways)):
+        side = boxes.numbered(p, on, ways, layout.boxes, name)
+        rows = side.rows.withColumn("_own", _mapped(F.col("_from"), anatomy.root_of))
+        rows = rows.withColumn("_home", F.coalesce("_home", "_own"))
+        at_roots = boxes.matched(side, p, on, layout.regions, rows)
+        at_roots = at_roots.withColumn("_roots", F.array_distinct(F.transform("_mine", lambda b: b["node"]))).drop("_mine")
+        there = at_roots.withColumn("_region", F.explode("_roots")).drop("_roots", "_own", "_home")
+        down = boxes.matched(side, p, on, layout.boxes, there, within)
+        sides.append(down)
+        steps = [(at_roots, F.array("_own"), "_from"), (at_roots, F.array("_home"), "_own"), (at_roots, F.col("_roots"), "_home"), (down, F.transform("_mine", lambda b: b["node"]), "_region")]
+        for hop, step in zip(hops, steps, strict=True):
+            hop.append(boxes.sends_of(*step))
+    if meter is not None:
+        for name, (a, b) in zip(("climb", "redistribute", "top-up", "pack"), hops, strict=True):
+            meter.charge(f"boundary {name}", a.unionAll(b))
+    return boxes.met(*sides, on)

@@ -8,11 +8,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from toptree.operators import blocksort, boundary, primitives
-from toptree.operators.boxes import ship_boxes
 from toptree.operators.placement import NODE, PlacedFrame, sizes_of
 from toptree.plans.anatomy import TreeAnatomy, anatomy
 from toptree.plans.cost import CostMeter, as_sends, broadcast_loads, c_int, gather_cost, worst
-from toptree.plans.packing import Tree, place_squares, solve_pack_single
 from toptree.plans.topology import Topology
 
 STRATEGIES = ("auto", "general", "single_tree", "star", "replicate", "worst_case", "uniform")
@@ -37,13 +35,14 @@ def _ordered(df: DataFrame, on: Sequence[str], r: PlacedFrame, s: PlacedFrame) -
     return df.select(*on, *(c for c in r.columns if c not in on), *(c for c in s.columns if c not in on), NODE)
 
 
-def topo_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], how: str = "inner", strategy: str = "auto", meter: CostMeter | None = None, boundary_mode: str = "spanning", fractions: str = "descent", slack: float = 2, routing: str = "fused", grouping: str = "early_flush") -> DataFrame:
+def topo_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], how: str = "inner", strategy: str = "auto", meter: CostMeter | None = None, boundary_mode: str = "spanning", fractions: str = "descent", slack: float = 1, routing: str = "fused", grouping: str = "early_flush", spray: str = "direct") -> DataFrame:
     """Equi-join of placed frames; the result keeps ``_node``, the node where each row was made.
 
     ``auto`` replicates the smaller side when every link is cheap to cross with it (no alpha
     link), else sorts in blocks and packs boundary keys. ``slack`` is the area that boxes get at
-    first; where they do not cover a key's grid it is doubled until they do. Outer joins are the
-    inner join and the rows without a partner, padded where they lie.
+    first; where they do not cover a key's grid it grows until they do. ``spray`` says how the
+    sort's first hop is metered (see ``blocksort.metered_sort``). Outer joins are the inner join
+    and the rows without a partner, padded where they lie.
     """
     if strategy not in STRATEGIES:
         raise ValueError(f"strategy must be one of {STRATEGIES}")
@@ -65,9 +64,9 @@ def topo_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], how: str = "inn
             raise ValueError("some link is no alpha link: the network is not a single tree")
         plan = blocksort.plan_blocks(shape, sum(x[0] for x in phi.values()), grouping)
         rows = sum(x[0] for x in phi.values()) * len(plan.nodes) + sum(x[1] for x in phi.values())
-        done = blocksort.block_sort_join(small, large, on, plan, meter, boundary_mode, rows)
-        rest = boundary.resolve_boundary(small, large, on, done.keys, shape, fractions, slack, routing, meter)
-        inner = _ordered(done.joined, on, r, s).unionAll(_ordered(rest, on, r, s))
+        done = blocksort.block_sort_join(small, large, on, plan, meter, boundary_mode, rows, spray)
+        rest = boundary.resolve_boundary(small, large, on, done.sizes, shape, fractions, slack, routing, meter)
+        inner = done.joined if rest is None else _ordered(done.joined, on, r, s).unionAll(_ordered(rest, on, r, s))
     inner = _ordered(inner, on, r, s)
     if how in ("left", "full"):
         inner = inner.unionByName(_unmatched(r, s, on), allowMissingColumns=True)
@@ -95,9 +94,10 @@ def single_tree_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], meter: C
     return topo_join(r, s, on, strategy="single_tree", meter=meter)
 
 
-def star_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], shape: TreeAnatomy | None = None, meter: CostMeter | None = None, slack: float = 2) -> DataFrame:
+def star_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], shape: TreeAnatomy | None = None, meter: CostMeter | None = None, slack: float = 1, fractions: str = "descent") -> DataFrame:
     """One router: nodes behind beta links get all of R and join their own S; the others sort R with
-    their own S, and their boundary keys go out again as boxes over their part of the star."""
+    their own S. Their boundary keys are products over the whole star: nodes behind beta links,
+    which have R already, take S rows in proportion to their fractions, the others squares."""
     small, large, phi, _ = orient_sides(r, s)
     shape = shape or anatomy(r.topo, phi)
     routers = [v for v in r.topo.nodes if v not in r.topo.compute]
@@ -108,27 +108,18 @@ def star_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], shape: TreeAnat
     at_heavy = large.with_rows(large.df.where(F.col(NODE).isin(heavy)))
     at_light = large.with_rows(large.df.where(F.col(NODE).isin(light)))
     parts = []
-    if meter is not None:
-        held = {x[NODE]: x["count"] for x in small.df.groupBy(NODE).count().collect()}
-        meter.charge_links("replicate", broadcast_loads(r.topo, held) if heavy else {})
     if heavy:
-        copies = small.rows.withColumn(NODE, F.explode(F.array(*map(F.lit, heavy))))
-        parts.append(copies.join(at_heavy.df, [*on, NODE]))
+        to = F.array(*map(F.lit, heavy))
+        if meter is not None:
+            meter.charge("replicate", as_sends(small.df.withColumnRenamed(NODE, "_from").withColumn("_to", to)))
+        parts.append(small.rows.withColumn(NODE, F.explode(to)).join(at_heavy.df, [*on, NODE]))
     if light:
-        weights = {v: x[1] for v, x in phi.items() if v in light}
-        plan = blocksort.BlockPlan((tuple(light),), weights)
+        plan = blocksort.BlockPlan((tuple(light),), {v: x[1] for v, x in phi.items() if v in light})
         done = blocksort.block_sort_join(small, at_light, on, plan, meter)
         parts.append(done.joined)
-        sizes = boundary.collected_sizes(boundary.key_sizes(small, at_light, on, done.keys), on)
-        tree = Tree.of(r.topo, routers[0], set(light))
-        boxes = []
-        for b, held_ in sizes.items():
-            x, y = (sum(n[i] for n in held_.values()) for i in (0, 1))
-            areas = solve_pack_single(tree, x, y).areas[()]
-            boxes += place_squares(tree, areas, x, y, b, slack, len(boxes))
-        few = F.broadcast(done.keys)
-        left, right = (PlacedFrame(p.df.join(few, list(on), "left_semi").select(*p.df.columns), p.topo) for p in (small, at_light))
-        parts.append(ship_boxes(left, right, on, boxes, meter, "boundary"))
+        rest = boundary.resolve_boundary(small, at_light, on, done.sizes, shape, fractions, slack, meter=meter, held=heavy)
+        if rest is not None:
+            parts.append(rest)
     out = _ordered(parts[0], on, r, s)
     for p in parts[1:]:
         out = out.unionAll(_ordered(p, on, r, s))
@@ -153,13 +144,15 @@ def gather_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], node: str | N
     return r.rows.join(s.rows, list(on)).withColumn(NODE, F.lit(node))
 
 
-def topo_cross(r: PlacedFrame, s: PlacedFrame, meter: CostMeter | None = None, slack: float = 2) -> DataFrame:
-    """The product of all rows: one key, no sort; boxes over the tree by bandwidth."""
-    phi = sizes_of(r, s)
-    x, y = sum(n[0] for n in phi.values()), sum(n[1] for n in phi.values())
-    tree = Tree.of(r.topo, r.topo.centre)
-    areas = solve_pack_single(tree, x, y).areas[()]
-    return ship_boxes(r, s, [], place_squares(tree, areas, x, y, (), slack), meter, "product")
+def topo_cross(r: PlacedFrame, s: PlacedFrame, meter: CostMeter | None = None, slack: float = 1, fractions: str = "descent", routing: str = "fused") -> DataFrame:
+    """The product of all rows: one key and no sort. The longer side is redistributed over the alpha
+    trees by the fractions found, the shorter goes to every tree, each packs its part."""
+    small, large, phi, _ = orient_sides(r, s)
+    rows = boundary.resolve_boundary(small, large, [], {(): phi}, anatomy(r.topo, phi), fractions, slack, routing, meter)
+    if rows is None:
+        # one side is empty: no row of either meets another
+        rows = small.rows.withColumn("_one", F.lit(0)).join(large.df.withColumn("_one", F.lit(1)), "_one").drop("_one")
+    return _ordered(rows, [], r, s)
 
 
 def topo_intersect(a: PlacedFrame, b: PlacedFrame, meter: CostMeter | None = None) -> DataFrame:

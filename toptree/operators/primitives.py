@@ -17,7 +17,9 @@ from pyspark.sql import functions as F
 #: Sampled rows per range when choosing splitters.
 PER_RANGE = 20
 #: Splitters compared one by one, and most ranges of a plan.
-FANOUT, MOST_RANGES = 64, 4096
+FANOUT, MOST_RANGES = 64, 1 << 15
+#: Fewest rows of a range when the number of rows is known.
+RANGE_ROWS = 100_000
 
 OPS = {
     "sum": (F.sum, lambda a, b: F.coalesce(a + b, a, b)),
@@ -79,9 +81,10 @@ def range_of(order: Sequence[str], cuts: Sequence[tuple], schema) -> Column:
     return run * step + F.size(F.filter(fine, lambda e: mine >= e))
 
 
-def _ranges(df: DataFrame, ranges: int | None) -> int:
-    """As many ranges as shuffle partitions, within what a plan can hold."""
-    return ranges or min(MOST_RANGES, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+def _ranges(df: DataFrame, ranges: int | None, total: int | None = None) -> int:
+    """As many ranges as shuffle partitions, within what a plan can hold and, if it is known, what the rows are worth."""
+    most = min(MOST_RANGES, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    return ranges or (most if total is None else min(most, 1 + total // RANGE_ROWS))
 
 
 def prefix_scan(df: DataFrame, order: Sequence[str], value: str, op: str = "sum", out: str = "scan", ranges: int | None = None) -> DataFrame:
@@ -104,7 +107,7 @@ def multi_number(df: DataFrame, key: Sequence[str], order: Sequence[str], out: s
     Only a key that holds a splitter can spread over ranges, so offsets are a few rows per range.
     """
     by = [*key, *order]
-    cuts = splitters(df, by, _ranges(df, ranges), total)
+    cuts = splitters(df, by, _ranges(df, ranges, total), total)
     rows = df.withColumn("_range", range_of(by, cuts, df.schema))
     inside = Window.partitionBy(*key, "_range").orderBy(*order)
     numbered = rows.withColumn(out, F.row_number().over(inside).cast("long"))

@@ -163,7 +163,7 @@ def w4_hotkey_whole(spark, sf):
 
 
 def _w6_join(r: PlacedFrame, s: PlacedFrame) -> DataFrame:
-    rows = join.topo_join(r, s, ["k"], strategy="general", fractions="proportional")
+    rows = join.topo_join(r, s, ["k"], strategy="general")
     return rows.groupBy(F.col("k").cast("int").alias("size")).agg(F.count("*").alias("n"), F.sum("p_partkey").alias("part_sum"))
 
 
@@ -566,7 +566,7 @@ def boxes_cover_whole(spark, sf):
 def _boxes_cover(spark, sf, r: PlacedFrame, s: PlacedFrame) -> DataFrame:
     sizes = boundary.collected_sizes(boundary.key_sizes(r, s, ["k"], r.df.select("k").distinct()), ["k"])
     shape = anatomy(r.topo, sizes_of(r, s))
-    boxes = boundary.plan_boundary(shape, sizes, "proportional")
+    boxes = boundary.plan_boundary(shape, sizes).boxes
     rows = []
     for k, at in sizes.items():
         found = packing.audit_cover([b for b in boxes if b.key == k], *fractions.totals(at))

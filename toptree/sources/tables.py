@@ -76,6 +76,16 @@ def written(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def positioned(df: DataFrame, column: str = "_tie") -> DataFrame:
+    """``df`` written and reread, with a number per row in ``column`` that also depends on the row's
+    file and place: equal rows differ, and a retried task reads the same numbers."""
+    path = f"{shared_folder(df.sparkSession)}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    rows = df.sparkSession.read.schema(df.schema).parquet(path)
+    place = F.xxhash64(F.col(column), F.col("_metadata.file_name"), F.col("_metadata.row_index"))
+    return rows.select(*(F.col(f"`{c}`") for c in df.columns if c != column), place.alias(column))
+
+
 def write_and_reread(df: DataFrame, partition_by: str) -> DataFrame:
     """A round trip through a partitioned table; the partition column comes back as it was."""
     spark = df.sparkSession
