@@ -200,15 +200,37 @@ def test_top_k_with_ties_and_gaps(spark):
     assert found == brute_top_k([(i, [int(np.floor(256 * x)) for x in v]) for i, v in rows], 7)
 
 
-def test_top_k_prunes_blocks():
-    """Vectors in runs of like direction: most blocks of a query are never scored."""
+def test_top_k_prunes_blocks(spark):
+    """Vectors in runs of like direction, through the whole plan: most blocks of a query are never scored, and the answer is exact."""
     rng = np.random.default_rng(1)
-    centres = rng.normal(size=(64, 16)) * 100
-    vectors = np.floor(np.repeat(centres, 64, axis=0) + rng.normal(size=(4096, 16)))
-    stats: dict = {}
-    queries = vectors[::97]
-    topk.search_cell(queries, np.arange(0, 4096, 97), vectors, np.arange(4096), 5, stats)
-    assert stats["scored"] < 0.3 * len(queries) * 64
+    centres = rng.normal(size=(64, 16))
+    vectors = np.repeat(centres, 64, axis=0) + rng.normal(size=(4096, 16)) / 100
+    rows = [(i, [float(x) for x in v]) for i, v in enumerate(vectors)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumn("score", F.lit(1)).withColumn("nth", F.lit("x"))
+    marks = F.col("vec_id") % 97 == 0
+    got: dict = {}
+    for r in topk.top_k(df, marks, 5).orderBy("query_id", "rank").collect():
+        got.setdefault(r["query_id"], []).append((r["vec_id"], r["score"]))
+    whole = np.floor(vectors * 256).astype(np.int64)
+    for q in range(0, 4096, 97):
+        scored = sorted((-int(whole[q] @ w), i) for i, w in enumerate(whole) if i != q)[:5]
+        assert got[q] == [(i, -s) for s, i in scored]
+    share = topk.pruning(df, marks, 5).agg(F.sum("scored") / F.sum("blocks"), F.count("*")).first()
+    assert share[0] < 0.3 and share[1] == len(got)
+
+
+def test_top_k_of_vectors_of_any_length(spark):
+    rng = random.Random(2)
+    rows = [(i, [float(rng.randint(-3, 3)) for _ in range(rng.choice([0, 1, 5, 40]))]) for i in range(300)] + [(1000, [1.0] * 60_000), (1001, [0.5] * 70_000), (1010, [0.25] * 3)]
+    got: dict = {}
+    for r in topk.top_k(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), F.col("vec_id") % 10 == 0, 3).orderBy("query_id", "rank").collect():
+        got.setdefault(r["query_id"], []).append((r["vec_id"], r["score"]))
+    whole = {i: np.floor(np.array(v) * 256).astype(np.int64) for i, v in rows}
+    for q, v in whole.items():
+        if q % 10 == 0:
+            dot = lambda a, b: int(a[: len(b)] @ b[: len(a)])
+            scored = sorted((-dot(v, w), i) for i, w in whole.items() if i != q)[:3]
+            assert got[q] == [(i, -s) for s, i in scored]
 
 
 def test_top_k_edges(spark):
