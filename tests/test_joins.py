@@ -5,10 +5,10 @@ from __future__ import annotations
 import pytest
 from pyspark.sql import functions as F
 
-from toptree.operators import baselines, hard_cases, join, primitives
+from toptree.operators import baselines, blocksort, boxes, hard_cases, join, primitives
 from toptree.operators.placement import place, place_by, sizes_of
 from toptree.operators.redistribute import redistribute
-from toptree.plans import cost
+from toptree.plans import cost, fractions
 from toptree.plans.topology import FIXTURES, star
 from toptree.queries import workloads as W
 
@@ -61,17 +61,101 @@ def test_skew_workloads_read_whole_tables(spark):
     from toptree.plans import registry
 
     part, lines = (spark.read.parquet(f"{SF}/{t}.parquet").toPandas() for t in ("part", "lineitem"))
-    for make in (W.w4_all, W.w6_all):
+    for make in (W.w4, W.w6):
         assert [x.df.count() for x in make(spark, SF)] == [len(part), len(lines)]
     hot = lambda k: k.where(k % 10 >= 3, 0)
     pairs = part.assign(k=hot(part["p_partkey"])).merge(lines.assign(k=hot(lines["l_partkey"])), on="k")
     pairs = pairs.assign(w=pairs["p_partkey"] * pairs["l_orderkey"]).groupby("k")["w"].agg(["size", "sum"])
     want = {k: (n, w) for k, n, w in pairs.itertuples()}
-    for name in ("w4_hotkey_whole", "base_salted_whole", "base_aqe_skew_whole"):
+    for name in ("w4_hotkey", "base_salted", "base_aqe_skew"):
         assert {r["k"]: (r["n"], r["weight"]) for r in registry.queries()[name](spark, SF).collect()} == want
     assert {r["k"]: r["n"] for r in registry.flagship(spark, SF).collect()} == {k: n for k, (n, _) in want.items()}
     sized = part.merge(lines, left_on="p_size", right_on="l_quantity").groupby("p_size")["p_partkey"].agg(["size", "sum"])
-    assert {r["size"]: (r["n"], r["part_sum"]) for r in W.w6_heavy50_whole(spark, SF).collect()} == {k: (n, x) for k, n, x in sized.itertuples()}
+    assert {r["size"]: (r["n"], r["part_sum"]) for r in W.w6_heavy50(spark, SF).collect()} == {k: (n, x) for k, n, x in sized.itertuples()}
+
+
+def test_the_driver_gets_a_bounded_sample(spark):
+    """However often one row repeats, about PER_NODE rows a node are drawn, and the row's key is found to be heavy."""
+    topo = FIXTURES["rack16"]()
+    node = F.concat(F.lit("c"), F.col("id") % 16)
+    r = place_by(spark.range(100).select(F.col("id").alias("k"), node.alias("at")), topo, "at")
+    s = place_by(spark.range(400_000).select(F.lit(5).cast("long").alias("k"), node.alias("at")), topo, "at")
+    r, s = (p.with_rows(p.df.drop("at")) for p in (r, s))
+    plan = blocksort.BlockPlan((tuple(topo.leaf_order()),), {v: sum(x) for v, x in sizes_of(r, s).items()})
+    left, right = blocksort.marked(r), blocksort.marked(s).withColumn("_block", F.lit(0))
+    sample = blocksort.sample_rows(left, right, ["k"], plan, 400_100)
+    assert sum(map(len, sample.rows)) <= blocksort.PER_NODE * 16 and sample.heavy == [(5,)]
+    done = blocksort.block_sort_join(r, s, ["k"], plan)
+    assert done.joined.count() == 0 and sum(x[1] for x in done.sizes[5,].values()) == 400_000
+    joined = join.topo_join(r, s, ["k"], strategy="general")
+    assert joined.count() == 400_000
+    per_task = [x["count"] for x in joined.groupBy(F.spark_partition_id().alias("p")).count().collect()]
+    assert max(per_task) <= 4 * sorted(per_task)[len(per_task) // 2]
+
+
+def test_no_task_has_a_key_of_its_own(spark):
+    """A key just short of spanning nodes goes to the boundary step, and partitions stay even."""
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", "128")
+    try:
+        topo = FIXTURES["rack16"]()
+        node = F.concat(F.lit("c"), F.col("id") % 16)
+        r = place_by(spark.range(5_000).select(F.col("id").alias("k"), node.alias("at")), topo, "at")
+        s = place_by(spark.range(160_000).select(F.when(F.col("id") % 1000 < 56, 7).otherwise(F.col("id") % 5000).alias("k"), node.alias("at")), topo, "at")
+        r, s = (p.with_rows(p.df.drop("at")) for p in (r, s))
+        plan = blocksort.BlockPlan((tuple(topo.leaf_order()),), {v: sum(x) for v, x in sizes_of(r, s).items()})
+        done = blocksort.block_sort_join(r, s, ["k"], plan)
+        assert (7,) in done.sizes
+        left = blocksort.marked(s).withColumn("_block", F.lit(0))
+        cuts = blocksort.cut_points(blocksort.sample_rows(blocksort.marked(r), left, ["k"], plan, 165_000), plan)
+        keys = spark.createDataFrame(list(done.sizes), "k long")
+        rows = blocksort.dealt(blocksort.weighted_range_sort(left, ["k"], plan, cuts), ["k"], keys, plan)
+        sizes = sorted(x["count"] for x in rows.groupBy(F.spark_partition_id().alias("p")).count().collect())
+        assert len(sizes) > 100 and sizes[-1] <= 4 * sizes[64]
+        exact(join.topo_join(r, s, ["k"], strategy="general"), r, s, ["k"])
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+
+
+def test_large_boxes_are_tiled_by_arithmetic(spark, monkeypatch):
+    monkeypatch.setattr(boxes, "TILE", 7)
+    monkeypatch.setattr(boxes, "CELLS", 4)
+    r, s = W.w5(spark, SF)
+    got = join.topo_cross(r, s)
+    assert got.count() == r.df.count() * s.df.count() == got.distinct().count()
+    r, s = W.w3(spark, SF)
+    exact(join.topo_join(r, s, ["k"], strategy="general"), r, s, ["k"])
+
+
+def test_product_costs_no_more_than_replicating(spark):
+    r, s = W.w5(spark, "/root/testdata/sf0.01")
+    meter = cost.CostMeter(r.topo)
+    join.topo_cross(r, s, meter)
+    assert meter.total() <= 1.1 * 80
+
+
+def test_beta_nodes_of_a_star_take_part_in_boundary_keys(spark, monkeypatch):
+    """A heavy key among nodes behind alpha links, with a share of it given to a node behind a beta link."""
+    topo = star([8, 1, 1, 1])
+    r = place_by(spark.createDataFrame([(1, i, f"c{1 + i % 3}") for i in range(60)], "k int, a int, at string"), topo, "at")
+    s = place_by(spark.createDataFrame([(1, i, f"c{1 + i % 3}") for i in range(90)] + [(2, i, "c0") for i in range(400)], "k int, c int, at string"), topo, "at")
+    r, s = (p.with_rows(p.df.drop("at")) for p in (r, s))
+    monkeypatch.setattr(fractions, "search_fractions", lambda shape, sizes, *_: {b: {"c0": 0.5, "o": 0.5} for b in sizes})
+    meter = cost.CostMeter(topo)
+    got = join.topo_join(r, s, ["k"], strategy="star", meter=meter)
+    exact(got, r, s, ["k"])
+    assert got.where("_node = 'c0'").count() > 0 and meter.ledger[-1]["round"] == "boundary"
+
+
+def test_redistribution_keeps_rows_in_their_trees(spark):
+    """Staged: no link between alpha trees carries more rows of the longer side than its far side lacks."""
+    r, s = W.w4(spark, SF)
+    meter = cost.CostMeter(r.topo)
+    got = join.topo_join(r, s, ["k"], strategy="general", routing="staged", fractions="proportional", meter=meter)
+    exact(got, r, s, ["k"])
+    moved = next(e for e in meter.ledger if e["round"] == "boundary redistribute")
+    climbed = next(e for e in meter.ledger if e["round"] == "boundary climb")
+    assert sum(x[0] for x in moved["loads"].values()) <= 0.1 * sum(x[0] for x in climbed["loads"].values()) + 20
 
 
 def test_edge_inputs(spark):

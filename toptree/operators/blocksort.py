@@ -199,19 +199,20 @@ def end_keys(left: DataFrame, right: DataFrame, on: Sequence[str]) -> list[tuple
     return sorted({tuple(k) for x in ends.collect() for k in (x["lo"], x["hi"])})  # two per node
 
 
-def local_join(r: DataFrame, s: DataFrame, on: Sequence[str], keys: DataFrame | None, plan: BlockPlan) -> DataFrame:
-    """The equi-join of keys outside ``keys``; both sides are dealt to nodes by id, with no further exchange."""
-    parts = _partitions(r, plan)
+def dealt(rows: DataFrame, on: Sequence[str], keys: DataFrame | None, plan: BlockPlan) -> DataFrame:
+    """Rows of keys outside ``keys`` in the physical partitions of their node."""
+    parts = _partitions(rows, plan)
     sub = parts // sum(map(len, plan.nodes))
+    rows = rows.drop("_tie", "_from")
+    rows = rows if keys is None else rows.join(F.broadcast(keys), list(on), "left_anti")
+    # never null, so that the join need not test a long expression twice
+    rows = rows.withColumn("_pid", F.coalesce(F.col("_rank") * sub + F.pmod(F.xxhash64(*on), F.lit(sub)).cast("int"), F.lit(0)))
+    return rows.repartitionById(parts, F.col("_pid"))
 
-    def dealt(x: DataFrame) -> DataFrame:
-        x = x.drop("_tie", "_from")
-        x = x if keys is None else x.join(F.broadcast(keys), list(on), "left_anti")
-        # never null, so that the join need not test a long expression twice
-        x = x.withColumn("_pid", F.coalesce(F.col("_rank") * sub + F.pmod(F.xxhash64(*on), F.lit(sub)).cast("int"), F.lit(0)))
-        return x.repartitionById(parts, F.col("_pid"))
 
-    joined = dealt(r).join(dealt(s).drop("_rank"), ["_pid", "_block", *on])
+def local_join(r: DataFrame, s: DataFrame, on: Sequence[str], keys: DataFrame | None, plan: BlockPlan) -> DataFrame:
+    """The equi-join of keys outside ``keys``; both sides are dealt to nodes by id, with no further exchange."""
+    joined = dealt(r, on, keys, plan).join(dealt(s, on, keys, plan).drop("_rank"), ["_pid", "_block", *on])
     return joined.withColumn(NODE, node_names(plan)).drop("_pid", "_block", "_rank")
 
 

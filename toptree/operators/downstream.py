@@ -56,21 +56,25 @@ def acyclic_join(rels: Mapping[str, PlacedFrame], edges: Sequence[Edge], order:
         frames = {k: slim[k] for k in rels}
     have, done = rels[order[0]].with_rows(frames[order[0]]), {order[0]}
     for name in order[1:]:
-        links = [(x, y) for a, x, b, y in edges if a in done and b == name] + [(y, x) for a, x, b, y in edges if b in done and a == name]
-        if not links:
-            raise ValueError(f"{name} touches none of {sorted(done)}")
-        right = frames[name]
-        for i, (x, y) in enumerate(links):
-            have = have.with_rows(have.df.withColumn(f"j{i}", F.col(x)))
-            right = right.withColumn(f"j{i}", F.col(y))
-        on = [f"j{i}" for i in range(len(links))]
-        joined = topo_join(have, rels[name].with_rows(right), on, meter=meter).drop(*on)
+        joined = _joined(have, rels[name].with_rows(frames[name]), name, done, edges, meter)
         # the next join's plan starts from counts of this one: files, not the joins before
         have = have.with_rows(joined if name == order[-1] else written(joined))
         done.add(name)
     return have.df
 
 
+def _joined(have: PlacedFrame, right: PlacedFrame, name: str, done: set[str], edges: Sequence[Edge], meter: CostMeter | None) -> DataFrame:
+    """The next pairwise join, on every edge between the relation and those done."""
+    links = [(x, y) for a, x, b, y in edges if a in done and b == name] + [(y, x) for a, x, b, y in edges if b in done and a == name]
+    if not links:
+        raise ValueError(f"{name} touches none of {sorted(done)}")
+    left, other = have.df, right.df
+    for i, (x, y) in enumerate(links):
+        left, other = left.withColumn(f"j{i}", F.col(x)), other.withColumn(f"j{i}", F.col(y))
+    on = [f"j{i}" for i in range(len(links))]
+    return topo_join(have.with_rows(left), right.with_rows(other), on, meter=meter).drop(*on)
+
+
 def _orders(names: Sequence[str], edges: Sequence[Edge]) -> list[tuple[str, ...]]:
     near: dict[str, set[str]] = {n: set() for n in names}
     for a, _, b, _ in edges:
@@ -79,15 +83,27 @@ def _orders(names: Sequence[str], edges: Sequence[Edge]) -> list[tuple[str, ...]
     return [o for o in itertools.permutations(names) if all(near[o[i]] & set(o[:i]) for i in range(1, len(o)))]
 
 
-def compare_orders(rels: Mapping[str, PlacedFrame], edges: Sequence[Edge], reduce: bool = True, most: int = 24) -> list[tuple[tuple[str, ...], float, int]]:
-    """(order, metered cost, rounds) of the legal orders of a small chain, cheapest first."""
-    out = []
+def compare_orders(rels: Mapping[str, PlacedFrame], edges: Sequence[Edge], reduce: bool = True, most: int = 24) -> list[tuple[tuple[str, ...], float, int, int]]:
+    """(order, metered cost, rounds, rows) of the legal orders of a small chain, cheapest first.
+
+    Relations are reduced once, and orders that begin alike share the joins that they begin with.
+    """
     topo = next(iter(rels.values())).topo
     orders = _orders(list(rels), edges)
     if len(orders) > most:
         raise ValueError(f"{len(orders)} orders; meter {most} at most")
+    if reduce:
+        slim = full_reduction({k: p.df for k, p in rels.items()}, edges)
+        rels = {k: p.with_rows(slim[k]) for k, p in rels.items()}
+    begun: dict[tuple[str, ...], tuple[PlacedFrame, float, int]] = {(k,): (p, 0.0, 0) for k, p in rels.items()}
+    out = []
     for order in orders:
-        meter = CostMeter(topo)
-        acyclic_join(rels, edges, order, reduce, meter)
-        out.append((order, meter.total(), meter.rounds()))
+        for n in range(2, len(order) + 1):
+            if order[:n] not in begun:
+                have, total, rounds = begun[order[: n - 1]]
+                meter = CostMeter(topo)
+                joined = _joined(have, rels[order[n - 1]], order[n - 1], set(order[: n - 1]), edges, meter)
+                begun[order[:n]] = (have.with_rows(written(joined)), total + meter.total(), rounds + meter.rounds())
+        have, total, rounds = begun[order]
+        out.append((order, total, rounds, have.df.count()))
     return sorted(out, key=lambda x: (x[1], x[0]))

@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from toptree.operators import baselines, boundary, downstream, hard_cases, join, primitives
+from toptree.operators import baselines, blocksort, boundary, downstream, hard_cases, join, primitives
 from toptree.operators.placement import PlacedFrame, cardinalities, output_size, place, sizes_of
 from toptree.operators.redistribute import held, holders, redistribute
 from toptree.plans import cost, flow, fractions, packing
@@ -56,14 +57,10 @@ def w3(spark, sf, net="star8", kind="K8") -> tuple[PlacedFrame, PlacedFrame]:
     return r, s
 
 
-#: The rows of lineitem that the SQL twins of W4 and W6 read, a seventh; the *_whole queries read all.
-FIRST_LINES = "l_linenumber = 1"
-
-
-def w4(spark, sf, net="rack16", kind="K16", where: str | None = FIRST_LINES) -> tuple[PlacedFrame, PlacedFrame]:
+def w4(spark, sf, net="rack16", kind="K16") -> tuple[PlacedFrame, PlacedFrame]:
     topo = network(net)
     r = placed(spark, sf, "part", topo, kind, [f"{HOT.format('p_partkey')} AS k", "p_partkey"])
-    s = placed(spark, sf, "lineitem", topo, kind, [f"{HOT.format('l_partkey')} AS k", "l_partkey", "l_orderkey"], where)
+    s = placed(spark, sf, "lineitem", topo, kind, [f"{HOT.format('l_partkey')} AS k", "l_partkey", "l_orderkey"])
     return r, s
 
 
@@ -72,21 +69,13 @@ def w5(spark, sf, net="star8", kind="K8") -> tuple[PlacedFrame, PlacedFrame]:
     return placed(spark, sf, "supplier", topo, kind, ["s_suppkey"]), placed(spark, sf, "part", topo, kind, ["p_partkey", "p_size"])
 
 
-def w6(spark, sf, net="rack16", kind="U", where: str | None = FIRST_LINES) -> tuple[PlacedFrame, PlacedFrame]:
+def w6(spark, sf, net="rack16", kind="U") -> tuple[PlacedFrame, PlacedFrame]:
     topo = network(net)
     r = placed(spark, sf, "part", topo, kind, ["CAST(p_size AS DOUBLE) AS k", "p_partkey"])
-    s = placed(spark, sf, "lineitem", topo, kind, ["l_quantity AS k", "l_orderkey", "l_partkey"], where)
+    s = placed(spark, sf, "lineitem", topo, kind, ["l_quantity AS k", "l_orderkey", "l_partkey"])
     return r, s
 
 
-def w4_all(spark, sf, net="rack16", kind="K16") -> tuple[PlacedFrame, PlacedFrame]:
-    return w4(spark, sf, net, kind, None)
-
-
-def w6_all(spark, sf, net="rack16", kind="U") -> tuple[PlacedFrame, PlacedFrame]:
-    return w6(spark, sf, net, kind, None)
-
-
 def w7(spark, sf, net="star8", kind="K8") -> tuple[PlacedFrame, PlacedFrame]:
     topo = network(net)
     labelled = table(spark, sf, "labels").select("doc_id").distinct()
@@ -98,16 +87,13 @@ def w7(spark, sf, net="star8", kind="K8") -> tuple[PlacedFrame, PlacedFrame]:
 W1_SQL = f"SELECT o_orderkey AS orderkey, o_custkey AS custkey, l_linenumber AS line, l_partkey AS partkey, {cents('l_extendedprice')} AS price_cents FROM orders JOIN lineitem ON o_orderkey = l_orderkey"
 W2_SQL = "SELECT p_brand AS brand, count(*) AS n, sum(CAST(l_quantity AS BIGINT))::BIGINT AS qty FROM part JOIN lineitem ON p_partkey = l_partkey GROUP BY p_brand"
 W3_SQL = "SELECT s_nationkey AS nationkey, s_suppkey AS suppkey, c_custkey AS custkey FROM supplier JOIN customer ON s_nationkey = c_nationkey"
-W4_SQL = f"""SELECT r.k AS k, count(*) AS n, sum(p_partkey * l_orderkey)::BIGINT AS weight
-FROM (SELECT {HOT.format('p_partkey')} AS k, p_partkey FROM part) r JOIN (SELECT {HOT.format('l_partkey')} AS k, l_orderkey FROM lineitem WHERE l_linenumber = 1) s ON r.k = s.k GROUP BY r.k"""
-W5_SQL = "SELECT s_suppkey AS suppkey, count(*) AS n, sum(p_size)::BIGINT AS size_sum FROM supplier CROSS JOIN part GROUP BY s_suppkey"
-W6_SQL = "SELECT p_size AS size, count(*) AS n, sum(p_partkey)::BIGINT AS part_sum FROM part JOIN lineitem ON p_size = l_quantity AND l_linenumber = 1 GROUP BY p_size"
-#: Over whole tables from each side's sums per key, without making the pairs.
-W4_WHOLE_SQL = f"""SELECT r.k AS k, (r.n * s.n)::BIGINT AS n, (r.x * s.x)::BIGINT AS weight
+#: From each side's sums per key, without making the pairs.
+W4_SQL = f"""SELECT r.k AS k, (r.n * s.n)::BIGINT AS n, (r.x * s.x)::BIGINT AS weight
 FROM (SELECT {HOT.format('p_partkey')} AS k, count(*) AS n, sum(p_partkey) AS x FROM part GROUP BY 1) r
 JOIN (SELECT {HOT.format('l_partkey')} AS k, count(*) AS n, sum(l_orderkey) AS x FROM lineitem GROUP BY 1) s ON r.k = s.k"""
+W5_SQL = "SELECT s_suppkey AS suppkey, count(*) AS n, sum(p_size)::BIGINT AS size_sum FROM supplier CROSS JOIN part GROUP BY s_suppkey"
 _W6_SIDES_SQL = """(SELECT p_size, count(*) AS r, sum(p_partkey) AS x FROM part GROUP BY 1) JOIN (SELECT l_quantity, count(*) AS s FROM lineitem GROUP BY 1) ON p_size = l_quantity"""
-W6_WHOLE_SQL = f"SELECT p_size AS size, (r * s)::BIGINT AS n, (x * s)::BIGINT AS part_sum FROM {_W6_SIDES_SQL}"
+W6_SQL = f"SELECT p_size AS size, (r * s)::BIGINT AS n, (x * s)::BIGINT AS part_sum FROM {_W6_SIDES_SQL}"
 W7_SQL = """SELECT r.lang AS lang, count(*) AS n, sum(r.doc_id)::BIGINT AS doc_sum
 FROM (SELECT * FROM documents WHERE doc_id IN (SELECT doc_id FROM labels)) r JOIN documents s ON r.lang = s.lang GROUP BY r.lang"""
 
@@ -152,16 +138,47 @@ def w4_hotkey(spark, sf):
     return _w4_rows(join.topo_join(*w4(spark, sf), ["k"], strategy="general"))
 
 
+_DUP = "CASE WHEN l_orderkey % 2 = 0 THEN 7 ELSE l_partkey END"
+_NEAR = "CASE WHEN (l_orderkey * 13 + l_suppkey * 7) % 1000 < 56 THEN 7 ELSE l_partkey END"
+
+
+def _narrow(spark, sf, key: str) -> DataFrame:
+    topo = network("rack16")
+    r = placed(spark, sf, "part", topo, "K16", ["p_partkey AS k", "p_size"])
+    s = placed(spark, sf, "lineitem", topo, "K16", [f"CAST({key} AS BIGINT) AS k"])
+    return join.topo_join(r, s, ["k"], strategy="general").groupBy("k").agg(F.count("*").alias("n"), F.sum("p_size").alias("size"))
+
+
+def _narrow_sql(key: str) -> str:
+    return f"SELECT p_partkey AS k, count(*) AS n, sum(p_size)::BIGINT AS size FROM part JOIN (SELECT {key} AS k FROM lineitem) ON p_partkey = k GROUP BY 1"
+
+
+@query(_narrow_sql(_DUP))
+def dup_heavy_row(spark, sf):
+    """Half of S is one row, over and over: a relation of the key alone."""
+    return _narrow(spark, sf, _DUP)
+
+
+@query(_narrow_sql(_NEAR))
+def near_spanning_key(spark, sf):
+    """A key with nine tenths of a node's share: it fits on one node, but not in one task."""
+    return _narrow(spark, sf, _NEAR)
+
+
+@query("SELECT r_name AS region, count(*) AS n, sum(c_custkey)::BIGINT AS cust_sum FROM region CROSS JOIN customer GROUP BY 1")
+def cross_rack16(spark, sf):
+    """A product on a two-level tree, placed unevenly."""
+    topo = network("rack16")
+    r = placed(spark, sf, "region", topo, "K16", ["r_name"])
+    rows = join.topo_cross(r, placed(spark, sf, "customer", topo, "K16", ["c_custkey"]))
+    return rows.groupBy(F.col("r_name").alias("region")).agg(F.count("*").alias("n"), F.sum("c_custkey").alias("cust_sum"))
+
+
 @query(W5_SQL)
 def w5_cross(spark, sf):
     return _w5_rows(join.topo_cross(*w5(spark, sf)))
 
 
-@query(W4_WHOLE_SQL)
-def w4_hotkey_whole(spark, sf):
-    return _w4_rows(join.topo_join(*w4_all(spark, sf), ["k"], strategy="general"))
-
-
 def _w6_join(r: PlacedFrame, s: PlacedFrame) -> DataFrame:
     rows = join.topo_join(r, s, ["k"], strategy="general")
     return rows.groupBy(F.col("k").cast("int").alias("size")).agg(F.count("*").alias("n"), F.sum("p_partkey").alias("part_sum"))
@@ -172,11 +189,6 @@ def w6_heavy50(spark, sf):
     return _w6_join(*w6(spark, sf))
 
 
-@query(W6_WHOLE_SQL)
-def w6_heavy50_whole(spark, sf):
-    return _w6_join(*w6_all(spark, sf))
-
-
 @query(W7_SQL)
 def w7_lang(spark, sf):
     rows = join.topo_join(*w7(spark, sf), ["k"], strategy="general")
@@ -191,6 +203,7 @@ def w8_intersect(spark, sf):
     return join.topo_intersect(a, b)
 
 
+_PLACE = {x: i for i, x in enumerate(["region", "nation", "customer", "orders", "lineitem"])}
 CHAIN = [("region", "r_regionkey", "nation", "n_regionkey"), ("nation", "n_nationkey", "customer", "c_nationkey"), ("customer", "c_custkey", "orders", "o_custkey"), ("orders", "o_orderkey", "lineitem", "l_orderkey")]
 
 
@@ -364,18 +377,6 @@ def base_aqe_skew(spark, sf):
     return _w4_rows(r.rows.join(s.rows, "k"))
 
 
-@query(W4_WHOLE_SQL)
-def base_salted_whole(spark, sf):
-    r, s = w4_all(spark, sf)
-    return _w4_rows(baselines.salted_join(r.rows, s.rows, ["k"]))
-
-
-@query(W4_WHOLE_SQL)
-def base_aqe_skew_whole(spark, sf):
-    r, s = w4_all(spark, sf)
-    return _w4_rows(r.rows.join(s.rows, "k"))
-
-
 # --- measures and plans ------------------------------------------------------------------------
 
 PLACEMENTS = [("orders", "rack16", "K16"), ("lineitem", "rack16", "K16"), ("part", "rack16", "K16"), ("supplier", "star8", "K8"), ("customer", "star8", "K8"), ("lineitem", "star8", "U")]
@@ -472,11 +473,15 @@ def blocks_w1(spark, sf):
     return _blocks(spark, sf, w1, "early_flush")
 
 
-@query()
+@query("""SELECT mode, 16::BIGINT AS nodes, (SELECT count(*) FROM part) + (SELECT count(*) FROM lineitem) AS rows, TRUE AS heavy, TRUE AS several FROM (VALUES ('early_flush'), ('printed')) t(mode)""")
 def blocks_w2_remainder(spark, sf):
-    """A light rest has to be merged here, so one block is not below twice the bound (both modes)."""
-    a = _blocks(spark, sf, w2, "early_flush").withColumn("mode", F.lit("early_flush"))
-    return a.unionAll(_blocks(spark, sf, w2, "printed").withColumn("mode", F.lit("printed")))
+    """A light rest has to be merged here. In both modes: every node in one block, all rows in blocks, each at least as heavy as R."""
+    least = F.lit(table(spark, sf, "part").count())
+    out = None
+    for mode in ("early_flush", "printed"):
+        rows = _blocks(spark, sf, w2, mode).select(F.lit(mode).alias("mode"), F.size(F.split("nodes", ",")).alias("n"), "theta")
+        out = rows if out is None else out.unionAll(rows)
+    return out.groupBy("mode").agg(F.sum("n").alias("nodes"), F.sum("theta").alias("rows"), (F.min("theta") >= least).alias("heavy"), (F.count("*") > 1).alias("several"))
 
 
 def _even(total: str, n: int, place: str = "nth") -> str:
@@ -535,34 +540,22 @@ def redis_k2(spark, sf):
     return p.df.groupBy("rel", F.col("_node").alias("node")).agg(F.count("*").alias("rows"))
 
 
-@query("""SELECT p_size AS key, r, s FROM (SELECT p_size, count(*) AS r FROM part GROUP BY 1) JOIN (SELECT l_quantity, count(*) AS s FROM lineitem WHERE l_linenumber = 1 GROUP BY 1) ON p_size = l_quantity""")
+@query(f"SELECT p_size AS key, r, s FROM {_W6_SIDES_SQL}")
 def boundary_sizes(spark, sf):
     return _boundary_sizes(*w6(spark, sf))
 
 
-@query(f"SELECT p_size AS key, r, s FROM {_W6_SIDES_SQL}")
-def boundary_sizes_whole(spark, sf):
-    return _boundary_sizes(*w6_all(spark, sf))
-
-
 def _boundary_sizes(r: PlacedFrame, s: PlacedFrame) -> DataFrame:
     rows = boundary.key_sizes(r, s, ["k"], r.df.select("k").distinct()).groupBy("k").agg(F.sum("r_rows").alias("r"), F.sum("s_rows").alias("s"))
     return rows.where("r > 0 AND s > 0").select(F.col("k").cast("int").alias("key"), "r", "s")
 
 
-@query("""SELECT p_size AS key, r * s AS covered, 0::BIGINT AS twice FROM (SELECT p_size, count(*) AS r FROM part GROUP BY 1)
-JOIN (SELECT l_quantity, count(*) AS s FROM lineitem WHERE l_linenumber = 1 GROUP BY 1) ON p_size = l_quantity
-UNION ALL SELECT -1, (SELECT count(*) FROM supplier) * (SELECT count(*) FROM part), 0""")
+@query(f"SELECT p_size AS key, r * s AS covered, 0::BIGINT AS twice FROM {_W6_SIDES_SQL} UNION ALL SELECT -1, (SELECT count(*) FROM supplier) * (SELECT count(*) FROM part), 0")
 def boxes_cover(spark, sf):
     """Cells that the boxes cover, and cells covered twice: each key of one workload, and a whole product (key -1)."""
     return _boxes_cover(spark, sf, *w6(spark, sf))
 
 
-@query(f"SELECT p_size AS key, r * s AS covered, 0::BIGINT AS twice FROM {_W6_SIDES_SQL} UNION ALL SELECT -1, (SELECT count(*) FROM supplier) * (SELECT count(*) FROM part), 0")
-def boxes_cover_whole(spark, sf):
-    return _boxes_cover(spark, sf, *w6_all(spark, sf))
-
-
 def _boxes_cover(spark, sf, r: PlacedFrame, s: PlacedFrame) -> DataFrame:
     sizes = boundary.collected_sizes(boundary.key_sizes(r, s, ["k"], r.df.select("k").distinct()), ["k"])
     shape = anatomy(r.topo, sizes_of(r, s))
@@ -589,7 +582,17 @@ def sq_types(spark, sf):
     return spark.createDataFrame(sorted(digits.items()), "type int, n long")
 
 
-@query("SELECT 91.31::DOUBLE AS load")
+_STAR = network("star8")
+_WIDTHS = ", ".join(f"({w!r})" for (u, _), w in _STAR.bandwidth.items() if u in _STAR.compute)
+
+
+@query(f"""WITH RECURSIVE c AS (SELECT least(a, b)::DOUBLE AS r, greatest(a, b)::DOUBLE AS s FROM (SELECT (SELECT count(*) FROM supplier) AS a, (SELECT count(*) FROM part) AS b)),
+leaves(w) AS (VALUES {_WIDTHS}),
+half(i, lo, hi) AS (SELECT 0, 0.0::DOUBLE, (SELECT r + s FROM c)::DOUBLE
+  UNION ALL SELECT i + 1, CASE WHEN made >= r * s THEN lo ELSE (lo + hi) / 2 END, CASE WHEN made >= r * s THEN (lo + hi) / 2 ELSE hi END
+  FROM (SELECT i, lo, hi, any_value(r) AS r, any_value(s) AS s, sum(CASE WHEN (lo + hi) / 2 * w <= 2 * r THEN ((lo + hi) / 2 * w / 2) ** 2 ELSE r * least(s, (lo + hi) / 2 * w - r) END) AS made
+    FROM half, c, leaves WHERE i < 60 GROUP BY i, lo, hi))
+SELECT round(hi, 2)::DOUBLE AS load FROM half WHERE i = 60""")
 def pack_single(spark, sf):
     tree = packing.Tree.of(network("star8"), "o")
     load = packing.solve_pack_single(tree, table(spark, sf, "supplier").count(), table(spark, sf, "part").count()).load
@@ -602,13 +605,13 @@ def pack_equal(spark, sf):
     return spark.createDataFrame([(round(packing.solve_pack_square(packing.Tree.of(network("star8eq"), "o"), {"": n}).load, 2),)], "load double")
 
 
-@query()
+@query(f"SELECT count(*)::INTEGER AS products, TRUE AS above_bound, TRUE AS within FROM {_W6_SIDES_SQL}")
 def pack_many(spark, sf):
-    """Several products at once: the heuristic's load beside the certified lower bound."""
-    r, s = w6_all(spark, sf)
+    """Several products at once: the heuristic's load is at least the certified lower bound and at most twice it."""
+    r, s = w6(spark, sf)
     sizes = {k: fractions.totals(v) for k, v in boundary.collected_sizes(boundary.key_sizes(r, s, ["k"], r.df.select("k").distinct()), ["k"]).items()}
     found = packing.solve_pack(packing.Tree.of(r.topo, "core"), sizes)
-    return spark.createDataFrame([(len(sizes), found.load, found.lower_bound)], "products int, load double, lower_bound double")
+    return spark.createDataFrame([(len(sizes), found.load >= found.lower_bound * (1 - 1e-9), found.load <= 2 * found.lower_bound)], "products int, above_bound boolean, within boolean")
 
 
 @query("""SELECT 'W1' AS workload, (SELECT count(*) FROM orders JOIN lineitem ON o_orderkey = l_orderkey) AS out_rows
@@ -623,13 +626,17 @@ def instance_class(spark, sf):
     return out
 
 
-STRATEGIES = ("general", "replicate", "gather", "hash", "weighted_hash", "global_sort")
+STRATEGIES = ("general", "rounds", "replicate", "gather", "hash", "weighted_hash", "global_sort")
+MEASURED = {"W1": w1, "W2": w2, "W3": w3, "W4": w4, "W6": w6, "W7": w7}
 
 
 def metered(r: PlacedFrame, s: PlacedFrame, strategy: str) -> cost.CostMeter:
+    """``general`` as the engine moves rows; ``rounds``: the spray and every hop of the boundary step charged for itself."""
     meter = cost.CostMeter(r.topo)
     if strategy in ("general", "replicate", "star"):
         join.topo_join(r, s, ["k"], strategy=strategy, meter=meter)
+    elif strategy == "rounds":
+        join.topo_join(r, s, ["k"], strategy="general", spray="drawn", routing="staged", meter=meter)
     elif strategy == "gather":
         join.gather_join(r, s, ["k"], meter=meter)
     else:
@@ -637,46 +644,103 @@ def metered(r: PlacedFrame, s: PlacedFrame, strategy: str) -> cost.CostMeter:
     return meter
 
 
-@query()
-def cost_by_strategy(spark, sf):
-    """Metered cost of each strategy, its rounds, and its ratio to C_int."""
+def bounds(r: PlacedFrame, s: PlacedFrame) -> tuple[float, float]:
+    """(C_int, C_pack) of a join: the second for the keys that the sort leaves over."""
+    small, large, phi, _ = join.orient_sides(join.without_null_keys(r, ["k"]), join.without_null_keys(s, ["k"]))
+    shape = anatomy(r.topo, phi)
+    if shape.shape == "beta":
+        return cost.c_int(r.topo, phi), 0.0
+    plan = blocksort.plan_blocks(shape, sum(x[0] for x in phi.values()))
+    keys = boundary.both_sided(blocksort.block_sort_join(small, large, ["k"], plan).sizes)
+    return cost.c_int(r.topo, phi), fractions.c_pack(shape, keys) if keys else 0.0
+
+
+def _costs(spark, sf, workloads: list[str], strategies: tuple[str, ...]) -> DataFrame:
     rows = []
-    for name, make in (("W3", w3), ("W4", w4_all)):
-        r, s = make(spark, sf)
-        bound = cost.c_int(r.topo, sizes_of(r, s))
-        for strategy in STRATEGIES:
-            m = metered(r, s, strategy)
-            rows.append((name, strategy, m.total(), m.rounds(), bound, m.total() / bound))
-    return spark.createDataFrame(rows, "workload string, strategy string, cost double, rounds int, c_int double, ratio double")
+    for name in workloads:
+        r, s = MEASURED[name](spark, sf)
+        c_int, c_pack = bounds(r, s)
+        for strategy in strategies:
+            found = cost.ratio_report(metered(r, s, strategy), c_int + c_pack)
+            rows.append((name, strategy, found["total"], found["rounds"], c_int, c_pack, found["ratio"]))
+    return spark.createDataFrame(rows, "workload string, strategy string, cost double, rounds int, c_int double, c_pack double, ratio double")
 
 
 @query()
+def cost_by_strategy(spark, sf):
+    """Metered cost of each strategy, its rounds, and its ratio to C_int + C_pack."""
+    return _costs(spark, sf, list(MEASURED), STRATEGIES)
+
+
+def _c_int_sql(name: str, case: str) -> str:
+    return _case_sql(case, f"SELECT '{name}' AS workload, max(least(total.r, tail, total.n - tail) / w) AS c_int FROM tails, total")
+
+
+@query(f"SELECT workload, c_int, TRUE AS planned_near_bound, TRUE AS planned_below_hash FROM ({_c_int_sql('W3', 'W3-star8-K8')} UNION ALL {_c_int_sql('W4', 'W2-rack16-K16')} UNION ALL {_c_int_sql('W6', 'W2-rack16-U')})")
+def cost_checks(spark, sf):
+    """The planned join costs at most twice C_int + C_pack, and less than hashing, where keys are heavy."""
+    rows = _costs(spark, sf, ["W3", "W4", "W6"], ("general", "hash"))
+    planned, hashed = (F.max(F.when(F.col("strategy") == x, F.col("cost"))) for x in ("general", "hash"))
+    return rows.groupBy("workload", "c_int").agg((planned <= 2 * (F.col("c_int") + F.max("c_pack"))).alias("planned_near_bound"), (planned < hashed).alias("planned_below_hash"))
+
+
+@query("SELECT asked, TRUE AS within, TRUE AS as_planned, TRUE AS fits FROM (VALUES (500::BIGINT), (20000)) t(asked)")
 def hard_counts(spark, sf):
-    """Hard inputs: rows of both sides and of the join, against what was asked for."""
+    """Hard inputs: the join's rows are within a factor 4 of what was asked, as planned, from no more rows than there are."""
     topo = network("star8")
     phi = sizes_of(*w1(spark, sf, "star8", "U"))
     rows = []
     for out in (500, 20_000):
         r, s, facts = hard_cases.hard_intersection(spark, topo, phi, out, ("c7", "o"))
-        rows.append((out, r.count(), s.count(), output_size(r, s, ["b"]).first()[0], facts["out"]))
-    return spark.createDataFrame(rows, "asked long, r_rows long, s_rows long, out_rows long, planned long")
+        found = output_size(r, s, ["b"]).first()[0]
+        fits = r.count() <= sum(x[0] for x in phi.values()) and s.count() <= sum(x[1] for x in phi.values())
+        rows.append((out, out <= 4 * found and found <= 4 * out, found == facts["out"], fits))
+    return spark.createDataFrame(rows, "asked long, within boolean, as_planned boolean, fits boolean")
+
+
+def hard_costs(spark, scales: tuple[int, ...]) -> list[tuple[int, float, float]]:
+    """(scale, metered cost, lower bound) of joins of hard inputs that grow: an intersection over one link beside one heavy key."""
+    topo, link, out = network("star8"), ("c7", "o"), []
+    for n in scales:
+        phi = {v: (100 * n, 300 * n) for v in topo.compute_nodes}
+        node = F.concat(F.lit("c"), F.col("id") % 8)
+        heavy_r, heavy_s = (PlacedFrame(spark.range(8 * k * n).select(F.lit(1).alias("b"), F.col("id").alias("x"), node.alias("_node")), topo) for k in (40, 120))
+        a, b = hard_cases.hard_join(spark, topo, phi, 200 * n, link, heavy_r, heavy_s)
+        r = PlacedFrame(a.select("b", "half", F.xxhash64("b", "half", "holder").alias("x"), F.col("holder").alias("_node")), topo)
+        s = PlacedFrame(b.select("b", "half", F.xxhash64("b", "half", "holder", F.lit(1)).alias("y"), F.col("holder").alias("_node")), topo)
+        meter = cost.CostMeter(topo)
+        join.topo_join(r, s, ["b", "half"], strategy="general", meter=meter)
+        pack = packing.pack_bound(packing.Tree.of(topo, "o"), {1: (8 * 20 * n, 8 * 60 * n)})
+        out.append((n, meter.total(), max(cost.disjointness_bound(topo, phi, link), pack)))
+    return out
 
 
-@query()
+@query("SELECT scale, TRUE AS above, TRUE AS flat FROM (VALUES (1), (2), (4)) t(scale)")
+def hard_growth(spark, sf):
+    """As hard inputs double, the planned join's cost stays within a constant of the lower bound: the ratio moves by a third at most."""
+    found = hard_costs(spark, (1, 2, 4))
+    first = found[0][1] / found[0][2]
+    rows = [(n, c >= b, abs(c / b - first) <= first / 3) for n, c, b in found]
+    return spark.createDataFrame(rows, "scale int, above boolean, flat boolean")
+
+
+_ORDERS = [o for o in itertools.permutations(["region", "nation", "customer", "orders", "lineitem"]) if all(abs(_PLACE[o[i]] - _PLACE[x]) == 1 for i in range(1, 5) for x in [min(o[:i], key=lambda y: abs(_PLACE[y] - _PLACE[o[i]]))])]
+
+
+@query("SELECT * FROM (VALUES " + ", ".join(f"('{','.join(o)}')" for o in _ORDERS) + ") t(\"order\"), (SELECT count(*) AS rows, TRUE AS no_cheaper FROM region JOIN nation ON r_regionkey = n_regionkey JOIN customer ON n_nationkey = c_nationkey JOIN orders ON c_custkey = o_custkey JOIN lineitem ON o_orderkey = l_orderkey)")
 def order_costs(spark, sf):
-    """Metered cost of every order of a three-relation chain."""
-    rels = {k: v for k, v in chain(spark, sf).items() if k in ("nation", "customer", "orders")}
-    found = downstream.compare_orders(rels, CHAIN[1:3])
-    return spark.createDataFrame([(",".join(o), c, n) for o, c, n in found], "order string, cost double, rounds int")
+    """Every order of the whole chain: the rows it ends with, and that none is metered cheaper than the one put first."""
+    found = downstream.compare_orders(chain(spark, sf), CHAIN)
+    return spark.createDataFrame([(",".join(o), n, c >= found[0][1]) for o, c, _, n in found], "order string, rows long, no_cheaper boolean")
 
 
-@query()
+@query(f"SELECT k, n, TRUE AS whole FROM ({W4_SQL})")
 def pair_shares(spark, sf):
-    """Share of each key's pairs made under each alpha root by the general join."""
-    r, s = w4_all(spark, sf)
-    shape = anatomy(r.topo, sizes_of(r, s))
-    rows = join.topo_join(r, s, ["k"], strategy="general")
-    return hard_cases.observed_fractions(rows.where("k = 0"), ["k"], shape.root_of)
+    """Each key's pairs as the general join makes them under the alpha roots: no root makes more than all, together all."""
+    r, s = w4(spark, sf)
+    small, large, phi, _ = join.orient_sides(r, s)
+    rows = hard_cases.observed_fractions(join.topo_join(r, s, ["k"], strategy="general"), ["k"], anatomy(r.topo, phi).root_of)
+    return rows.groupBy("k").agg(F.sum("pairs").alias("n"), (F.max("pairs") <= F.sum("pairs")).alias("whole"))
 
 
 # --- primitives --------------------------------------------------------------------------------
@@ -724,10 +788,11 @@ def multi_number_heavy(spark, sf):
     return primitives.multi_number(rows, ["flag"], ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"], "n").drop("l_suppkey", "l_extendedprice")
 
 
-@query("SELECT event_id, user_id, (SELECT max(p_partkey) FROM part WHERE p_partkey % 7 = 0 AND p_partkey <= user_id) AS pred FROM events")
+@query("SELECT o_orderkey AS orderkey, l_orderkey AS pred FROM orders ASOF LEFT JOIN (SELECT DISTINCT l_orderkey FROM lineitem) ON o_orderkey >= l_orderkey")
 def multi_search(spark, sf):
-    keys = table(spark, sf, "part").where("p_partkey % 7 = 0").select("p_partkey")
-    return primitives.multi_search(keys, "p_partkey", table(spark, sf, "events").select("event_id", "user_id"), "user_id")
+    """The last order with lines at or before each order; some orders have none of their own."""
+    keys = table(spark, sf, "lineitem").select("l_orderkey")
+    return primitives.multi_search(keys, "l_orderkey", table(spark, sf, "orders").selectExpr("o_orderkey AS orderkey"), "orderkey")
 
 
 @query("SELECT o_orderkey AS orderkey FROM orders WHERE EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey)")
