@@ -22,8 +22,10 @@ den * |intersection| >= num * |union|; ``components`` are what links reach.
 Texts travel only for verification: keyed by anchor, with busy anchors dealt to several tasks
 and one anchor's set held at a time; or keyed by tile.
 
-Keys with very many rows (a text with copies by the million, a token or a family of a large
-group) are dealt to several tasks where they meet their table's row (storage.attached).
+Tokens, texts and families with very many rows: minima are pre-aggregated; where rows meet their
+key's row of a table, adaptive execution splits large partitions (tokens, texts: nothing that
+needs the partitioning follows the join), or rows are dealt to several tasks (families and
+anchors, see storage.attached).
 Tables that a later step no longer needs are deleted.
 
 Null, empty and wordless texts have empty sets and link with nothing; texts of fewer than k
@@ -372,36 +374,34 @@ def join(docs: DataFrame, by: Threshold = Threshold(), work: dict | None = None)
     sets = first.where("strip IS NULL").drop("strip", "counts")
     nameless = storage.written(sets.where("doc_id IS NULL").select("doc_id", F.col("n").alias("n_shingles"), F.lit(None).cast("long").alias("component_id")))
     sets = storage.written(sets.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.max(F.struct("n", "sig_a", "sig_b", "vec")).alias("s")).select("doc_id", "s.*"))
-    kinds = storage.written(sets.where("n > 0").groupBy("n", "sig_a", "sig_b").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies")))
+    kinds = storage.written(sets.where("n > 0").groupBy("n", "sig_a", "sig_b").agg(F.min("doc_id").alias("rep")))
     reps = storage.written(storage.only_ids(sets, kinds.select(F.col("rep").alias("doc_id")), "doc_id"))
 
     prefixes = storage.written(_prefix_rows(storage.only_ids(docs, reps.select("doc_id"), "doc_id"), levels, by))
-    blocks = prefixes.groupBy("token").agg(F.min("doc_id").alias("b"), F.max("doc_id").alias("last"), F.count("*").alias("rows")).where("b < last").drop("last")
-    blocks = storage.written(blocks)
-    shared = storage.written(storage.attached(prefixes, blocks, "token", "rows", whole=False).drop("rows"))
+    blocks = prefixes.groupBy("token").agg(F.min("doc_id").alias("b"), F.max("doc_id").alias("last")).where("b < last").drop("last")
+    shared = storage.written(prefixes.join(blocks, "token"))
 
     tried = storage.written(shared.where("doc_id <> b").select(F.col("doc_id").alias("a"), "b").distinct())
     bounded = storage.written(_bounded(tried, reps, by))
     links = _verified(docs, bounded, by)
     found = components(links)
     if work is not None:
-        work |= {"documents": sets.count(), "different sets": kinds.count(), "blocks": blocks.count(), "trials against anchors": tried.count(), "trials that bounds leave open": bounded.count(), "links with anchors": links.count()}
-    storage.discard(first, prefixes, blocks, tried, bounded)
+        work |= {"documents": sets.count(), "different sets": kinds.count(), "blocks": shared.select("token").distinct().count(), "trials against anchors": tried.count(), "trials that bounds leave open": bounded.count(), "links with anchors": links.count()}
+    storage.discard(first, prefixes, tried, bounded)
 
     placed = shared.select("token", "doc_id").join(found, F.col("doc_id") == F.col("id"), "left").select("token", "doc_id", F.coalesce("component", "doc_id").alias("component"))
     placed = storage.written(placed)
-    mixed = storage.written(placed.groupBy("token").agg(F.min("component").alias("family"), F.max("component").alias("high"), F.count("*").alias("rows")).where("family < high").drop("high"))
-    members = storage.written(storage.attached(placed, mixed, "token", "rows", whole=False).select("doc_id", "component", "family").distinct())
+    mixed = placed.groupBy("token").agg(F.min("component").alias("family"), F.max("component").alias("high")).where("family < high").drop("high")
+    members = storage.written(placed.join(mixed, "token").select("doc_id", "component", "family").distinct())
     if work is not None:
         work["members of blocks of several components"] = members.count()
     late = _tile_links(docs, members, reps, by, work)
     if not late.isEmpty():
         found = components(found.select(F.col("id").alias("a"), F.col("component").alias("b")).unionAll(late))
-    storage.discard(shared, placed, mixed, members, reps)
+    storage.discard(shared, placed, members, reps)
 
-    whole = kinds.join(found, F.col("rep") == F.col("id"), "left").select("n", "sig_a", "sig_b", "copies", F.coalesce("component", "rep").alias("component_id"))
-    whole = storage.written(whole)
-    rows = storage.attached(sets.where("n > 0").drop("vec"), whole, ["n", "sig_a", "sig_b"], "copies").select("doc_id", F.col("n").alias("n_shingles"), "component_id")
+    whole = kinds.join(found, F.col("rep") == F.col("id"), "left").select("n", "sig_a", "sig_b", F.coalesce("component", "rep").alias("component_id"))
+    rows = sets.where("n > 0").drop("vec").join(whole, ["n", "sig_a", "sig_b"]).select("doc_id", F.col("n").alias("n_shingles"), "component_id")
     alone = sets.where("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"))
     return rows.unionAll(alone).unionAll(nameless)
 

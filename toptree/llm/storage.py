@@ -47,16 +47,16 @@ def small(table: DataFrame) -> bool:
 HOT = 1_000
 
 
-def attached(rows: DataFrame, table: DataFrame, key: str | list[str], count: str | None = None, whole: bool = True) -> DataFrame:
+def attached(rows: DataFrame, table: DataFrame, key: str | list[str], count: str | None = None) -> DataFrame:
     """``rows`` joined with ``table`` (an inner join, one row a key in the table).
 
-    The table is broadcast while it is small (unless not ``whole``). Otherwise, with ``count``
+    The table is broadcast while it is small. Otherwise, with ``count``
     naming the table's column of how many rows each key has, keys of very many rows (HOT, or a ten
     thousandth of all, so there are ten thousand of them at most) are dealt to as many tasks as
     they are times over that; their row of the table is copied to each. No key is one task's
     main share.
     """
-    if whole and small(table):
+    if small(table):
         return rows.join(F.broadcast(table), key)
     if count is None:
         return rows.join(table, key)
