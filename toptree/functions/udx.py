@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator, Sequence
+from collections.abc import Iterator, Mapping, Sequence
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from toptree.operators import blocksort
+from toptree.operators.join import compare
 from toptree.operators.placement import node_expr
 from toptree.plans import packing
+from toptree.plans.anatomy import anatomy
 from toptree.plans.topology import Topology
 
 
@@ -36,24 +39,6 @@ def fold_product(value: pd.Series) -> float:
     return float(value.prod())
 
 
-def scan_bucket(df: DataFrame, bucket: str, order: Sequence[str], value: str, step: Callable[[float, float], float], start: float, out: str = "scan") -> DataFrame:
-    """A running fold with any Python operator inside each bucket (as one Arrow batch per bucket).
-
-    Buckets must be bounded; see ``primitives.prefix_scan`` for how to cut and carry.
-    """
-    schema = T.StructType([*df.schema.fields, T.StructField(out, T.DoubleType())])
-
-    def run(frame: pd.DataFrame) -> pd.DataFrame:
-        frame = frame.sort_values(list(order))
-        state, scanned = start, []
-        for x in frame[value]:
-            state = step(state, float(x))
-            scanned.append(state)
-        return frame.assign(**{out: scanned})
-
-    return df.groupBy(bucket).applyInPandas(run, schema)
-
-
 def tree_path_udtf(topo: Topology):
     """A table function (u, v) -> the directed links between two nodes, in order."""
     paths = {(u, v): topo.path(u, v) for u in topo.nodes for v in topo.nodes}
@@ -78,11 +63,20 @@ def boxes_udtf(topo: Topology):
     return F.udtf(Boxes, returnType="r_lo long, r_hi long, s_lo long, s_hi long, node string")
 
 
-def register(spark: SparkSession, topo: Topology) -> None:
-    """SQL names: tree_path(u, v), tree_boxes(r, s), square_type_map(area, cap), fold_product(x); views of the network."""
+def register(spark: SparkSession, topo: Topology, phi: Mapping[str, tuple[int, int]] | None = None) -> None:
+    """SQL names: tree_path(u, v), tree_boxes(r, s), square_type_map(area, cap), fold_product(x); views
+    tt_nodes, tt_links, tt_paths of the network and, with the rows each node holds, tt_blocks (block,
+    node, rows) and tt_costs (strategy, cost) of what needs no run."""
     spark.udtf.register("tree_path", tree_path_udtf(topo))
     spark.udtf.register("tree_boxes", boxes_udtf(topo))
     spark.udf.register("square_type_map", square_type_map)
     spark.udf.register("fold_product", fold_product)
     for name, frame in topo.to_frames(spark).items():
         frame.createOrReplaceTempView(f"tt_{name}")
+    if phi is not None:
+        shape = anatomy(topo, phi)
+        plan = blocksort.plan_blocks(shape, sum(x[0] for x in phi.values()))
+        blocks = [(i, v, sum(phi[v])) for v, i in plan.block_of.items()]
+        spark.createDataFrame(blocks, "block int, node string, rows long").createOrReplaceTempView("tt_blocks")
+        costs = [(k, float(v)) for k, v in compare(topo, phi).items()]
+        spark.createDataFrame(costs, "strategy string, cost double").createOrReplaceTempView("tt_costs")

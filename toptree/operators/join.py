@@ -23,9 +23,9 @@ def without_null_keys(p: PlacedFrame, on: Sequence[str]) -> PlacedFrame:
     return p.with_rows(p.df.where(test))
 
 
-def orient_sides(r: PlacedFrame, s: PlacedFrame) -> tuple[PlacedFrame, PlacedFrame, dict, bool]:
+def orient_sides(r: PlacedFrame, s: PlacedFrame, phi: dict | None = None) -> tuple[PlacedFrame, PlacedFrame, dict, bool]:
     """(smaller, larger, rows of both per node, whether they were swapped)."""
-    phi = sizes_of(r, s)
+    phi = sizes_of(r, s) if phi is None else phi
     if sum(x[0] for x in phi.values()) <= sum(x[1] for x in phi.values()):
         return r, s, phi, False
     return s, r, {v: (b, a) for v, (a, b) in phi.items()}, True
@@ -35,14 +35,15 @@ def _ordered(df: DataFrame, on: Sequence[str], r: PlacedFrame, s: PlacedFrame) -
     return df.select(*on, *(c for c in r.columns if c not in on), *(c for c in s.columns if c not in on), NODE)
 
 
-def topo_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], how: str = "inner", strategy: str = "auto", meter: CostMeter | None = None, boundary_mode: str = "spanning", fractions: str = "descent", slack: float = 1, routing: str = "fused", grouping: str = "early_flush", spray: str = "direct") -> DataFrame:
+def topo_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], how: str = "inner", strategy: str = "auto", meter: CostMeter | None = None, boundary_mode: str = "spanning", fractions: str = "descent", slack: float = 1, routing: str = "fused", grouping: str = "early_flush", spray: str = "direct", phi: dict | None = None) -> DataFrame:
     """Equi-join of placed frames; the result keeps ``_node``, the node where each row was made.
 
     ``auto`` replicates the smaller side when every link is cheap to cross with it (no alpha
     link), else sorts in blocks and packs boundary keys. ``slack`` is the area that boxes get at
     first; where they do not cover a key's grid it grows until they do. ``spray`` says how the
-    sort's first hop is metered (see ``blocksort.metered_sort``). Outer joins are the inner join
-    and the rows without a partner, padded where they lie.
+    sort's first hop is metered (see ``blocksort.metered_sort``). ``phi`` gives the rows of both
+    sides per node to plan with (a frozen plan); without it they are counted. Outer joins are the
+    inner join and the rows without a partner, padded where they lie.
     """
     if strategy not in STRATEGIES:
         raise ValueError(f"strategy must be one of {STRATEGIES}")
@@ -51,7 +52,7 @@ def topo_join(r: PlacedFrame, s: PlacedFrame, on: Sequence[str], how: str = "inn
     if clash := (set(r.columns) & set(s.columns)) - set(on):
         raise ValueError(f"columns on both sides: {sorted(clash)}")
     a, b = without_null_keys(r, on), without_null_keys(s, on)
-    small, large, phi, _ = orient_sides(a, b)
+    small, large, phi, _ = orient_sides(a, b, phi)
     shape = anatomy(r.topo, phi)
     if strategy == "worst_case":
         inner = worst_case_join(small, large, on, phi, meter)

@@ -9,11 +9,14 @@ with a large share of the rows is spread over ranges.
 from __future__ import annotations
 
 import math
-from collections.abc import Sequence
+from collections.abc import Callable, Iterator, Sequence
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from toptree.sources.tables import written
+
 #: Sampled rows per range when choosing splitters.
 PER_RANGE = 20
 #: Splitters compared one by one, and most ranges of a plan.
@@ -101,6 +104,52 @@ def prefix_scan(df: DataFrame, order: Sequence[str], value: str, op: str = "sum"
     return scanned.withColumn(out, join(F.col("_part"), F.col("_carry"))).drop("_range", "_part", "_carry")
 
 
+def fold_scan(df: DataFrame, order: Sequence[str], value: str, combine: Callable, kind: str, key: Sequence[str] = (), out: str = "scan", ranges: int | None = None) -> DataFrame:
+    """Each row with the inclusive scan of ``value`` by any associative function, over the order of
+    ``order``; with ``key``, inside each key (a segmented scan). ``kind`` is the result's type.
+
+    Ranges stream through Python in order, one running value at a time; a row per range (its last
+    key and value, and whether it is of one key) is folded on the driver and carried back.
+    """
+    by = [*key, *order]
+    rows = df.withColumn("_range", range_of(by, splitters(df, by, _ranges(df, ranges)), df.schema).cast("int"))
+    rows = rows.repartition("_range").sortWithinPartitions("_range", *by)
+    names = list(key)
+
+    def inside(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        place, state = None, None
+        for frame in frames:
+            found = []
+            for here, x in zip(zip(frame["_range"], *(frame[c] for c in names), strict=True), frame[value], strict=True):
+                state = x if here != place else combine(state, x)
+                place = here
+                found.append(state)
+            yield frame.assign(_part=found)
+
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema)
+    scanned = written(rows.mapInPandas(inside, f"{schema}, _part {kind}"))
+    keys = F.struct(*names) if names else F.struct(F.lit(0).alias("_none"))
+    ends = scanned.groupBy("_range").agg(F.max_by("_part", F.struct(*by)).alias("last"), F.min(keys).alias("lo"), F.max(keys).alias("hi"))
+    carried: dict[int, tuple] = {}  # range -> (key, value) that its first key goes on from
+    state = None
+    for r in sorted(ends.collect(), key=lambda x: x["_range"]):  # a row per range
+        if state is not None:
+            carried[r["_range"]] = state
+        one = r["lo"] == r["hi"] and state is not None and state[0] == tuple(r["hi"])
+        state = (tuple(r["hi"]), combine(state[1], r["last"]) if one else r["last"])
+
+    def across(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for frame in frames:
+            found = []
+            for r, *here, x in zip(frame["_range"], *(frame[c] for c in names), frame["_part"], strict=True):
+                known = carried.get(r)
+                found.append(combine(known[1], x) if known is not None and (not names or known[0] == tuple(here)) else x)
+            yield frame.assign(**{out: found}).drop(columns=["_range", "_part"])
+
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema)
+    return scanned.mapInPandas(across, f"{schema}, {out} {kind}")
+
+
 def multi_number(df: DataFrame, key: Sequence[str], order: Sequence[str], out: str = "_rn", ranges: int | None = None, total: int | None = None) -> DataFrame:
     """Rows of each key numbered 1..n in ``order``; the number of a key's last row is its count.
 
@@ -178,10 +227,3 @@ def semi_join(left: DataFrame, right: DataFrame, on: str, impl: str = "builtin",
     found = multi_search(right.select(on).distinct(), on, left, on, "_pred")
     hit = F.coalesce(F.col("_pred") == F.col(on), F.lit(False))
     return found.where(~hit if anti else hit).drop("_pred")
-
-
-def broadcast_stats(df: DataFrame, most_rows: int) -> DataFrame:
-    """The broadcast of a table of statistics, refused when it has more rows than it should."""
-    if (n := df.limit(most_rows + 1).count()) > most_rows:
-        raise ValueError(f"more than {most_rows} rows ({n}) are not statistics")
-    return F.broadcast(df)

@@ -52,10 +52,5 @@ def redistribute(p: PlacedFrame, target: Mapping[str, Mapping[str, int]] | None
     return p.with_rows(moved.select(*p.columns, NODE))
 
 
-def broadcast_in_block(p: PlacedFrame, nodes: list[str]) -> PlacedFrame:
-    """Each row on every node of a block (the top-up of squares that need more rows than they got)."""
-    return p.with_rows(p.df.withColumn(NODE, F.explode(F.array(*map(F.lit, nodes)))))
-
-
 def holders(p: PlacedFrame) -> DataFrame:
     return p.df.groupBy(NODE).agg(F.count("*").alias("rows")).withColumnRenamed(NODE, "node")

@@ -70,10 +70,12 @@ def op_join_left(spark, sf):
     return table(spark, sf, "orders").selectExpr("o_orderkey AS k").join(table(spark, sf, "lineitem").selectExpr("l_orderkey AS k", "l_linenumber AS line"), "k", "left")
 
 
-@query("SELECT coalesce(o_orderkey, l_orderkey) AS k, o_custkey AS cust, l_linenumber AS line FROM (SELECT * FROM orders WHERE o_orderkey % 3 <> 0) FULL JOIN (SELECT * FROM lineitem WHERE l_orderkey % 2 = 0) ON o_orderkey = l_orderkey")
+@query("SELECT coalesce(o_orderkey, l_partkey) AS k, o_custkey AS cust, l_linenumber AS line FROM orders FULL JOIN lineitem ON o_orderkey = l_partkey * 11")
 def op_join_full(spark, sf):
-    a = table(spark, sf, "orders").where("o_orderkey % 3 <> 0").selectExpr("o_orderkey AS k", "o_custkey AS cust")
-    return a.join(table(spark, sf, "lineitem").where("l_orderkey % 2 = 0").selectExpr("l_orderkey AS k", "l_linenumber AS line"), "k", "full")
+    """Orders without a partner and lines without one: parts' numbers, spread, as if they were orders'."""
+    a = table(spark, sf, "orders").selectExpr("o_orderkey AS j", "o_orderkey", "o_custkey AS cust")
+    b = table(spark, sf, "lineitem").selectExpr("l_partkey * 11 AS j", "l_partkey", "l_linenumber AS line")
+    return a.join(b, "j", "full").select(F.coalesce("o_orderkey", "l_partkey").alias("k"), "cust", "line")
 
 
 @query("SELECT o_orderkey AS k FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem)")
@@ -111,11 +113,20 @@ def op_join_asof(spark, sf):
     return found.where("last_event IS NOT NULL").select("k", "last_event")
 
 
+@query("""WITH t AS (SELECT o_orderkey AS k, o_custkey, TIMESTAMP '2024-01-01' + INTERVAL (o_orderkey % 720) HOUR AS t0 FROM orders),
+e AS (SELECT user_id, ts, max(event_id) AS id FROM events GROUP BY 1, 2),
+b AS (SELECT k, e.ts, id, t0 FROM t ASOF LEFT JOIN e ON o_custkey = user_id AND t0 >= ts), f AS (SELECT k, e.ts, id, t0 FROM t ASOF LEFT JOIN e ON o_custkey = user_id AND t0 <= ts)
+SELECT k, CASE WHEN f.id IS NULL OR epoch_us(b.t0) - epoch_us(b.ts) <= epoch_us(f.ts) - epoch_us(f.t0) THEN b.id ELSE f.id END AS event FROM b JOIN f USING (k)""")
+def op_join_asof_nearest(spark, sf):
+    times = table(spark, sf, "orders").selectExpr("o_orderkey AS k", "o_custkey AS user_id", "TIMESTAMP_NTZ '2024-01-01' + make_interval(0, 0, 0, 0, o_orderkey % 720) AS ts")
+    return R.as_of_join(times, table(spark, sf, "events").select("user_id", "ts", "event_id"), "user_id", "ts", "event_id", "event", "nearest").select("k", "event")
+
+
 @query("SELECT a.event_id AS first_id, b.event_id AS second_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR AND a.event_id <> b.event_id")
 def op_join_interval(spark, sf):
     e = table(spark, sf, "events")
     a, b = e.select("user_id", F.col("ts").alias("a"), F.col("event_id").alias("first_id")), e.select("user_id", F.col("ts").alias("b"), F.col("event_id").alias("second_id"))
-    return R.interval_join(a, b, ["user_id"], "a", "b", "1 HOUR").where("first_id <> second_id").select("first_id", "second_id")
+    return R.interval_join(a, b, ["user_id"], "a", "b", 3600).where("first_id <> second_id").select("first_id", "second_id")
 
 
 @query("SELECT k, line, partkey FROM (SELECT o_orderkey AS k, l_linenumber AS line, l_partkey AS partkey, row_number() OVER (PARTITION BY o_orderkey ORDER BY l_extendedprice DESC, l_partkey, l_linenumber) AS n FROM orders JOIN lineitem ON o_orderkey = l_orderkey) WHERE n <= 2")
@@ -171,10 +182,15 @@ def op_pivot(spark, sf):
     return rows.select("user_id", F.coalesce("click", F.lit(0)).alias("click"), F.coalesce("view", F.lit(0)).alias("view"))
 
 
-@query()
+@query("SELECT count(DISTINCT user_id) AS users, TRUE AS near, TRUE AS sketch_near, TRUE AS median_near FROM events")
 def op_approx(spark, sf):
+    """Approximate counts and a median, each within its error of the exact value."""
     rows = table(spark, sf, "events")
-    return rows.agg(F.approx_count_distinct("user_id").alias("users"), F.percentile_approx("value", 0.5, 1000).alias("median"), F.hll_sketch_estimate(F.hll_sketch_agg("user_id")).alias("hll"))
+    users = F.count_distinct("user_id")
+    found = rows.agg(users.alias("users"), F.approx_count_distinct("user_id", 0.02).alias("a"), F.hll_sketch_estimate(F.hll_sketch_agg("user_id")).alias("h"), F.percentile_approx("value", 0.5, 1000).alias("m"), F.count("*").alias("n"))
+    below = rows.join(F.broadcast(found.select("m", "n")), F.lit(True)).agg((F.abs(F.count_if(F.col("value") <= F.col("m")) / F.first("n") - 0.5) <= 0.002).alias("median_near"))
+    near = lambda c: F.abs(F.col(c) / F.col("users") - 1) <= 0.06
+    return found.select("users", near("a").alias("near"), near("h").alias("sketch_near")).join(below, F.lit(True))
 
 
 @query("""SELECT o_orderkey AS k, row_number() OVER w AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr, ntile(3) OVER w AS tile, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd
@@ -309,6 +325,12 @@ def op_sample_det(spark, sf):
     return table(spark, sf, "lineitem").where("l_orderkey % 10 = 3").selectExpr("l_orderkey AS k", "l_linenumber AS line", "l_partkey AS part")
 
 
+@query("SELECT event_id, event_type AS type FROM events WHERE ('0x' || substr(md5('s:' || event_id), 1, 8))::BIGINT / 4294967296.0 < CASE event_type WHEN 'click' THEN 0.5 WHEN 'view' THEN 0.25 ELSE 0 END")
+def op_sample_strat(spark, sf):
+    """Half of the clicks, a quarter of the views, none of the others, alike in every run."""
+    return R.stratified_sample(table(spark, sf, "events").select("event_id", F.col("event_type").alias("type")), "type", {"click": 0.5, "view": 0.25}, ["event_id"], "s")
+
+
 @query("SELECT date_trunc('hour', ts) AS start, count(*) AS n FROM events GROUP BY 1")
 def op_win_tumble(spark, sf):
     return table(spark, sf, "events").groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n")).select(F.col("window.start").alias("start"), "n")
@@ -328,12 +350,14 @@ def op_win_session(spark, sf):
     return table(spark, sf, "events").groupBy("user_id", F.session_window("ts", "30 minutes")).agg(F.count("*").alias("n")).select("user_id", F.col("session_window.start").alias("start"), "n")
 
 
-@query("SELECT p_partkey AS k, p_partkey // 4 AS cell, CASE WHEN (p_partkey * 11) % 100 < 40 THEN 'c0' WHEN (p_partkey * 11) % 100 < 60 THEN 'c1' WHEN (p_partkey * 11) % 100 < 70 THEN 'c2' WHEN (p_partkey * 11) % 100 < 80 THEN 'c3' WHEN (p_partkey * 11) % 100 < 85 THEN 'c4' WHEN (p_partkey * 11) % 100 < 90 THEN 'c5' WHEN (p_partkey * 11) % 100 < 95 THEN 'c6' ELSE 'c7' END AS node FROM part")
+@query("SELECT p_partkey AS k, p_partkey // 4 AS cell, CASE WHEN (p_partkey * 11) % 100 < 40 THEN 'c0' WHEN (p_partkey * 11) % 100 < 60 THEN 'c1' WHEN (p_partkey * 11) % 100 < 70 THEN 'c2' WHEN (p_partkey * 11) % 100 < 80 THEN 'c3' WHEN (p_partkey * 11) % 100 < 85 THEN 'c4' WHEN (p_partkey * 11) % 100 < 90 THEN 'c5' WHEN (p_partkey * 11) % 100 < 95 THEN 'c6' ELSE 'c7' END AS node, (8 * p_size) // 64 + (8 * p_size) // 16 % 4 + (8 * p_size) // 4 % 4 + (8 * p_size) % 4 AS squares FROM part")
 def op_udf(spark, sf):
+    """Two functions that stay in generated code, and a pandas one: the squares that an area is cut into."""
     from toptree.queries.common import K8
 
     k = F.col("p_partkey")
-    return table(spark, sf, "part").select(k.alias("k"), udx.cell(k, 2).alias("cell"), udx.node_of(k * 11, K8, network("star8").compute_nodes).alias("node"))
+    squares = F.aggregate(F.map_values(udx.square_type_map(F.col("p_size").cast("double"), F.lit(3))), F.lit(0).cast("long"), lambda a, x: a + x)
+    return table(spark, sf, "part").select(k.alias("k"), udx.cell(k, 2).alias("cell"), udx.node_of(k * 11, K8, network("star8").compute_nodes).alias("node"), squares.alias("squares"))
 
 
 @query("SELECT p_brand AS brand, round(product(1 + p_size / 1000.0), 6)::DOUBLE AS product FROM part GROUP BY 1")
@@ -342,10 +366,14 @@ def op_udaf(spark, sf):
     return rows.groupBy("brand").agg(F.round(udx.fold_product("x"), 6).alias("product"))
 
 
-_PATHS = ", ".join(f"('{u}', '{v}', {i}, '{a}', '{b}')" for u in ("c0", "c5") for v in network("rack16").compute_nodes for i, (a, b) in enumerate(network("rack16").path(u, v)))
+_LINKS = ", ".join(f"('{u}', '{v}')" for u, v in network("rack16").bandwidth)
+_NODES = ", ".join(f"('{v}')" for v in network("rack16").compute_nodes)
 
 
-@query(f"SELECT * FROM (VALUES {_PATHS}) t(src, dst, hop, link_src, link_dst)")
+@query(f"""WITH RECURSIVE links(a, b) AS (VALUES {_LINKS}), nodes(v) AS (VALUES {_NODES}),
+walk(src, node, came, hops) AS (SELECT v, v, '', []::STRUCT(a VARCHAR, b VARCHAR)[] FROM nodes WHERE v IN ('c0', 'c5')
+  UNION ALL SELECT src, b, node, list_append(hops, {{'a': a, 'b': b}}) FROM walk JOIN links ON a = node WHERE b <> came)
+SELECT src, node AS dst, hop::INTEGER AS hop, hops[hop + 1].a AS link_src, hops[hop + 1].b AS link_dst FROM (SELECT src, node, hops, unnest(range(0, len(hops))) AS hop FROM walk JOIN nodes ON v = node)""")
 def op_udtf(spark, sf):
     topo = network("rack16")
     spark.udtf.register("tree_path", udx.tree_path_udtf(topo))
@@ -353,9 +381,6 @@ def op_udtf(spark, sf):
     return spark.sql("SELECT src, dst, hop, link_src, link_dst FROM {pairs}, LATERAL tree_path(src, dst)", pairs=pairs)
 
 
-_LINKS = ", ".join(f"('{u}', '{v}')" for u, v in network("rack16").bandwidth)
-
-
 @query(f"""WITH RECURSIVE links(src, dst) AS (VALUES {_LINKS}), walk(node, came, depth) AS (
 SELECT 'c0', '', 0 UNION ALL SELECT dst, node, depth + 1 FROM walk JOIN links ON src = node WHERE dst <> came) SELECT node, depth FROM walk""")
 def op_recursive(spark, sf):

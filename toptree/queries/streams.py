@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import functions as F
 
 from toptree.operators.placement import place
@@ -69,16 +71,35 @@ def st_static_join(spark, sf):
     return S.drained(_events(spark, sf).join(known, "user_id").groupBy(F.col("event_type").alias("type")).agg(F.count("*").alias("n")), "complete")
 
 
-@query()
-def st_late(spark, sf):
-    """Rows behind the watermark are dropped: with no allowance, windows closed by an earlier file stay as they were."""
+_CUT, _NEXT = "TIMESTAMP '2024-01-16'", "TIMESTAMP '2024-01-20'"
+
+
+def _late_feed(spark, sf):
+    """The second half of the month in two files, the first half after it (the engine filters by the watermark of the batch before the last)."""
     rows = table(spark, sf, "events")
-    path = S.stream_of_table(rows.where("event_id % 2 = 0"), 1)
-    rows.where("event_id % 2 = 1").repartition(1).write.mode("append").parquet(path)
-    counted = S.tumbling(S.file_stream(spark, path, rows), "ts", "1 hour", "0 seconds", F.count("*").alias("n"))
+    cut, after = (F.expr(x.replace("TIMESTAMP", "TIMESTAMP_NTZ")) for x in (_CUT, _NEXT))
+    ts = F.col("ts")
+    path = S.stream_of_table(rows.where((ts >= cut) & (ts < after)), 1)
+    for part in (ts >= after, ts < cut):
+        rows.where(part).repartition(1).write.mode("append").parquet(path)
+    return S.file_stream(spark, path, rows)
+
+
+@query(f"SELECT epoch(h)::BIGINT AS start, n FROM (SELECT date_trunc('hour', ts) AS h, count(*) AS n FROM events WHERE ts >= {_CUT} GROUP BY 1) WHERE h + INTERVAL 1 HOUR <= (SELECT max(ts) FROM events)")
+def st_late(spark, sf):
+    """Rows behind the watermark are dropped: none of the first half, which comes last, changes a window."""
+    counted = S.tumbling(_late_feed(spark, sf), "ts", "1 hour", "0 seconds", F.count("*").alias("n"))
     return S.drained(counted, "append").select(F.unix_timestamp("window.start").alias("start"), "n")
 
 
+@query(f"SELECT 0::BIGINT AS batch, count(*) AS rows, 0::BIGINT AS late FROM events WHERE ts >= {_CUT} AND ts < {_NEXT} UNION ALL SELECT 1, count(*), 0 FROM events WHERE ts >= {_NEXT} UNION ALL SELECT 2, count(*), count(*) FROM events WHERE ts < {_CUT}")
+def st_late_counted(spark, sf):
+    """The dropped rows, counted batch by batch."""
+    counter = S.LateCounter("ts", 0)
+    counter.start(_late_feed(spark, sf)).awaitTermination()
+    return spark.createDataFrame(counter.counts, "batch long, rows long, late long")
+
+
 @query("SELECT CASE WHEN (event_id * 7) % 100 < 40 THEN 'c0' WHEN (event_id * 7) % 100 < 60 THEN 'c1' WHEN (event_id * 7) % 100 < 70 THEN 'c2' WHEN (event_id * 7) % 100 < 80 THEN 'c3' WHEN (event_id * 7) % 100 < 85 THEN 'c4' WHEN (event_id * 7) % 100 < 90 THEN 'c5' WHEN (event_id * 7) % 100 < 95 THEN 'c6' ELSE 'c7' END AS node, count(*) AS rows FROM events GROUP BY 1")
 def st_placed_counts(spark, sf):
     rows = S.placed_counts(_events(spark, sf), network("star8"), F.col("event_id") * 7, list(K8))
@@ -87,13 +108,13 @@ def st_placed_counts(spark, sf):
 
 @query("SELECT event_id, c_nationkey AS nation FROM events JOIN customer ON user_id = c_custkey")
 def st_batch_join(spark, sf):
-    """Each micro-batch joined with a placed static table, appended to files."""
+    """Each micro-batch joined with a placed static table by a frozen plan, written to files by batch number."""
     from toptree.sources.tables import shared_folder
 
     topo = network("star8")
     static = place(table(spark, sf, "customer").selectExpr("c_custkey AS user_id", "c_nationkey"), topo, F.expr("user_id * 3"), K8)
-    out = f"{shared_folder(spark)}/joined-{id(static):x}"
-    planner = S.BatchPlanner(static, ["user_id"], lambda b: place(b.select("user_id", "event_id"), topo, F.expr("event_id * 7"), K8), lambda df, n: df.write.mode("append").parquet(out))
+    out = f"{shared_folder(spark)}/joined-{uuid.uuid4().hex}"
+    planner = S.BatchPlanner(static, ["user_id"], lambda b: place(b.select("user_id", "event_id"), topo, F.expr("event_id * 7"), K8), lambda df, n: df.write.mode("overwrite").parquet(f"{out}/batch={n}"))
     planner.start(_events(spark, sf)).awaitTermination()
     return spark.read.parquet(out).select("event_id", F.col("c_nationkey").alias("nation"))
 
