@@ -93,11 +93,11 @@ def test_grades_come_from_the_labels(spark):
 
 
 def test_a_repeated_id_is_learned_once(spark):
-    """However often a labelled id occurs, one of its rows is learned: the one of smallest text hash."""
+    """However often a labelled id occurs, one of its rows is learned, and a task passes few of them on."""
     labels = spark.createDataFrame([(i, i % 2, i % 2) for i in range(20)], "doc_id long, quality int, toxic int")
     once = spark.createDataFrame([(i, f"w{i % 2} x") for i in range(20)], "doc_id long, text string")
     many = once.unionAll(once.where("doc_id = 3").crossJoin(spark.range(5000)).select("doc_id", "text"))
-    assert linear.labelled_sample(many, labels, "toxic", 100, 11).count() == 20
+    assert linear.hashed_rows(linear.labelled_sample(many, labels, "toxic", 100, 11).coalesce(1), toxicity.features).count() == 20
     assert all((a == b).all() for a, b in zip(toxicity.fit(once, labels), toxicity.fit(many, labels), strict=True))
 
 

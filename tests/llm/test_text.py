@@ -77,4 +77,4 @@ def test_memory_of_a_very_long_text():
     quality_rules.measures(raw, offsets, (5,))
     peak = tracemalloc.get_traced_memory()[1]
     tracemalloc.stop()
-    assert peak < 45 * len(raw) + 60 * textnp.SEGMENT
+    assert peak < 8 * len(raw) + 180 * len(words.hash) + 60 * textnp.SEGMENT

@@ -3,13 +3,15 @@
 Features of a text are slots of a fixed table (2**bits), found by hashing; see textnp. The sample
 is the labelled documents with the smallest hash of their id, at most ``most_rows`` of them and
 at most MOST_FEATURES features in all (documented bounds of the fit, the only things here that
-are bounded). Of rows that share an id, the one with the smallest hash of its text is learned, so
-repeated rows cannot swell the fit. Rows are hashed to features in parallel and learned in one
-task in the order of the id's hash, so a lost executor or a second run gives the same weights.
+are bounded). Of rows that share an id, the one with the smallest digest of its features is
+learned; a task passes a row of an id on only if its digest is below those before it, so repeated
+rows cannot swell the fit. Rows are hashed to features in parallel and learned in one task in the
+order of the id's hash, so a lost executor or a second run gives the same weights.
 """
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -28,7 +30,7 @@ Features = Callable[[np.ndarray, np.ndarray], tuple[np.ndarray, np.ndarray, np.n
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, column: str, most_rows: int, seed: int) -> DataFrame:
-    """(h, y, text) of at most ``most_rows`` labelled documents.
+    """(h, y, text) of the rows of at most ``most_rows`` labelled documents.
 
     A document with several labels takes the largest; null labels and ids are left out.
     """
@@ -39,30 +41,42 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, column: str, most_rows:
         .withColumn("h", F.xxhash64("doc_id", F.lit(seed)))
     )
     chosen = storage.written(label.orderBy("h", "doc_id").limit(most_rows))
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id")
-    # pre-aggregated where texts lie: of a repeated id, one row a task goes on
-    one = rows.groupBy("h", "y", "doc_id").agg(F.min_by("text", F.xxhash64("text")).alias("text"))
-    return one.select("h", "y", "text")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    return rows.join(F.broadcast(chosen), "doc_id").select("h", "y", "text")
 
 
-def fit(sample: DataFrame, features: Features, learn: Callable, epochs: int) -> dict[str, np.ndarray]:
-    """What ``learn(list of (slots, values), labels, epochs)`` returns, run in one task."""
+def hashed_rows(sample: DataFrame, features: Features) -> DataFrame:
+    """h, y, digest, slots, vals of the sample's rows, but for rows of an id that a row before has beaten."""
 
-    def hashed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        least: dict[int, int] = {}
         for batch in batches:
-            h, y = batch.column("h"), batch.column("y")
+            h, y = batch.column("h").to_pylist(), batch.column("y").to_pylist()
             for rows, data, offsets in textnp.blocks(batch.column("text")):
                 owner, slot, value = features(data, offsets)
                 cuts = np.searchsorted(owner, np.arange(rows.stop - rows.start + 1))
-                packed = [(slot[a:b].astype(np.int32).tobytes(), value[a:b].astype(np.float32).tobytes()) for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
-                n = rows.stop - rows.start
-                yield pa.RecordBatch.from_arrays([h.slice(rows.start, n), y.slice(rows.start, n), pa.array([p[0] for p in packed], pa.binary()), pa.array([p[1] for p in packed], pa.binary())], ["h", "y", "slots", "vals"])
+                out = []
+                for i, a, b in zip(range(rows.start, rows.stop), cuts[:-1], cuts[1:], strict=True):
+                    slots, vals = slot[a:b].astype(np.int32).tobytes(), value[a:b].astype(np.float32).tobytes()
+                    digest = int.from_bytes(hashlib.blake2b(slots + vals, digest_size=8).digest(), "little", signed=True)
+                    if h[i] not in least or digest < least[h[i]]:
+                        least[h[i]] = digest
+                        out.append((h[i], y[i], digest, slots, vals))
+                yield pa.RecordBatch.from_arrays([pa.array([x[j] for x in out], t) for j, t in enumerate((pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.binary()))], ["h", "y", "digest", "slots", "vals"])
+
+    return sample.mapInArrow(run, "h long, y int, digest long, slots binary, vals binary")
+
+
+def fit(sample: DataFrame, features: Features, learn: Callable, epochs: int) -> dict[str, np.ndarray]:
+    """What ``learn(list of (slots, values), labels, epochs)`` returns, run in one task."""
 
     def train(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        xs, ys, held = [], [], 0
+        xs, ys, held, last = [], [], 0, None
         for frame in frames:
-            for y, s, v in zip(frame["y"], frame["slots"], frame["vals"], strict=True):
-                held += len(v) // 4
+            for h, y, s, v in zip(frame["h"], frame["y"], frame["slots"], frame["vals"], strict=True):
+                if h == last:  # an id's other rows have larger digests
+                    continue
+                last, held = h, held + len(v) // 4
                 if held > MOST_FEATURES:
                     break
                 xs.append((np.frombuffer(s, np.int32), np.frombuffer(v, np.float32)))
@@ -70,8 +84,7 @@ def fit(sample: DataFrame, features: Features, learn: Callable, epochs: int) ->
         model = learn(xs, np.array(ys, np.int64), epochs)
         yield pd.DataFrame({"name": list(model), "data": [x.tobytes() for x in model.values()]})
 
-    rows = sample.mapInArrow(hashed, "h long, y int, slots binary, vals binary")
-    rows = rows.repartition(1).sortWithinPartitions("h", "y", "slots")
+    rows = hashed_rows(sample, features).repartition(1).sortWithinPartitions("h", "digest")
     return {r["name"]: bytes(r["data"]) for r in rows.mapInPandas(train, "name string, data binary").collect()}
 
 

@@ -11,7 +11,7 @@ only looks at the starts left by the one before it, and clean texts cost one sor
 Nulls and texts without words: no words, all counts 0, rejected by the base rule. A null doc_id
 is carried. Repeated rows are judged each for itself; columns other than doc_id and text are
 not read. An empty table gives none. A text of any length is judged whole: it is split to words
-in pieces (see textnp) and then takes about 8 bytes a byte and 100 bytes a word.
+in pieces (see textnp) and then takes about 8 bytes a byte and 180 bytes a word.
 """
 
 from __future__ import annotations

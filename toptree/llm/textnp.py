@@ -20,10 +20,10 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 #: Bytes of text treated at once; a longer text is treated alone.
-BLOCK_BYTES = 1 << 20
+BLOCK_BYTES = 1 << 19
 
 #: Bytes whose words are looked for at once.
-SEGMENT = 1 << 21
+SEGMENT = 1 << 20
 
 _U = np.uint64
 _BASE = 0x9E3779B97F4A7C15 | 1
