@@ -88,11 +88,10 @@ def draw(doc_id: Column, size: Column, seed: str = SEED) -> Column:
 def strata(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, seed: str = SEED) -> DataFrame:
     """(_mix_key, _mix_class, _n, _mix_size, _mix_target, _mix_times, _mix_cut) per source and class of sizes.
 
-    Of ``sizes`` (doc_id, source, size), a document is taken _mix_times, and once more if its
-    draw is at most _mix_cut.
+    Of ``sizes`` (see ``_sizes``), a document is taken _mix_times, and once more if its draw is at
+    most _mix_cut.
     """
-    rows = sizes.select(_key(F.col("source")).alias("_mix_key"), F.expr(size_class("size")).cast("int").alias("_mix_class"), draw(F.col("doc_id"), F.col("size"), seed).alias("draw"))
-    rows = rows.withColumn("cell", F.floor(F.col("draw") * CELLS * CELLS).cast("int"))
+    rows = sizes.select("_mix_key", "_mix_class", F.col("_mix_draw").alias("draw")).withColumn("cell", F.floor(F.col("draw") * CELLS * CELLS).cast("int"))
     stratum = ["_mix_key", "_mix_class"]
     cells = storage.written(rows.groupBy(*stratum, "cell").agg(F.count("*").alias("n")))
     table = targets(sizes, weights, most).select(_key(F.col("source")).alias("_mix_key"), F.col("source_size").alias("_mix_size"), F.col("target").alias("_mix_target"))
@@ -125,32 +124,34 @@ def strata(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOS
     return storage.written(table.join(cuts, stratum, "left").select(*stratum, "_n", "_mix_size", "_mix_target", "_mix_times", found.alias("_mix_cut")))
 
 
-def _with_strata(rows: DataFrame, source: Column, size: Column, table: DataFrame) -> DataFrame:
-    """Rows with what ``strata`` has for their source and size."""
-    rows = rows.withColumn("_mix_words", size).withColumn("_mix_key", _key(source)).withColumn("_mix_class", F.expr(size_class("_mix_words")).cast("int"))
-    return storage.attached(rows, table, ["_mix_key", "_mix_class"], "_n")
+def _marked(docs: DataFrame, size: Column, seed: str) -> DataFrame:
+    """Documents with their size, draw, and the source and class that their stratum goes by."""
+    rows = docs.withColumn("_mix_words", size).withColumn("_mix_draw", draw(F.col("doc_id"), F.col("_mix_words"), seed))
+    return rows.withColumn("_mix_key", _key(F.col("source"))).withColumn("_mix_class", F.expr(size_class("_mix_words")).cast("int"))
 
 
-def _copies(doc_id: Column, seed: str) -> Column:
-    return F.col("_mix_times") + F.when(draw(doc_id, F.col("_mix_words"), seed) <= F.col("_mix_cut"), 1).otherwise(0)
+def _sizes(docs: DataFrame, seed: str) -> DataFrame:
+    rows = _marked(docs.select("doc_id", "source", "text"), n_words(F.col("text")), seed)
+    return storage.written(rows.drop("text").withColumnRenamed("_mix_words", "size"))
 
 
-def _sizes(docs: DataFrame) -> DataFrame:
-    return storage.written(docs.select("doc_id", "source", n_words(F.col("text")).alias("size")))
+def _copies() -> Column:
+    return F.col("_mix_times") + F.when(F.col("_mix_draw") <= F.col("_mix_cut"), 1).otherwise(0)
 
 
 def plan(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, seed: str = SEED) -> DataFrame:
     """doc_id, size, source_size, target and ``taken`` words of every document; texts are read once."""
-    sizes = _sizes(docs)
-    rows = _with_strata(sizes, F.col("source"), F.col("size"), strata(sizes, weights, most, seed))
-    taken = (_copies(F.col("doc_id"), seed) * F.col("size")).cast("long").alias("taken")
+    sizes = _sizes(docs, seed)
+    rows = storage.attached(sizes, strata(sizes, weights, most, seed), ["_mix_key", "_mix_class"], "_n")
+    taken = (_copies() * F.col("size")).cast("long").alias("taken")
     return rows.select("doc_id", "size", F.col("_mix_size").alias("source_size"), F.col("_mix_target").alias("target"), taken)
 
 
 def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, seed: str = SEED) -> DataFrame:
-    """The rows of ``docs``, each as often as it is taken, with all their columns."""
-    rows = _with_strata(docs, F.col("source"), n_words(F.col("text")), strata(_sizes(docs), weights, most, seed))
-    return rows.withColumn("_mix_copy", F.explode(F.array_repeat(F.lit(1), _copies(F.col("doc_id"), seed).cast("int")))).select(*(F.col(f"`{x}`") for x in docs.columns))
+    """The rows of ``docs``, each as often as it is taken, with all their columns; texts are read twice."""
+    table = strata(_sizes(docs, seed), weights, most, seed)
+    rows = storage.attached(_marked(docs, n_words(F.col("text")), seed), table, ["_mix_key", "_mix_class"], "_n")
+    return rows.withColumn("_mix_copy", F.explode(F.array_repeat(F.lit(1), _copies().cast("int")))).select(*(F.col(f"`{x}`") for x in docs.columns))
 
 
 _DRAW_SQL = "('0x' || substr(md5({0}), 1, 13))::BIGINT::DOUBLE / 4503599627370496.0"
