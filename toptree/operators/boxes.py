@@ -24,7 +24,7 @@ from toptree.plans.packing import Box
 from toptree.sources.tables import positioned
 
 #: Most rows along one side of a box that one join group holds; larger boxes are tiled.
-TILE = 1 << 14
+TILE = 1 << 12
 #: Most cells that the numbers of one key and side fall into.
 CELLS = 64
 #: Most (box, cell) pairs that a plan broadcasts; more are joined by a shuffle.
