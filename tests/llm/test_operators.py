@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 import random
 import zlib
 
@@ -251,7 +252,7 @@ def test_rotations(spark, same_as_sql):
     df = spark.createDataFrame([(*r, 1) for r in rows], "conv_id long, turn long, role string, text string, start int")
     same_as_sql(chat.rotations(df), chat.ROTATIONS_SQL, tables={"conversations": df.drop("start").toArrow()})
     for d in chat.dialogues(df).collect():
-        mine = [t for c, n, r, t in sorted(rows, key=lambda x: (x[1] is not None, x[1] or 0, str(x[2]), str(x[3]))) if c == d["conv_id"] and r == d["speaker"]]
+        mine = [t for c, n, r, t in sorted(rows, key=lambda x: (x[1] is not None, x[1] or 0, str(x[2]), hashlib.md5((x[3] or "").encode()).hexdigest())) if c == d["conv_id"] and r == d["speaker"]]
         assert [d["text"][m["start"] : m["end"]] for m in d["masks"]] == [(t or "") + "<|end|>" for t in mine]
     assert chat.rotations(df.limit(0)).count() == 0
 
@@ -480,6 +481,15 @@ def test_every_licence_of_a_document_is_listed(spark):
         assert r["dice"] == (best["dice"] if best else 0.0) and (r["licence"] is None) == (best is None)
 
 
+def test_variants_of_a_licence(spark):
+    """Texts that are nearly alike: only the licence that fits best is listed, and both if both are there."""
+    whole = {k: [t for t in ts if len(t) > 1_000][0].strip() for k, ts in licences.TEMPLATES.items() if k.startswith("bsd")}
+    gpl = {k: next(t for t in licences.TEMPLATES[k] if t.startswith("This work") and "General" in t) for k in ("gpl-2.0", "gpl-3.0", "lgpl-2.1", "lgpl-3.0")}
+    texts = [*whole.values(), "\n\n".join([whole["bsd-2-clause"], prose(200, 1), whole["bsd-3-clause"]]), *gpl.values()]
+    got = [{m["licence"] for m in r["matches"]} for r in licences.scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).orderBy("doc_id").collect()]
+    assert got == [{"bsd-2-clause"}, {"bsd-3-clause"}, {"bsd-2-clause", "bsd-3-clause"}, *({k} for k in gpl)]
+
+
 def test_a_licence_twice_and_near_runs(spark):
     """Each copy of a text of several paragraphs is one run; shifted runs of the same copy are not listed."""
     isc = licences.TEMPLATES["isc"][0].strip()

@@ -8,12 +8,14 @@ with its end mark). Joining a dialogue's segments by ``start`` gives the whole t
 does so for those who want a row per dialogue.
 
 Places are running sums in two levels (within a stretch of turns, then over the stretches'
-totals), so a conversation with a large share of all rows is spread over tasks.
+totals). Stretches are ranges of all turns in order, cut by a sample, so a conversation, or one
+turn number, with a large share of all rows is spread over tasks.
 
 What speakers say, and their names, cannot forge marks: between the two characters of an opening
 mark a backslash is put (one more if some are there), so removing one gives the text back.
 
-Turns go by turn number (null first), then speaker and text; repeated rows are repeated turns.
+Turns go by turn number (null first), then speaker and the text's md5; repeated rows are repeated
+turns.
 A null text is empty. A null speaker is a user named "unknown" and no participant; a
 conversation without participants gives no rows. Null conv_ids form one conversation. Columns
 other than conv_id, turn, role and text are not read. A text of any length is one segment of its
@@ -25,11 +27,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from toptree.operators import primitives
+
 SYSTEM, UNKNOWN = "system", "unknown"
 #: Marks around a segment.
 OPEN, MIDDLE, CLOSE = "<|", "|>\n", "<|end|>\n"
-#: Turn numbers to a stretch.
-STRETCH = 64
 
 
 def _header(kind: str) -> str:
@@ -44,7 +46,10 @@ def spoken(text: Column) -> Column:
 def rotations(turns: DataFrame) -> DataFrame:
     """conv_id, speaker, turn, role, segment, start, mask_start, mask_end; masks null but for the speaker's turns."""
     base = turns.select("conv_id", "turn", F.col("role").alias("_who"), spoken(F.coalesce("text", F.lit(""))).alias("_text"))
-    base = base.withColumn("_stretch", F.coalesce(F.floor(F.col("turn") / STRETCH), F.lit(-(1 << 62))))
+    base = base.withColumn("_tie", F.md5(F.col("_text").cast("binary")))
+    order = ["conv_id", "turn", "_who", "_tie"]
+    ranges = primitives.splitters(base, order, int(turns.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    base = base.withColumn("_stretch", primitives.range_of(order, ranges, base.schema))
     speakers = base.where(F.col("_who").isNotNull() & (F.col("_who") != SYSTEM)).select(F.col("conv_id").alias("_conv"), F.col("_who").alias("speaker")).distinct()
     rows = base.join(speakers, base["conv_id"].eqNullSafe(speakers["_conv"])).drop("_conv")
     own = F.coalesce(F.col("_who") == F.col("speaker"), F.lit(False))
@@ -54,7 +59,7 @@ def rotations(turns: DataFrame) -> DataFrame:
     rows = rows.withColumn("segment", F.concat("_head", "_text", F.lit(CLOSE))).withColumn("_long", F.length("segment").cast("long"))
 
     dialogue = ["conv_id", "speaker"]
-    inside = Window.partitionBy(*dialogue, "_stretch").orderBy("turn", "_who", "_text").rowsBetween(Window.unboundedPreceding, -1)
+    inside = Window.partitionBy(*dialogue, "_stretch").orderBy("turn", "_who", "_tie").rowsBetween(Window.unboundedPreceding, -1)
     rows = rows.withColumn("_within", F.coalesce(F.sum("_long").over(inside), F.lit(0)))
     stretches = rows.groupBy(*dialogue, "_stretch").agg(F.sum("_long").alias("_total"))
     before = Window.partitionBy(*dialogue).orderBy("_stretch").rowsBetween(Window.unboundedPreceding, -1)
@@ -87,7 +92,7 @@ rendered AS (
   FROM base b JOIN speakers s ON b.conv_id IS NOT DISTINCT FROM s.conv_id),
 placed AS (
   SELECT *, head || txt || '<|end|>' || chr(10) AS segment,
-    coalesce(sum(length(head || txt || '<|end|>' || chr(10))) OVER (PARTITION BY conv_id, speaker ORDER BY turn NULLS FIRST, who NULLS FIRST, txt
+    coalesce(sum(length(head || txt || '<|end|>' || chr(10))) OVER (PARTITION BY conv_id, speaker ORDER BY turn NULLS FIRST, who NULLS FIRST, md5(txt)
       ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS start
   FROM rendered)
 SELECT conv_id, speaker, turn, role, segment, start,

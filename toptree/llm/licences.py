@@ -12,11 +12,17 @@ A matching run's neighbours (a line more or less) mostly match too. Of matching
 each licence keeps the best, the longest of equal ones. Runs whose first or last line brings
 nothing of the template are never the best and are left out at once.
 
+Licences come in variants (versions, clauses) whose texts are nearly alike. Where matches of two
+licences cover mostly the same bytes, the one of higher Dice stays; a match inside another
+licence's longer match of no lower Dice is a part of that text and is left out.
+
 Per document all matches are listed, one for each span and licence (with the best Dice of the
-licence's templates), by place in the text. The best of them is also given by itself (ties: first
-template by name, then the earliest span, lines before paragraphs before the whole before other
-runs). No match gives an empty list and a null licence. Null and empty texts match nothing. Repeated rows and null ids are judged each for
-itself; columns other than doc_id and text are not read.
+licence's templates), by place in the text. The best of them is also given by itself (ties: the
+longer template, the first by name, then the earliest span, lines before paragraphs before the whole before other
+runs). No match gives an empty list and a null licence. Null and empty texts match nothing.
+Repeated rows and null ids are judged each for itself; columns other than doc_id and text are not
+read. An empty table gives none. Texts of any length are compared whole; words are found in
+pieces (see textnp).
 """
 
 from __future__ import annotations
@@ -36,15 +42,23 @@ _NOTICES = {
     "apache-2.0": ("Licensed under the Apache License, Version 2.0.",
                    "Licensed under the Apache License, Version 2.0 (the License); you may not use this file except in compliance with the License. You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0. Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an AS IS BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. See the License for the specific language governing permissions and limitations under the License."),
     "bsd-2-clause": ("Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: 1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. 2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution.",),
+    "bsd-3-clause": (),
     "cc-by-4.0": ("This work is licensed under a Creative Commons Attribution 4.0 International License.", "Licensed under CC BY 4.0."),
     "cc-by-nc-4.0": ("Licensed under CC BY-NC 4.0.", "This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License."),
     "cc-by-sa-4.0": ("Licensed under CC BY-SA 4.0.", "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License."),
+    "cc0-1.0": ("Licensed under CC0 1.0.", "To the extent possible under law, the author has waived all copyright and related or neighboring rights to this work."),
+    "gpl-2.0": ("This work is licensed under the GNU General Public License, version 2.",
+                "This program is free software; you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation; either version 2 of the License, or (at your option) any later version."),
     "gpl-3.0": ("This work is licensed under the GNU General Public License, version 3.",
                 "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
                 "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version. This program is distributed in the hope that it will be useful, but WITHOUT ANY WARRANTY; without even the implied warranty of MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE. See the GNU General Public License for more details. You should have received a copy of the GNU General Public License along with this program. If not, see https://www.gnu.org/licenses/."),
     "isc": ("Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.",),
+    "lgpl-2.1": ("This work is licensed under the GNU Lesser General Public License, version 2.1.",),
+    "lgpl-3.0": ("This work is licensed under the GNU Lesser General Public License, version 3.",),
     "mit": ("Released under the MIT License.",
             "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the Software), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions: The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software."),
+    "mpl-2.0": ("This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at http://mozilla.org/MPL/2.0/.",),
+    "unlicense": (),
 }
 
 
@@ -140,6 +154,28 @@ def _apart(runs: list[tuple[float, int, int]], n: int) -> list[tuple[float, int,
     return out
 
 
+def _without_variants(found: list[tuple[float, int, int, int, int]], licence: list[str]) -> list[tuple[float, int, int, int, int]]:
+    """Matches (Dice, template, kind, start, end) but those that a match of another licence makes needless."""
+    beaten: set[int] = set()
+    active: list[int] = []
+    order = sorted(range(len(found)), key=lambda i: found[i][3:])
+    for i in order:
+        dice, t, _, a, b = found[i]
+        active = [j for j in active if found[j][4] > a]
+        for j in active:
+            other, u, _, c, d = found[j]
+            if licence[t] == licence[u]:
+                continue
+            if c <= a and b <= d and d - c > b - a and other >= dice:
+                beaten.add(i)
+            elif a <= c and d <= b and b - a > d - c and dice >= other:
+                beaten.add(j)
+            elif 2 * (min(b, d) - max(a, c)) >= max(b, d) - min(a, c) and dice != other:
+                beaten.add(i if dice < other else j)
+        active.append(i)
+    return [x for i, x in enumerate(found) if i not in beaten]
+
+
 def scan(docs: DataFrame, threshold: float = THRESHOLD, templates: dict[str, tuple[str, ...]] | None = None) -> DataFrame:
     """doc_id, licence, dice, span_kind, span_start (byte of the text), n_spans (matching spans), and all matches (MATCHES)."""
     kind_ = docs.schema["doc_id"].dataType.simpleString()
@@ -220,14 +256,14 @@ def scan(docs: DataFrame, threshold: float = THRESHOLD, templates: dict[str, tup
                     of = np.searchsorted(at, words.first)
                     for d in np.flatnonzero(could.any(axis=1)):
                         own, o = slice(of[d], of[d + 1]), offsets[d]
-                        found = matches(data[o : offsets[d + 1]], hashes[own], first[own] - o, last[own] - o, np.flatnonzero(could[d]))
+                        found = _without_variants(matches(data[o : offsets[d + 1]], hashes[own], first[own] - o, last[own] - o, np.flatnonzero(could[d])), [x[0] for x in known])
                         hits[d] = len({x[2:] for x in found})
                         listed[d] = [
                             {"licence": known[t][0], "dice": float(dice), "span_kind": KINDS[kind], "span_start": start, "span_end": end}
                             for dice, t, kind, start, end in sorted(found, key=lambda x: (x[3], x[4], x[2], x[1]))
                         ]
                         for dice, t, kind, start, _ in found:
-                            if dice > best[d][0] or dice == best[d][0] and t < best[d][1]:
+                            if dice > best[d][0] or dice == best[d][0] and (-sizes[t], t) < (-sizes[best[d][1]], best[d][1]):
                                 best[d] = (dice, t, kind, start)
                 ids = batch.column("doc_id").slice(rows.start, n)
                 yield pa.RecordBatch.from_arrays([

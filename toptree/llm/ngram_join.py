@@ -58,8 +58,9 @@ FULL = 255
 COUNTERS, STRIP = 1 << 20, 1 << 14
 #: A token is common when its counter is over so many times the mean counter (and 32).
 COMMON = 4
-#: Members tried against one anchor in one task, and members of a family on each side of a tile.
-PER_ANCHOR, PER_TILE = 512, 256
+#: Members tried against one anchor in one task; most and least members of a family on each side of
+#: a tile, and chunks that a family is cut into where these allow it.
+PER_ANCHOR, PER_TILE, LEAST_TILE, CHUNKS = 512, 1024, 128, 16
 
 _U = np.uint64
 
@@ -245,17 +246,18 @@ def _tiles(members: DataFrame) -> DataFrame:
     chunks of main members and cr of others, tile (i, j) holds main chunk i and other chunk j
     (i >= 0), tile (-1 - k, j) the other chunks k < j.
     """
-    chunks = lambda c: F.greatest(F.lit(1), F.ceil(c / PER_TILE)).cast("int")
+    tile = F.least(F.lit(PER_TILE), F.greatest(F.lit(LEAST_TILE), F.ceil(F.count("*") / CHUNKS)))
+    chunks = lambda c: F.greatest(F.lit(1), F.ceil(c / tile)).cast("int")
     main = F.col("component") == F.col("family")
     counts = storage.written(members.groupBy("family").agg(F.count("*").alias("n"), chunks(F.count_if(main)).alias("cm"), chunks(F.count_if(~main)).alias("cr")))
     rows = storage.attached(members, counts, "family", "n").withColumn("main", main)
     chunk = F.pmod(F.xxhash64("doc_id"), F.when(F.col("main"), F.col("cm")).otherwise(F.col("cr"))).cast("int")
     rows = rows.withColumn("chunk", chunk)
-    tile = lambda i, j: F.struct(i.cast("int").alias("i"), j.cast("int").alias("j"))
-    of_main = F.transform(F.sequence(F.lit(0), F.col("cr") - 1), lambda j: tile(F.col("chunk"), j))
-    with_main = F.transform(F.sequence(F.lit(0), F.col("cm") - 1), lambda i: tile(i, F.col("chunk")))
+    at = lambda i, j: F.struct(i.cast("int").alias("i"), j.cast("int").alias("j"))
+    of_main = F.transform(F.sequence(F.lit(0), F.col("cr") - 1), lambda j: at(F.col("chunk"), j))
+    with_main = F.transform(F.sequence(F.lit(0), F.col("cm") - 1), lambda i: at(i, F.col("chunk")))
     others = F.filter(F.sequence(F.lit(0), F.col("cr") - 1), lambda k: k != F.col("chunk"))
-    with_others = F.transform(others, lambda k: tile(-1 - F.least(k, F.col("chunk")), F.greatest(k, F.col("chunk"))))
+    with_others = F.transform(others, lambda k: at(-1 - F.least(k, F.col("chunk")), F.greatest(k, F.col("chunk"))))
     rows = rows.withColumn("tile", F.explode(F.when(F.col("main"), of_main).otherwise(F.concat(with_main, with_others))))
     return rows.select("doc_id", "component", "family", "tile.i", "tile.j", "main")
 
