@@ -9,6 +9,7 @@ from toptree.operators import baselines, blocksort, boxes, hard_cases, join, pri
 from toptree.operators.placement import place, place_by, sizes_of
 from toptree.operators.redistribute import redistribute
 from toptree.plans import cost, fractions
+from toptree.plans.anatomy import anatomy
 from toptree.plans.topology import FIXTURES, star
 from toptree.queries import workloads as W
 
@@ -228,6 +229,33 @@ def test_no_pair_plans(spark):
         assert stats["CartesianProduct"] == 0 and stats["BroadcastNestedLoopJoin"] == 0
 
 
+def test_rows_that_shuffles_move(spark):
+    """Both sides of the sort cross one exchange each: R once per block, S once."""
+    r, s = W.w1(spark, SF)
+    r_rows, s_rows = r.df.count(), s.df.count()
+    moved = cost.shuffled(r.rows.hint("merge").join(s.rows.hint("merge"), "k"))
+    assert moved["rows"] == r_rows + s_rows and moved["bytes"] > 0
+    plan = blocksort.plan_blocks(anatomy(r.topo, sizes_of(r, s)), r_rows)
+    done = blocksort.block_sort_join(r, s, ["k"], plan)
+    kept = cost.shuffled(done.joined)
+    assert kept["rows"] <= r_rows * len(plan.nodes) + s_rows
+
+
+def test_adaptive_execution_splits_the_hot_key(spark):
+    """The baseline that leaves skew to Spark really has its hot partition split."""
+    settings = {"spark.sql.autoBroadcastJoinThreshold": "-1", "spark.sql.adaptive.skewJoin.skewedPartitionThresholdInBytes": "1k", "spark.sql.adaptive.advisoryPartitionSizeInBytes": "1k", "spark.sql.adaptive.skewJoin.skewedPartitionFactor": "1.5", "spark.sql.adaptive.coalescePartitions.enabled": "false"}
+    for k, v in settings.items():
+        spark.conf.set(k, v)
+    try:
+        r, s = W.w4(spark, "/root/testdata/sf0.01")
+        rows = r.rows.join(s.rows.repartition(6), "k")  # a split needs several map outputs
+        rows._jdf.queryExecution().toRdd().count()
+        assert "skew=true" in rows._jdf.queryExecution().executedPlan().toString()
+    finally:
+        for k in settings:
+            spark.conf.unset(k)
+
+
 def test_hard_inputs(spark):
     topo = FIXTURES["star8"]()
     phi = sizes_of(*W.w1(spark, SF, "star8", "U"))

@@ -163,3 +163,29 @@ def physical_stats(df: DataFrame) -> dict[str, int]:
     """Operators of the physical plan that move or multiply rows."""
     text = df._jdf.queryExecution().executedPlan().toString()
     return {name: len(re.findall(rf"\b{name}\b", text)) for name in ("Exchange", "BroadcastExchange", "SortMergeJoin", "BroadcastHashJoin", "CartesianProduct", "BroadcastNestedLoopJoin")}
+
+
+def shuffled(df: DataFrame) -> dict[str, int]:
+    """Runs ``df`` and returns what its exchanges really moved: rows and bytes written by shuffles, bytes broadcast."""
+    plan = df._jdf.queryExecution()
+    plan.toRdd().count()
+    found = {"rows": 0, "bytes": 0, "broadcast": 0}
+
+    def visit(node) -> None:
+        name = node.getClass().getSimpleName()
+        if name == "AdaptiveSparkPlanExec":
+            return visit(node.executedPlan())
+        if name.endswith("QueryStageExec"):
+            return visit(node.plan())
+        metric = lambda key: node.metrics().apply(key).value() if node.metrics().contains(key) else 0
+        if name == "ShuffleExchangeExec":
+            found["rows"] += metric("shuffleRecordsWritten")
+            found["bytes"] += metric("shuffleBytesWritten")
+        elif name == "BroadcastExchangeExec":
+            found["broadcast"] += metric("dataSize")
+        children = node.children()
+        for i in range(children.size()):
+            visit(children.apply(i))
+
+    visit(plan.executedPlan())
+    return found
