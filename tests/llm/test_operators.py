@@ -552,6 +552,7 @@ def test_join_against_all_pairs(spark, k, num, seed, monkeypatch):
     """Families of copies at all distances round a base, shared passages, exact copies, tiny texts; small tiles."""
     monkeypatch.setattr(ngram_join, "PER_TILE", 7)
     monkeypatch.setattr(ngram_join, "PER_ANCHOR", 5)
+    monkeypatch.setattr(ngram_join, "OWN", 0 if seed % 2 else 10_000)  # families split where that is less work, or not
     rng = random.Random(seed)
     passage = [f"p{i}" for i in range(60)]
     texts = []

@@ -12,9 +12,10 @@ den * |intersection| >= num * |union|; ``components`` are what links reach.
 3. In each block one member is the anchor; the others are tried against it. Bounds on count
    vectors (see count_tree) drop most pairs, the rest is verified on the whole sets. Large
    groups of copies collapse here in as many trials as they have members.
-4. Blocks that still hold several components make families (by the smallest component in
-   them), so that the many blocks of one group of copies are searched once. The count vectors
-   of a family's members go in tiles of bounded size through the R-tree; members of pairs of
+4. Blocks that still hold several components make families. Those of one smallest component are
+   searched as one where that is less work (the many blocks of one group of copies hold the same
+   members), else each block by itself (a long text shares a token with many that have nothing
+   else in common). The count vectors of a family's members go in tiles of bounded size through the R-tree; members of pairs of
    different components whose bound reaches the threshold then meet in the same tiles as whole
    sets, where these pairs are verified. So every pair that could join two components has been
    ruled out or verified.
@@ -62,6 +63,9 @@ COMMON = 4
 #: a tile, and chunks that a family is cut into where these allow it.
 PER_ANCHOR, PER_TILE, LEAST_TILE, CHUNKS = 512, 1024, 128, 16
 
+#: What a family costs besides the comparison of its members, in pairs.
+OWN = 10_000
+
 _U = np.uint64
 
 
@@ -240,15 +244,15 @@ def _links(x: np.ndarray, y: np.ndarray, by: Threshold) -> bool:
 
 
 def _tiles(members: DataFrame) -> DataFrame:
-    """doc_id, component, family, i, j, main: the tiles of each member of a family.
+    """doc_id, component, family, i, j, main: the tiles of each member (doc_id, component, family, least) of a family.
 
-    The family's own component is its main part, of which no pair need be compared. With cm
+    The family's least component is its main part, of which no pair need be compared. With cm
     chunks of main members and cr of others, tile (i, j) holds main chunk i and other chunk j
     (i >= 0), tile (-1 - k, j) the other chunks k < j.
     """
     tile = F.least(F.lit(PER_TILE), F.greatest(F.lit(LEAST_TILE), F.ceil(F.count("*") / CHUNKS)))
     chunks = lambda c: F.greatest(F.lit(1), F.ceil(c / tile)).cast("int")
-    main = F.col("component") == F.col("family")
+    main = F.col("component") == F.col("least")
     counts = storage.written(members.groupBy("family").agg(F.count("*").alias("n"), chunks(F.count_if(main)).alias("cm"), chunks(F.count_if(~main)).alias("cr")))
     rows = storage.attached(members, counts, "family", "n").withColumn("main", main)
     chunk = F.pmod(F.xxhash64("doc_id"), F.when(F.col("main"), F.col("cm")).otherwise(F.col("cr"))).cast("int")
@@ -262,6 +266,29 @@ def _tiles(members: DataFrame) -> DataFrame:
     return rows.select("doc_id", "component", "family", "tile.i", "tile.j", "main")
 
 
+def _families(placed: DataFrame) -> DataFrame:
+    """doc_id, component, family, least of the members of blocks (token, doc_id, component) that hold several components.
+
+    Searching a family of n members takes n * n + OWN; blocks of one least component are one family
+    if that takes no longer than block by block.
+    """
+    mixed = placed.groupBy("token").agg(F.min("component").alias("least"), F.max("component").alias("high"), F.count("*").alias("rows")).where("least < high").drop("high")
+    mixed = storage.written(mixed)
+    members = storage.written(placed.join(mixed.drop("rows"), "token").select("doc_id", "component", F.col("least").alias("family"), "least").distinct())
+    square = lambda c: F.col(c).cast("double") * F.col(c) + OWN
+    apart = mixed.groupBy("least").agg(F.sum(square("rows")).alias("apart"), F.count("*").alias("n"))
+    together = members.groupBy("least").agg(F.count("*").alias("all"))
+    split = storage.written(apart.join(together, "least").where(F.col("apart") < square("all")).select("least", "n"))
+    if not split.isEmpty():
+        blocks = storage.attached(mixed, split, "least", "n").select("token", "least")
+        own = placed.join(blocks, "token").select("doc_id", "component", F.xxhash64("least", "token").alias("family"), "least")
+        whole = members
+        members = storage.written(storage.without(whole, split.select("least"), "least").unionByName(own.distinct()))
+        storage.discard(whole)
+    storage.discard(mixed, split)
+    return members
+
+
 #: Columns of a tile's rows.
 _TILE = ["family", "i", "j", "doc_id", "component", "main", "sig"]
 _TILE_SCHEMA = "family long, i int, j int, doc_id long, component long, main boolean, sig long"
@@ -305,7 +332,7 @@ def _candidates(tile: list[tuple], sizes: list[int], vectors: list[bytes], by: T
 def _tile_links(docs: DataFrame, members: DataFrame, reps: DataFrame, by: Threshold, work: dict | None = None) -> DataFrame:
     """Links between different components of the same family, enough to connect all that link.
 
-    members: doc_id, component, family. First the count vectors go through the tiles; only
+    members: doc_id, component, family, least. First the count vectors go through the tiles; only
     members of pairs that they leave open come back as texts.
     """
     placed = storage.written(_tiles(members))
@@ -314,13 +341,19 @@ def _tile_links(docs: DataFrame, members: DataFrame, reps: DataFrame, by: Thresh
 
     def still_open(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         # n is packed before the vector, so that a row has one value
+        kinds = (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.bool_(), pa.int64())
+        found: list[tuple] = []
         for tile, values in _by_tile(batches, "packed", lambda c: c.to_pylist()):
             sizes = [int.from_bytes(v[:8], "big") for v in values]
             marked = np.zeros(len(tile), bool)
             for x, y in _candidates(tile, sizes, [v[8:] for v in values], by):
                 marked[x] = True
                 marked[y] = True
-            yield pa.RecordBatch.from_pylist([dict(zip(_TILE, tile[k], strict=True)) for k in np.flatnonzero(marked)], pa.schema([("family", pa.int64()), ("i", pa.int32()), ("j", pa.int32()), ("doc_id", pa.int64()), ("component", pa.int64()), ("main", pa.bool_()), ("sig", pa.int64())]))
+            found += [tile[k] for k in np.flatnonzero(marked)]
+            if len(found) >= PER_TILE:
+                yield pa.RecordBatch.from_arrays([pa.array([r[c] for r in found], t) for c, t in enumerate(kinds)], _TILE)
+                found = []
+        yield pa.RecordBatch.from_arrays([pa.array([r[c] for r in found], t) for c, t in enumerate(kinds)], _TILE)
 
     packed = F.concat(F.unhex(F.lpad(F.hex("n"), 16, "0")), F.col("vec")).alias("packed")
     open_ = storage.written(rows.select(*_TILE, packed).mapInArrow(still_open, _TILE_SCHEMA))
@@ -393,8 +426,7 @@ def join(docs: DataFrame, by: Threshold = Threshold(), work: dict | None = None)
 
     placed = shared.select("token", "doc_id").join(found, F.col("doc_id") == F.col("id"), "left").select("token", "doc_id", F.coalesce("component", "doc_id").alias("component"))
     placed = storage.written(placed)
-    mixed = placed.groupBy("token").agg(F.min("component").alias("family"), F.max("component").alias("high")).where("family < high").drop("high")
-    members = storage.written(placed.join(mixed, "token").select("doc_id", "component", "family").distinct())
+    members = _families(placed)
     if work is not None:
         work["members of blocks of several components"] = members.count()
     late = _tile_links(docs, members, reps, by, work)

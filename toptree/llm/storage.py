@@ -80,3 +80,9 @@ def only_ids(rows: DataFrame, ids: DataFrame, key: str) -> DataFrame:
     """
     few = ids.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
     return rows.join(F.broadcast(ids) if few else ids, key, "left_semi")
+
+
+def without(rows: DataFrame, ids: DataFrame, key: str) -> DataFrame:
+    """Rows whose ``key`` is not among ``ids``, by the same choice as ``only_ids``."""
+    few = ids.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
+    return rows.join(F.broadcast(ids) if few else ids, key, "left_anti")
