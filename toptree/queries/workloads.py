@@ -244,7 +244,10 @@ def w9_unreduced(spark, sf):
     return _by_region(downstream.acyclic_join(chain(spark, sf, "o_orderstatus = 'F'"), CHAIN, ["region", "nation", "customer", "orders", "lineitem"], reduce=False))
 
 
-@query("SELECT o_custkey AS row, l_partkey AS col, sum(l_quantity)::BIGINT AS val FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1, 2")
+W10_SQL = "SELECT o_custkey AS row, l_partkey AS col, sum(l_quantity)::BIGINT AS val FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1, 2"
+
+
+@query(W10_SQL)
 def w10_matmul(spark, sf):
     topo = network("rack16")
     a = placed(spark, sf, "orders", topo, "U", ["o_custkey AS row", "o_orderkey AS col", "1.0D AS val"])
@@ -377,6 +380,21 @@ def base_aqe_skew(spark, sf):
     return _w4_rows(r.rows.join(s.rows, "k"))
 
 
+@query(W1_SQL)
+def base_plain_w1(spark, sf):
+    """W1 by Spark's own join, blind to nodes."""
+    r, s = w1(spark, sf)
+    return _w1_rows(r.rows.join(s.rows, "k"))
+
+
+@query(W10_SQL)
+def base_plain_w10(spark, sf):
+    """The matrix product by Spark's own join."""
+    a = table(spark, sf, "orders").selectExpr("o_orderkey AS k", "o_custkey AS row")
+    b = table(spark, sf, "lineitem").selectExpr("l_orderkey AS k", "l_partkey AS col", "l_quantity AS y")
+    return a.join(b, "k").groupBy("row", "col").agg(F.sum("y").cast("long").alias("val"))
+
+
 # --- measures and plans ------------------------------------------------------------------------
 
 PLACEMENTS = [("orders", "rack16", "K16"), ("lineitem", "rack16", "K16"), ("part", "rack16", "K16"), ("supplier", "star8", "K8"), ("customer", "star8", "K8"), ("lineitem", "star8", "U")]
