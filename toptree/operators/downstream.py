@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import itertools
 from collections.abc import Mapping, Sequence
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -34,6 +35,9 @@ def sparse_matmul(a: PlacedFrame, b: PlacedFrame, meter: CostMeter | None = None
     return joined.groupBy(F.col("i").alias("row"), F.col("j").alias("col")).agg(F.sum(F.col("x") * F.col("y")).alias("val"))
 
 
+#: Independent joins that are metered at a time.
+AT_ONCE = 4
+
 Edge = tuple[str, str, str, str]  # relation, its column, relation, its column
 
 
@@ -86,7 +90,8 @@ def _orders(names: Sequence[str], edges: Sequence[Edge]) -> list[tuple[str, ...]
 def compare_orders(rels: Mapping[str, PlacedFrame], edges: Sequence[Edge], reduce: bool = True, most: int = 24) -> list[tuple[tuple[str, ...], float, int, int]]:
     """(order, metered cost, rounds, rows) of the legal orders of a small chain, cheapest first.
 
-    Relations are reduced once, and orders that begin alike share the joins that they begin with.
+    Relations are reduced once, and orders that begin alike share the joins that they begin with;
+    AT_ONCE joins run side by side, since each is mostly small jobs one after the other.
     """
     topo = next(iter(rels.values())).topo
     orders = _orders(list(rels), edges)
@@ -96,14 +101,17 @@ def compare_orders(rels: Mapping[str, PlacedFrame], edges: Sequence[Edge], reduc
         slim = full_reduction({k: p.df for k, p in rels.items()}, edges)
         rels = {k: p.with_rows(slim[k]) for k, p in rels.items()}
     begun: dict[tuple[str, ...], tuple[PlacedFrame, float, int]] = {(k,): (p, 0.0, 0) for k, p in rels.items()}
-    out = []
-    for order in orders:
-        for n in range(2, len(order) + 1):
-            if order[:n] not in begun:
-                have, total, rounds = begun[order[: n - 1]]
-                meter = CostMeter(topo)
-                joined = _joined(have, rels[order[n - 1]], order[n - 1], set(order[: n - 1]), edges, meter)
-                begun[order[:n]] = (have.with_rows(written(joined)), total + meter.total(), rounds + meter.rounds())
-        have, total, rounds = begun[order]
-        out.append((order, total, rounds, have.df.count()))
+
+    def grown(first: tuple[str, ...]) -> tuple[PlacedFrame, float, int]:
+        have, total, rounds = begun[first[:-1]]
+        meter = CostMeter(topo)
+        joined = _joined(have, rels[first[-1]], first[-1], set(first[:-1]), edges, meter)
+        return have.with_rows(written(joined)), total + meter.total(), rounds + meter.rounds()
+
+    with ThreadPoolExecutor(AT_ONCE) as pool:
+        for n in range(2, len(rels) + 1):
+            firsts = sorted({o[:n] for o in orders})
+            begun |= dict(zip(firsts, pool.map(grown, firsts), strict=True))
+        rows = pool.map(lambda o: begun[o][0].df.count(), orders)
+        out = [(o, *begun[o][1:], n) for o, n in zip(orders, rows, strict=True)]
     return sorted(out, key=lambda x: (x[1], x[0]))

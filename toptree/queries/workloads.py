@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import itertools
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -656,7 +657,8 @@ def metered(r: PlacedFrame, s: PlacedFrame, strategy: str) -> cost.CostMeter:
     elif strategy == "rounds":
         join.topo_join(r, s, ["k"], strategy="general", spray="drawn", routing="staged", meter=meter)
     elif strategy == "gather":
-        join.gather_join(r, s, ["k"], meter=meter)
+        phi = sizes_of(r, s)
+        meter.charge_links("gather", cost.gather_loads(r.topo, phi, cost.gather_cost(r.topo, phi)[1]))
     else:
         getattr(baselines, f"{strategy}_join")(r, s, ["k"], meter=meter)
     return meter
@@ -674,13 +676,15 @@ def bounds(r: PlacedFrame, s: PlacedFrame) -> tuple[float, float]:
 
 
 def _costs(spark, sf, workloads: list[str], strategies: tuple[str, ...]) -> DataFrame:
-    rows = []
-    for name in workloads:
-        r, s = MEASURED[name](spark, sf)
-        c_int, c_pack = bounds(r, s)
-        for strategy in strategies:
-            found = cost.ratio_report(metered(r, s, strategy), c_int + c_pack)
-            rows.append((name, strategy, found["total"], found["rounds"], c_int, c_pack, found["ratio"]))
+    sides = {name: MEASURED[name](spark, sf) for name in workloads}
+    with ThreadPoolExecutor(downstream.AT_ONCE) as pool:  # planning is mostly small jobs one after the other
+        least = dict(zip(workloads, pool.map(lambda name: bounds(*sides[name]), workloads), strict=True))
+        runs = [(name, strategy) for name in workloads for strategy in strategies]
+        meters = pool.map(lambda x: metered(*sides[x[0]], x[1]), runs)
+        rows = []
+        for (name, strategy), meter in zip(runs, meters, strict=True):
+            found = cost.ratio_report(meter, sum(least[name]))
+            rows.append((name, strategy, found["total"], found["rounds"], *least[name], found["ratio"]))
     return spark.createDataFrame(rows, "workload string, strategy string, cost double, rounds int, c_int double, c_pack double, ratio double")
 
 
