@@ -61,7 +61,7 @@ COUNTERS, STRIP = 1 << 20, 1 << 14
 COMMON = 4
 #: Members tried against one anchor in one task; most and least members of a family on each side of
 #: a tile, and chunks that a family is cut into where these allow it.
-PER_ANCHOR, PER_TILE, LEAST_TILE, CHUNKS = 512, 1024, 128, 16
+PER_ANCHOR, PER_TILE, LEAST_TILE, CHUNKS = 128, 1024, 128, 16
 
 #: What a family costs besides the comparison of its members, in pairs.
 OWN = 10_000
@@ -274,7 +274,7 @@ def _families(placed: DataFrame) -> DataFrame:
     """
     mixed = placed.groupBy("token").agg(F.min("component").alias("least"), F.max("component").alias("high"), F.count("*").alias("rows")).where("least < high").drop("high")
     mixed = storage.written(mixed)
-    members = storage.written(placed.join(mixed.drop("rows"), "token").select("doc_id", "component", F.col("least").alias("family"), "least").distinct())
+    members = storage.written(placed.join(mixed.drop("rows").hint("merge"), "token").select("doc_id", "component", F.col("least").alias("family"), "least").distinct())
     square = lambda c: F.col(c).cast("double") * F.col(c) + OWN
     apart = mixed.groupBy("least").agg(F.sum(square("rows")).alias("apart"), F.count("*").alias("n"))
     together = members.groupBy("least").agg(F.count("*").alias("all"))
