@@ -193,7 +193,7 @@ def _prefix_rows(docs: DataFrame, levels: np.ndarray, by: Threshold) -> DataFram
 
 def _bounded(pairs: DataFrame, sets: DataFrame, by: Threshold) -> DataFrame:
     """Pairs (a, b) whose sizes and count vectors allow a link, with both digests."""
-    side = lambda x: sets.select(F.col("doc_id").alias(x), F.col("n").alias(f"n_{x}"), F.col("sig_a").alias(f"sig_{x}"), F.col("vec").alias(f"vec_{x}"))
+    side = lambda x: sets.select(F.col("doc_id").alias(x), F.col("n").alias(f"n_{x}"), F.col("sig_a").alias(f"sig_{x}"), F.col("vec").alias(f"vec_{x}")).hint("merge")  # noqa: E731  vectors: never broadcast
     rows = pairs.join(side("a"), "a").join(side("b"), "b")
     rows = rows.where((F.col("n_a") * by.den >= F.col("n_b") * by.num) & (F.col("n_b") * by.den >= F.col("n_a") * by.num))
 
@@ -273,19 +273,21 @@ def _families(placed: DataFrame) -> DataFrame:
     if that takes no longer than block by block.
     """
     mixed = placed.groupBy("token").agg(F.min("component").alias("least"), F.max("component").alias("high"), F.count("*").alias("rows")).where("least < high").drop("high")
-    mixed = storage.written(mixed)
-    members = storage.written(placed.join(mixed.drop("rows").hint("merge"), "token").select("doc_id", "component", F.col("least").alias("family"), "least").distinct())
+    members = storage.written(placed.join(mixed.drop("rows"), "token").select("doc_id", "component", F.col("least").alias("family"), "least").distinct())
     square = lambda c: F.col(c).cast("double") * F.col(c) + OWN
-    apart = mixed.groupBy("least").agg(F.sum(square("rows")).alias("apart"), F.count("*").alias("n"))
-    together = members.groupBy("least").agg(F.count("*").alias("all"))
-    split = storage.written(apart.join(together, "least").where(F.col("apart") < square("all")).select("least", "n"))
-    if not split.isEmpty():
-        blocks = storage.attached(mixed, split, "least", "n").select("token", "least")
-        own = placed.join(blocks, "token").select("doc_id", "component", F.xxhash64("least", "token").alias("family"), "least")
-        whole = members
-        members = storage.written(storage.without(whole, split.select("least"), "least").unionByName(own.distinct()))
-        storage.discard(whole)
-    storage.discard(mixed, split)
+    together = storage.written(members.groupBy("least").agg(F.count("*").alias("all")).where(F.col("all") > PER_TILE))
+    if not together.isEmpty():  # families of one tile are never worth a split
+        blocks = storage.written(storage.only_ids(mixed, together.select("least"), "least"))
+        apart = blocks.groupBy("least").agg(F.sum(square("rows")).alias("apart"), F.count("*").alias("n"))
+        split = storage.written(apart.join(together, "least").where(F.col("apart") < square("all")).select("least", "n"))
+        if not split.isEmpty():
+            alone = storage.attached(blocks, split, "least", "n").select("token", "least")
+            own = placed.join(alone, "token").select("doc_id", "component", F.xxhash64("least", "token").alias("family"), "least")
+            whole = members
+            members = storage.written(storage.without(whole, split.select("least"), "least").unionByName(own.distinct()))
+            storage.discard(whole)
+        storage.discard(blocks, split)
+    storage.discard(together)
     return members
 
 
@@ -336,7 +338,7 @@ def _tile_links(docs: DataFrame, members: DataFrame, reps: DataFrame, by: Thresh
     members of pairs that they leave open come back as texts.
     """
     placed = storage.written(_tiles(members))
-    rows = placed.join(reps.select("doc_id", "n", "vec", F.col("sig_a").alias("sig")), "doc_id")
+    rows = placed.join(reps.select("doc_id", "n", "vec", F.col("sig_a").alias("sig")).hint("merge"), "doc_id")
     rows = rows.repartition("family", "i", "j").sortWithinPartitions("family", "i", "j", "doc_id")
 
     def still_open(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
