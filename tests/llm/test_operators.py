@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import hashlib
+import mmap
 import random
 import zlib
 
@@ -124,6 +125,28 @@ def plain_ftrl(rows, rates):
     return {i: w for i in n if (w := weight(i))}
 
 
+def test_the_fit_does_not_hold_its_sample(spark):
+    """What is learned from lies in a mapped file, not in the learning task's own memory."""
+    n, each = 20, 1 << 10
+
+    def features(data, offsets):
+        docs = len(offsets) - 1
+        return np.repeat(np.arange(docs), each), np.tile(np.arange(each), docs), np.ones(docs * each, np.float32)
+
+    def mapped(x) -> bool:
+        while isinstance(x, (np.ndarray, memoryview)):
+            x = x.obj if isinstance(x, memoryview) else x.base
+        return isinstance(x, mmap.mmap)
+
+    def learn(xs, ys, epochs):
+        return {"sums": np.array([[s.sum(dtype=np.int64), v.sum(dtype=np.float64), y] for (s, v), y in zip(xs, ys, strict=True)], np.float64), "mapped": np.array([all(mapped(s) and mapped(v) for s, v in xs)])}
+
+    sample = spark.createDataFrame([(i, i % 2, "a") for i in range(n)], "h long, y int, text string").repartition(4)
+    got = linear.fit(sample, features, learn, 1)
+    assert np.frombuffer(got["sums"]).reshape(n, 3).tolist() == [[each * (each - 1) / 2, each, i % 2] for i in range(n)]
+    assert np.frombuffer(got["mapped"], bool)[0]
+
+
 def test_ftrl_against_its_definition():
     rng = np.random.default_rng(6)
     rows = [(sorted(rng.choice(40, 6, replace=False).tolist()), int(rng.random() < 0.4)) for _ in range(200)]

@@ -3,7 +3,8 @@
 Features of a text are slots of a fixed table (2**bits), found by hashing; see textnp. The sample
 is the labelled documents with the smallest hash of their id, at most ``most_rows`` of them and
 at most MOST_FEATURES features in all (documented bounds of the fit, the only things here that
-are bounded). Of rows that share an id, the one with the smallest digest of its features is
+are bounded). The task that learns keeps them in a file of its own, which is gone when it ends, and
+reads them from there, so its memory is that of a batch of rows and not of the sample. Of rows that share an id, the one with the smallest digest of its features is
 learned; a task passes a row of an id on only if its digest is below those before it, so repeated
 rows cannot swell the fit. Rows are hashed to features in parallel and learned in one task in the
 order of the id's hash, so a lost executor or a second run gives the same weights.
@@ -12,17 +13,18 @@ order of the id's hash, so a lost executor or a second run gives the same weight
 from __future__ import annotations
 
 import hashlib
+import mmap
+import tempfile
 from collections.abc import Callable, Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from toptree.llm import storage, textnp
 
-#: Features (8 bytes each) that the fit holds at most; documents beyond, in the order of their hash, are not learned.
+#: Features (8 bytes each) that the fit learns at most; documents beyond, in the order of their hash, are not learned.
 MOST_FEATURES = 1 << 26
 
 #: (bytes of a block of texts, their offsets) -> (owner of each feature, slot, value); owners ascending.
@@ -70,22 +72,30 @@ def hashed_rows(sample: DataFrame, features: Features) -> DataFrame:
 def fit(sample: DataFrame, features: Features, learn: Callable, epochs: int) -> dict[str, np.ndarray]:
     """What ``learn(list of (slots, values), labels, epochs)`` returns, run in one task."""
 
-    def train(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        xs, ys, held, last = [], [], 0, None
-        for frame in frames:
-            for h, y, s, v in zip(frame["h"], frame["y"], frame["slots"], frame["vals"], strict=True):
-                if h == last:  # an id's other rows have larger digests
-                    continue
-                last, held = h, held + len(v) // 4
-                if held > MOST_FEATURES:
-                    break
-                xs.append((np.frombuffer(s, np.int32), np.frombuffer(v, np.float32)))
-                ys.append(int(y))
-        model = learn(xs, np.array(ys, np.int64), epochs)
-        yield pd.DataFrame({"name": list(model), "data": [x.tobytes() for x in model.values()]})
+    def train(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ends, ys, held, last = [0], [], 0, None
+        with tempfile.TemporaryFile() as file:  # per row its slots, then its values
+            for batch in batches:
+                for k, (h, y) in enumerate(zip(batch.column("h").to_pylist(), batch.column("y").to_pylist(), strict=True)):
+                    if h == last:  # an id's other rows have larger digests
+                        continue
+                    slots, vals = batch.column("slots")[k].as_buffer(), batch.column("vals")[k].as_buffer()
+                    last, held = h, held + vals.size // 4
+                    if held > MOST_FEATURES:
+                        break
+                    file.write(slots)
+                    file.write(vals)
+                    ends.append(ends[-1] + slots.size + vals.size)
+                    ys.append(y)
+                del batch
+            file.flush()
+            data = mmap.mmap(file.fileno(), ends[-1], access=mmap.ACCESS_READ) if ends[-1] else b""
+            xs = [(np.frombuffer(data, np.int32, (b - a) // 8, a), np.frombuffer(data, np.float32, (b - a) // 8, (a + b) // 2)) if b > a else (np.zeros(0, np.int32), np.zeros(0, np.float32)) for a, b in zip(ends[:-1], ends[1:], strict=True)]
+            model = learn(xs, np.array(ys, np.int64), epochs)
+        yield pa.RecordBatch.from_arrays([pa.array(list(model)), pa.array([x.tobytes() for x in model.values()], pa.binary())], ["name", "data"])
 
     rows = hashed_rows(sample, features).repartition(1).sortWithinPartitions("h", "digest")
-    return {r["name"]: bytes(r["data"]) for r in rows.mapInPandas(train, "name string, data binary").collect()}
+    return {r["name"]: bytes(r["data"]) for r in rows.mapInArrow(train, "name string, data binary").collect()}
 
 
 def sums_by_owner(owner: np.ndarray, values: np.ndarray, n: int) -> np.ndarray:
