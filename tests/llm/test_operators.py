@@ -13,7 +13,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from tests.llm.fixtures import TEXTS, documents, rule_counts, shingles
-from toptree.llm import chat, count_tree, licences, linear, mixing, ngram_join, ordinal, packing, quality_rules, tokens, topk, toxicity, url_filter
+from toptree.llm import chat, count_tree, licences, linear, mixing, ngram_join, ordinal, packing, quality_rules, storage, tokens, topk, toxicity, url_filter
 from toptree.llm import queries as Q
 
 SF = "/root/testdata/sf0.01"
@@ -618,6 +618,21 @@ def test_join_with_hot_keys_apart(spark, monkeypatch):
     assert work["trials that bounds leave open"] <= work["trials against anchors"] and work["links with anchors"] <= work["trials that bounds leave open"]
 
 
+def test_join_sends_few_texts_at_once(spark, monkeypatch):
+    """Every table of the join is written with small batches; the session's own size is back afterwards."""
+    name, seen, written = "spark.sql.execution.arrow.maxRecordsPerBatch", [], storage.written
+
+    def noted(df, *partition_by):
+        seen.append(int(spark.conf.get(name)))
+        return written(df, *partition_by)
+
+    before = spark.conf.get(name)
+    monkeypatch.setattr(storage, "written", noted)
+    rows = ngram_join.join(documents(spark), ngram_join.Threshold(4, 85, 100))
+    assert seen and max(seen) <= 1_000 and spark.conf.get(name) == before
+    assert rows.count() == documents(spark).select("doc_id").where("doc_id IS NOT NULL").distinct().count() + 1
+
+
 def test_join_of_repeated_ids(spark):
     """An empty text under the id of a real one does not hide it; different texts of one id all stay."""
     words = " ".join(f"w{i}" for i in range(30))

@@ -8,8 +8,10 @@ only the tasks it was running.
 from __future__ import annotations
 
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from toptree.sources.tables import shared_folder
@@ -31,6 +33,18 @@ def written(df: DataFrame, *partition_by: str) -> DataFrame:
     return table
 
 
+@contextmanager
+def rows_at_once(spark: SparkSession, most: int) -> Iterator[None]:
+    """Tables written meanwhile send at most ``most`` rows a batch to Python and back; then the session is as it was."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    spark.conf.set(name, str(min(int(before), most) if int(before) > 0 else most))
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
+
+
 def discard(*tables: DataFrame) -> None:
     """Deletes tables made by ``written`` that nothing reads any more."""
     for table in tables:
