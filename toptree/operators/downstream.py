@@ -90,7 +90,8 @@ def _orders(names: Sequence[str], edges: Sequence[Edge]) -> list[tuple[str, ...]
 def compare_orders(rels: Mapping[str, PlacedFrame], edges: Sequence[Edge], reduce: bool = True, most: int = 24) -> list[tuple[tuple[str, ...], float, int, int]]:
     """(order, metered cost, rounds, rows) of the legal orders of a small chain, cheapest first.
 
-    Relations are reduced once, and orders that begin alike share the joins that they begin with;
+    Relations are reduced once, and orders that begin alike, or with the same two relations, share
+    the joins that they begin with. Costs are of rows; whole results are counted, not written.
     AT_ONCE joins run side by side, since each is mostly small jobs one after the other.
     """
     topo = next(iter(rels.values())).topo
@@ -101,17 +102,28 @@ def compare_orders(rels: Mapping[str, PlacedFrame], edges: Sequence[Edge], reduc
         slim = full_reduction({k: p.df for k, p in rels.items()}, edges)
         rels = {k: p.with_rows(slim[k]) for k, p in rels.items()}
     begun: dict[tuple[str, ...], tuple[PlacedFrame, float, int]] = {(k,): (p, 0.0, 0) for k, p in rels.items()}
+    held = {k: p.df.count() for k, p in rels.items()}
 
-    def grown(first: tuple[str, ...]) -> tuple[PlacedFrame, float, int]:
-        have, total, rounds = begun[first[:-1]]
-        meter = CostMeter(topo)
-        joined = _joined(have, rels[first[-1]], first[-1], set(first[:-1]), edges, meter)
-        return have.with_rows(written(joined)), total + meter.total(), rounds + meter.rounds()
+    def same(first: tuple[str, ...]) -> tuple[str, ...]:
+        """The prefix whose joins are those of ``first``: the first two relations meet as smaller and larger
+        in whichever order they are named. Of equally large ones the first named is replicated."""
+        a, b, *rest = first
+        return first if held[a] <= held[b] else (b, a, *rest)
 
+    def grown(first: tuple[str, ...]) -> tuple[PlacedFrame, float, int]:
+        have, total, rounds = begun[first[:-1] if len(first) == 2 else same(first[:-1])]
+        meter = CostMeter(topo, sized=False)
+        joined = have.with_rows(_joined(have, rels[first[-1]], first[-1], set(first[:-1]), edges, meter))
+        # whole results are only counted, and no later join starts from them
+        joined = joined if len(first) == len(rels) else joined.with_rows(written(joined.df))
+        return joined, total + meter.total(), rounds + meter.rounds()
+
+    if len(rels) == 1:
+        return [(o, 0.0, 0, held[o[0]]) for o in orders]
     with ThreadPoolExecutor(AT_ONCE) as pool:
         for n in range(2, len(rels) + 1):
-            firsts = sorted({o[:n] for o in orders})
+            firsts = sorted({same(o[:n]) for o in orders})
             begun |= dict(zip(firsts, pool.map(grown, firsts), strict=True))
-        rows = pool.map(lambda o: begun[o][0].df.count(), orders)
-        out = [(o, *begun[o][1:], n) for o, n in zip(orders, rows, strict=True)]
+        rows = dict(zip(firsts, pool.map(lambda o: begun[o][0].df.count(), firsts), strict=True))
+        out = [(o, *begun[same(o)][1:], rows[same(o)]) for o in orders]
     return sorted(out, key=lambda x: (x[1], x[0]))
